@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+from .bpe import op4_byte_bpe
+from .language import op3_language_id
 from .packing import op5_best_fit_packing
+from .pii import op7_pii
 from .quality import op1_quality_rules
+from .sharding import op9_sharding, op9_sql
 from .token_counts import op6_token_counts
+from .token_files import op2_token_files
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op5_best_fit_packing, op6_token_counts)}
-ORACLES: dict[str, str] = {}
+QUERIES = {f.__name__: f for f in (op1_quality_rules, op2_token_files, op3_language_id, op4_byte_bpe, op5_best_fit_packing, op6_token_counts, op7_pii, op9_sharding)}
+ORACLES: dict[str, str] = {"op9_sharding": op9_sql()}
