@@ -1,12 +1,73 @@
-"""A pipeline over documents; each stage calls one operator of bridgerec.llm."""
+"""A pipeline over documents; each stage calls one operator of bridgerec.llm.
+
+Stages work on what the stage before kept. All but the last return the columns
+of documents; a row is a document. Defined results: rows with null or empty
+text fail the quality rules; clashing column names never reach a result, as
+operators replace what they add; rows that repeat a doc_id count as one
+document and one of them stays at the join.
+"""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, functions as F
+
+from bridgerec.llm import language, ngram_join, packing, pii, quality
+from bridgerec.llm.common import stage_path, table
+
+#: Near-duplicate stages take five words and a similarity of 0.8.
+WIDTH, PERCENT = 5, 80
+
+
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the base rule or the likelihood ratio rejects go."""
+    model = quality.fit(docs, table(spark, sf_dir, "labels"))
+    return quality.rate(docs, model).where("kept").select(*docs.columns)
+
+
+def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without a clear language go; the others carry the predicted language."""
+    model = language.learn(docs)
+    found = language.identify(docs, model)
+    return found.where("accepted").withColumn("lang", F.col("lang_pred")).select(*docs.columns)
+
+
+def ngram_jaccard_join(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of near-duplicates the document with the smallest id stays."""
+    comps = ngram_join.similar_documents(docs, width=WIDTH, percent=PERCENT)
+    goes = comps.where("doc_id <> component_id").select(F.col("doc_id").alias("__goes")).distinct()
+    kept = docs.join(goes, F.col("doc_id").cast("long") == F.col("__goes"), "left_anti")
+    if comps.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").isEmpty():
+        return kept
+    known = kept.where("doc_id is not null").dropDuplicates(["doc_id"])
+    return known.unionByName(kept.where("doc_id is null"))
+
+
+def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Spans of personal data give way to their kind in brackets."""
+    return pii.redact(pii.find_spans(docs)).withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
+
+
+def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Sequences of at most 2048 tokens: a row for each piece of a document."""
+    packed = packing.pack_documents(docs)
+    return packed.select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
+
 
-STAGES: list = []
+STAGES = [
+    ("quality rules", quality_rules),
+    ("language ID", language_id),
+    ("n-gram Jaccard join", ngram_jaccard_join),
+    ("PII", personal_data),
+    ("best-fit packing", best_fit_packing),
+]
+#: SQL cannot express the stages; tests hold them against brute force.
 ORACLE_SQL: str | None = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    docs = table(spark, sf_dir, "documents")
+    for name, stage in STAGES:
+        path = stage_path(spark, f"stage-{name.replace(' ', '-')}")
+        stage(spark, docs, sf_dir).write.parquet(path)
+        docs = spark.read.parquet(path)
+    return docs
