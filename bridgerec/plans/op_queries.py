@@ -1 +1,2 @@
 QUERIES = {}
+ORACLES = {}
