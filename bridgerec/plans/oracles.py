@@ -185,7 +185,7 @@ ORACLES: dict[str, str] = {
     "top_m_replacements": LX + f"SELECT h AS src_item, t AS tgt_item, {r6('v')} AS path_sim, rk::INTEGER AS rank FROM mp WHERE rk <= 3",
     "unmapped_items": LX + "SELECT DISTINCT i AS src_item FROM tier WHERE dom = 'src' AND i NOT IN (SELECT h FROM mp)",
     "mapped_profile": LX + f"""SELECT u AS "user", i AS item, 'tgt' AS domain, {r6('s')} AS stars, step, 'mapped' AS origin FROM pf""",
-    "mapped_profile_latest": LX + f"""SELECT u AS "user", t AS item, 'tgt' AS domain, {r6('arg_max(s, step::BIGINT * 1000000000 + r.i)')} AS stars, max(step) AS step, 'mapped' AS origin
+    "mapped_profile_latest": LX + f"""SELECT u AS "user", t AS item, 'tgt' AS domain, {r6('arg_max(s::DOUBLE, step::BIGINT * 1000000000 + r.i)')} AS stars, max(step) AS step, 'mapped' AS origin
         FROM r JOIN mp ON mp.h = r.i AND rk = 1 WHERE dom = 'src' GROUP BY u, t""",
     "mapped_profile_appended": LX + f"""SELECT u AS "user", i AS item, 'tgt' AS domain, {r6('s::DOUBLE')} AS stars, step, 'native' AS origin FROM r WHERE dom = 'tgt' AND u IN (SELECT u FROM pf)
         UNION ALL SELECT u, i, 'tgt', {r6('s')}, step, 'mapped' FROM pf WHERE NOT EXISTS (FROM r WHERE r.u = pf.u AND r.i = pf.i)""",
@@ -235,7 +235,7 @@ SCORED = EXACT_SS + f""",
     un0 AS (SELECT *, {uniform(repr(SEED), repr('lap'), 'i', 'j')} uu FROM dr WHERE dk <= {K_LAYERED}),
     pn AS (SELECT i, j, sim + -(2 * greatest(ss, 1e-6) / {EPS2}) * sign(uu - 0.5) * ln(1 - 2 * abs(uu - 0.5)) AS sim FROM un0)"""
 ORACLES |= {
-    "sensitivity": L + LEFT + f"SELECT {PAIR}, {r6('max(CASE WHEN f = 0 THEN abs(sim) ELSE greatest(za * zb / g, dot / g - sim) END)')} AS ss FROM lz GROUP BY a, b, da, db",
+    "sensitivity": L + LEFT + f"SELECT {PAIR}, {r6('round(max(CASE WHEN f = 0 THEN abs(sim) ELSE greatest(za * zb / g, dot / g - sim) END), 9)')} AS ss FROM lz GROUP BY a, b, da, db",
     "sensitivity_exact": L + EXACT_SS + f"SELECT {PAIR}, {r6('ss')} AS ss FROM ss",
     "truncation_width": L + SCORED + f"SELECT i AS item, {r6('kth')} AS kth, {r6('w')} AS w FROM k2",
     "truncated_sim": L + SCORED + f"SELECT i AS item, j AS nbr, {r6('sim')} AS sim, {r6('trunc')} AS trunc FROM sc",
