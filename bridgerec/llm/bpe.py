@@ -25,7 +25,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from .common import table
+from .common import bounded_batches, extended, table, without
 from .tokens import rank_encoder, rank_encoding
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
@@ -81,57 +81,72 @@ def encode_long(chunks: list[str], starts: list[np.ndarray], size: int, ranks: s
     return np.array(out, "<u4")
 
 
-def encode(df: DataFrame, text: str = "text", ranks: str = RANKS, chunk: int = CHUNK, overlap: int = OVERLAP) -> DataFrame:
-    """(doc_id, ids, n_chunks): ids as bytes of little-endian unsigned 32-bit integers."""
-    rows = df.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
+def raw_bytes(ids: np.ndarray, ranks: str) -> bytes:
+    flat, begin, size = _token_bytes(ranks)
+    n = size[ids]
+    ends = np.cumsum(n)
+    return flat[np.repeat((begin[ids] - (ends - n)).astype(np.int32), n) + np.arange(ends[-1] if len(ends) else 0, dtype=np.int32)].tobytes()
+
+
+@functools.lru_cache(maxsize=2)
+def _token_bytes(ranks: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    _, words = rank_encoding(ranks)
+    size = np.array([len(w) for w in words], np.int64)
+    return np.frombuffer(b"".join(words), np.uint8), np.cumsum(size) - size, size
+
+
+def encode(df: DataFrame, text: str = "text", ranks: str = RANKS, chunk: int = CHUNK, overlap: int = OVERLAP, decoded: bool = False) -> DataFrame:
+    """(doc_id, ids, n_chunks): ids as bytes of little-endian unsigned 32-bit integers.
+
+    With ``decoded`` the ids are decoded in the same pass into a column of that name.
+    """
+    rows = bounded_batches(df).select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
+    kind = "doc_id long, ids binary, n_chunks int" + ", decoded binary" * decoded
 
     def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = rank_encoder(ranks)
         for b in batches:
-            ids = [every[bounds[r] : bounds[r + 1]].astype("<u4", copy=False).tobytes() for lo, hi, every, bounds in enc.ids(b.column(1)) for r in range(hi - lo)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.binary()), pa.array(np.ones(len(ids), np.int32))], ["doc_id", "ids", "n_chunks"])
+            for lo, hi, every, bounds in enc.ids(b.column(1)):
+                each = [every[x:y].astype("<u4", copy=False) for x, y in zip(bounds[:-1], bounds[1:], strict=True)]
+                cols = [b.column(0).slice(lo, hi - lo), pa.array([x.tobytes() for x in each], pa.binary()), pa.array(np.ones(hi - lo, np.int32))]
+                if decoded:
+                    cols.append(pa.array([raw_bytes(x, ranks) for x in each], pa.binary()))
+                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "ids", "n_chunks", "decoded"][: len(cols)])
 
     def pretokenise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            base = b.column(2).to_numpy().astype(np.int64) * chunk
-            starts = [starts_of(t, int(a)) for t, a in zip(b.column(3).to_pylist(), base, strict=True)]
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(starts, pa.list_(pa.int64()))], [*b.schema.names, "starts"])
+            for lo in range(0, len(b), 64):
+                part = b.slice(lo, 64)
+                base = part.column(2).to_numpy().astype(np.int64) * chunk
+                starts = [starts_of(t, int(a)) for t, a in zip(part.column(3).to_pylist(), base, strict=True)]
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(starts, pa.list_(pa.int64()))], [*b.schema.names, "starts"])
 
     def join(pdf: pd.DataFrame) -> pd.DataFrame:
-        known: dict[str, list[int]] = {}
         pdf = pdf.sort_values("k")
-        ids = encode_long(pdf["chunk"].tolist(), pdf["starts"].tolist(), chunk, ranks, known)
-        return pd.DataFrame({"doc_id": pdf["doc_id"].iloc[:1], "ids": [ids.tobytes()], "n_chunks": [len(pdf)]})
+        ids = encode_long(pdf["chunk"].tolist(), pdf["starts"].tolist(), chunk, ranks, {})
+        out = {"doc_id": pdf["doc_id"].iloc[:1].to_numpy(), "ids": [ids.tobytes()], "n_chunks": [len(pdf)]}
+        return pd.DataFrame(out | ({"decoded": [raw_bytes(ids, ranks)]} if decoded else {}))
 
-    short = rows.where(F.length("text") <= chunk + overlap).mapInArrow(whole, "doc_id long, ids binary, n_chunks int")
+    short = rows.where(F.length("text") <= chunk + overlap).mapInArrow(whole, kind)
     many = F.sequence(F.lit(0), F.greatest(F.lit(0), F.ceil((F.length("text") - overlap) / chunk).cast("int") - 1))
     long = rows.where(F.length("text") > chunk + overlap).withColumn("row_id", F.monotonically_increasing_id())
     pieces = long.select("doc_id", "row_id", F.explode(many).alias("k"), "text").select("doc_id", "row_id", "k", F.substring("text", F.col("k") * chunk + 1, F.lit(chunk + overlap)).alias("chunk"))
     cut = pieces.mapInArrow(pretokenise, "doc_id long, row_id long, k int, chunk string, starts array<long>")
-    stitched = cut.groupBy("row_id").applyInPandas(join, "doc_id long, ids binary, n_chunks int")
-    return short.unionByName(stitched)
+    return short.unionByName(cut.groupBy("row_id").applyInPandas(join, kind))
 
 
 def decode(df: DataFrame, ids: str = "ids", ranks: str = RANKS) -> DataFrame:
-    """``df`` plus ``decoded``: the bytes that the ids stand for."""
+    """``df`` plus ``decoded``: the bytes that the ids stand for; none for null."""
+    df = without(df, ["decoded"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        _, words = rank_encoding(ranks)
-        size = np.array([len(w) for w in words], np.int64)
-        flat, begin = np.frombuffer(b"".join(words), np.uint8), np.cumsum(size) - size
         for b in batches:
-            out = []
-            for x in b.column(b.schema.get_field_index(ids)):
-                i = np.frombuffer(x.as_buffer(), "<u4") if x.is_valid else np.zeros(0, "<u4")
-                n = size[i]
-                ends = np.cumsum(n)
-                out.append(flat[np.repeat(begin[i] - (ends - n), n) + np.arange(ends[-1] if len(ends) else 0)].tobytes())
+            out = [raw_bytes(np.frombuffer(x.as_buffer() if x.is_valid else b"", "<u4"), ranks) for x in b.column(b.schema.get_field_index(ids))]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(out, pa.binary())], [*b.schema.names, "decoded"])
 
-    df = df.drop("decoded")
-    return df.mapInArrow(run, df.schema.simpleString().removeprefix("struct<").removesuffix(">") + ",decoded:binary")
+    return df.mapInArrow(run, extended(df, "decoded binary"))
 
 
 def op4_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = decode(encode(table(spark, sf_dir, "documents")))
+    out = encode(table(spark, sf_dir, "documents"), decoded=True)
     return out.select("doc_id", F.floor(F.octet_length("ids") / 4).cast("long").alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"), "n_chunks")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import os
 import tempfile
 import uuid
@@ -19,6 +20,18 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Rows of an Arrow batch that goes to a Python worker and back; whole texts are in it.
+BATCH_ROWS = 1000
+
+
+def bounded_batches(df: DataFrame) -> DataFrame:
+    """Keep Arrow batches small on both sides. (A runtime option of the session; a smaller one stays.)"""
+    conf, name = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(name, "10000")) <= BATCH_ROWS:
+        conf.set(name, str(BATCH_ROWS))
+    return df
+
+
 def stage_root(spark: SparkSession) -> str:
     """The folder that driver and executors share for cut lineage.
 
@@ -39,11 +52,18 @@ def stage_path(spark: SparkSession, name: str) -> str:
     return f"{stage_root(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def materialise(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: the cut survives lost executors."""
+def materialise(df: DataFrame, name: str, tidy: bool = False) -> DataFrame:
+    """Write ``df`` to the shared folder and read it back: the cut survives lost executors.
+
+    ``tidy``: shuffle files of the written plan go at once, not when the driver
+    next happens to collect its garbage.
+    """
     spark = df.sparkSession
     path = stage_path(spark, name)
     df.write.option("compression", "zstd").parquet(path)
+    if tidy:
+        gc.collect()
+        spark._jvm.System.gc()
     out = spark.read.schema(df.schema).parquet(path)
     out._stage_path = path
     return out

@@ -27,7 +27,7 @@ import pyarrow.compute as pc
 import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F
 
-from .common import extended, table, text_view, without
+from .common import bounded_batches, extended, table, text_view, without
 
 PER_LANGUAGE, DICTIONARY, LANGUAGES = 128, 128 << 10, 200
 WINDOW, LEVEL = 4096, 6
@@ -111,7 +111,7 @@ def identify(df: DataFrame, model: dict[str, bytes], text: str = "text", margin:
             ok = letters & (score >= margin)
             yield pa.RecordBatch.from_arrays([b.column(b.schema.get_field_index(c)) for c in keep] + [pa.array(lang, pa.string()), pa.array(score), pa.array(ok)], [*keep, "lang_pred", "score", "accepted"])
 
-    return df.mapInArrow(run, schema)
+    return bounded_batches(df).mapInArrow(run, schema)
 
 
 def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -23,7 +23,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from .common import materialise, release, table
+from .common import bounded_batches, materialise, table
 from .tokens import json_encoder
 
 SEQUENCE = 2048
@@ -59,7 +59,7 @@ def encode_pieces(df: DataFrame, text: str = "text", tokenizer: str = "byte_bpe_
             kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], ["doc_id", "row_id", "piece", "start", "length", "ids_crc32"])
 
-    return df.select(F.col("doc_id").cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("row_id"), F.col(text)).mapInArrow(run, PIECES)
+    return bounded_batches(df).select(F.col("doc_id").cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("row_id"), F.col(text)).mapInArrow(run, PIECES)
 
 
 def best_fit_decreasing(lengths: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:

@@ -16,7 +16,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from .common import extended, table, text_view, without
+from .common import bounded_batches, extended, table, text_view, without
 from .tokens import json_encoder
 
 LIMIT = 1024
@@ -37,7 +37,7 @@ def count_tokens(df: DataFrame, text: str = "text", tokenizer: str = "byte_bpe_5
             arrays = [b.column(b.schema.get_field_index(c)) for c in keep] + [pa.array(size), pa.array(n), pa.array(n > limit)]
             yield pa.RecordBatch.from_arrays(arrays, [*keep, "n_bytes", "n_tokens", "over_limit"])
 
-    return df.mapInArrow(run, schema)
+    return bounded_batches(df).mapInArrow(run, schema)
 
 
 def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
