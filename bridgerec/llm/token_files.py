@@ -26,7 +26,7 @@ import xxhash
 import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
-from .common import materialise, stage_path, table
+from .common import bounded_batches, materialise, stage_path, table
 from .tokens import json_encoder
 
 #: Fixed values of the public formats.
@@ -34,6 +34,8 @@ SKIPPABLE_INDEX, SKIPPABLE_SEEK, SEEK_MAGIC = 0x184D2A51, 0x184D2A5E, 0x8F92EAB1
 HAS_CHECKSUM = 0x80
 END_ID = 2
 FILE_BYTES = 8 << 20
+#: Stretches of ids that tasks sort, at most. (A longer one spills and makes more files.)
+MOST_STRETCHES = 10_000
 
 
 def seek_tail(index: bytes, sizes: list[tuple[int, int, int]]) -> bytes:
@@ -79,49 +81,69 @@ class FrameFile:
         return cls(len(data), lambda at, n: data[at : at + n])
 
 
-def encode_frames(df: DataFrame, text: str = "text", tokenizer: str = "byte_bpe_50k.json", end_id: int = END_ID, level: int = 1) -> DataFrame:
-    """(doc_id, row_id, plain, checksum, frame) per document."""
+def encode_frames(df: DataFrame, cuts: list[int], text: str = "text", tokenizer: str = "byte_bpe_50k.json", end_id: int = END_ID, level: int = 1) -> DataFrame:
+    """(doc_id, row_id, stretch, plain, checksum, frame) per document; stretch counts the cuts up to its id."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = json_encoder(tokenizer)
         press = zstandard.ZstdCompressor(level=level, write_content_size=True)
+        at = np.array(cuts, np.int64)
         for b in batches:
-            plain, check, frames = [], [], []
             for lo, hi, every, bounds in enc.ids(b.column(2)):
+                plain, check, frames = [], [], []
                 for r in range(hi - lo):
                     raw = np.append(every[bounds[r] : bounds[r + 1]], np.uint32(end_id)).astype("<u4", copy=False).tobytes()
                     plain.append(len(raw))
                     check.append(xxhash.xxh64_intdigest(raw) & 0xFFFFFFFF)
                     frames.append(press.compress(raw))
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(plain, pa.int64()), pa.array(check, pa.int64()), pa.array(frames, pa.binary())], ["doc_id", "row_id", "plain", "checksum", "frame"])
+                ids = b.column(0).slice(lo, hi - lo)
+                known = ids.is_valid().to_numpy(zero_copy_only=False)
+                stretch = np.where(known, np.searchsorted(at, ids.fill_null(0).to_numpy(), "right"), 0).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([ids, b.column(1).slice(lo, hi - lo), pa.array(stretch), pa.array(plain, pa.int64()), pa.array(check, pa.int64()), pa.array(frames, pa.binary())], ["doc_id", "row_id", "stretch", "plain", "checksum", "frame"])
 
-    rows = df.select(F.col("doc_id").cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("row_id"), F.col(text))
-    return rows.mapInArrow(run, "doc_id long, row_id long, plain long, checksum long, frame binary")
+    rows = bounded_batches(df).select(F.col("doc_id").cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("row_id"), F.col(text))
+    return rows.mapInArrow(run, "doc_id long, row_id long, stretch int, plain long, checksum long, frame binary")
 
 
-def write_files(frames: DataFrame, path: str, file_bytes: int = FILE_BYTES) -> None:
-    """Files of about ``file_bytes`` in ascending doc_id order, each made from one stretch of a sorted partition."""
+def stretches(df: DataFrame, parts: int) -> list[int]:
+    """At most ``parts`` - 1 ids that cut the documents into stretches of about equal counts; reads ids only."""
+    if parts < 2:
+        return []
+    at = F.percentile_approx("doc_id", F.array(*(F.lit(i / parts) for i in range(1, parts))), F.lit(10 * parts))
+    got = df.select(F.col("doc_id").cast("long").alias("doc_id")).agg(at.alias("at")).first()["at"]
+    return sorted(set(got or []))
+
+
+def write_files(df: DataFrame, path: str, parts: int | None = None, file_bytes: int = FILE_BYTES) -> None:
+    """Files of about ``file_bytes``; a file lies within one stretch of ids, and in it documents ascend by doc_id.
+
+    Texts are encoded once, where they are read; compressed frames are what moves.
+    """
+    spark = df.sparkSession
+    parts = min(MOST_STRETCHES, parts or int(spark.conf.get("spark.sql.shuffle.partitions")))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        body, ids, sizes, held = [], [], [], 0
+        body, ids, sizes, held, now = [], [], [], 0, None
 
         def done() -> pa.RecordBatch:
             whole = b"".join(body) + seek_tail(doc_index(ids), sizes)
             return pa.RecordBatch.from_arrays([pa.array([whole], pa.binary())], ["file"])
 
         for b in batches:
-            for doc, plain, check, frame in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), b.column(4).to_pylist(), strict=True):
+            for doc, stretch, plain, check, frame in zip(*(b.column(k).to_pylist() for k in (0, 2, 3, 4, 5)), strict=True):
+                if ids and (held >= file_bytes or stretch != now):
+                    yield done()
+                    body, ids, sizes, held = [], [], [], 0
+                now = stretch
                 body.append(frame)
                 ids.append(doc)
                 sizes.append((len(frame), plain, check))
                 held += len(frame) + 21
-                if held >= file_bytes:
-                    yield done()
-                    body, ids, sizes, held = [], [], [], 0
         if ids:
             yield done()
 
-    in_order = frames.repartitionByRange("doc_id", "row_id").sortWithinPartitions("doc_id", "row_id")
+    frames = encode_frames(df, stretches(df, parts))
+    in_order = frames.repartition(parts, "stretch").sortWithinPartitions("stretch", "doc_id", "row_id")
     # ISO-8859-1 keeps the separator's bytes as they are; maxRecordsPerFile makes each row a file.
     magic = struct.pack("<I", SEEK_MAGIC).decode("latin-1")
     in_order.mapInArrow(run, "file binary").select(F.col("file").cast("string").alias("value")).write.options(maxRecordsPerFile=1, lineSep=magic, encoding="ISO-8859-1").text(path)
@@ -147,10 +169,10 @@ def read_files(spark: SparkSession, path: str) -> DataFrame:
 
     files = spark.read.format("binaryFile").load(path).select("path", "content")
     docs = materialise(files.mapInArrow(run, "file string, doc_id long, before long, n_tokens long, ids_crc32 long"), "token-docs")
-    # The manifest has a row per file; names sort as partitions and stretches do.
+    # The manifest has a row per file, in the order of first ids; files that share one are of one task, in its order.
     name = F.element_at(F.split("file", "/"), -1)
-    manifest = docs.groupBy("file").agg(F.sum("n_tokens").alias("total")).withColumns({"part": F.regexp_extract(name, r"part-(\d+)", 1).cast("long"), "seq": F.regexp_extract(name, r"-c(\d+)", 1).cast("long")})
-    order = Window.orderBy("part", "seq").rowsBetween(Window.unboundedPreceding, -1)
+    manifest = docs.groupBy("file").agg(F.sum("n_tokens").alias("total"), F.min(F.coalesce("doc_id", F.lit(-(1 << 63)))).alias("first"), F.max("doc_id").alias("last")).withColumns({"part": F.regexp_extract(name, r"part-(\d+)", 1).cast("long"), "seq": F.regexp_extract(name, r"-c(\d+)", 1).cast("long")})
+    order = Window.orderBy("first", F.col("last").asc_nulls_first(), "part", "seq").rowsBetween(Window.unboundedPreceding, -1)
     manifest = manifest.select("file", F.coalesce(F.sum("total").over(order), F.lit(0)).alias("base"))
     return docs.join(manifest, "file").select("doc_id", (F.col("base") + F.col("before")).alias("start"), "n_tokens", "ids_crc32")
 
@@ -171,7 +193,6 @@ def read_documents(spark: SparkSession, path: str, wanted: list[int]) -> DataFra
 
 
 def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
-    frames = materialise(encode_frames(table(spark, sf_dir, "documents")), "frames")
     path = stage_path(spark, "token-files")
-    write_files(frames, path)
+    write_files(table(spark, sf_dir, "documents"), path)
     return read_files(spark, path)
