@@ -35,7 +35,7 @@ import xxhash
 import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
-from .common import connected_components, materialise, release, slices, table, text_view
+from .common import bounded_batches, connected_components, materialise, release, slices, table, text_view
 from .words import shingle_sets
 
 WIDTH, PERCENT = 4, 85
@@ -284,24 +284,32 @@ def links_in_blocks(long: DataFrame, sets: DataFrame, percent: int) -> DataFrame
 
 def similar_documents(df: DataFrame, text: str = "text", key: str = "doc_id", width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, component_id): a row for each row of ``df``."""
-    docs = df.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    docs = bounded_batches(df).select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
     weights = shingle_weights(docs, width)
-    sig = materialise(signatures(docs, weights, width, percent), "signatures")
+    whole = materialise(signatures(docs, weights, width, percent), "signatures")
+    sig = materialise(whole.drop("keys"), "rows")
     filled = sig.where("n > 0 and doc_id is not null")
     classes = materialise(filled.groupBy("class_a", "class_b").agg(F.min("doc_id").alias("rep")), "classes")
     # Rows that repeat a doc_id with different texts keep their own sets, and meet again in the components.
-    reps = filled.join(classes.select("class_a", "class_b", F.col("rep").alias("doc_id")), ["class_a", "class_b", "doc_id"], "left_semi").dropDuplicates(["doc_id", "class_a", "class_b"])
-    postings = reps.select(F.explode("keys").alias("key"), F.col("doc_id").alias("doc"), "n")
+    first = classes.select("class_a", "class_b", F.col("rep").alias("doc_id"))
+    reps = whole.where("n > 0 and doc_id is not null").join(first, ["class_a", "class_b", "doc_id"], "left_semi").dropDuplicates(["doc_id", "class_a", "class_b"])
+    reps = materialise(reps.select("doc_id", "n", "keys"), "representatives", tidy=True)
+    release(whole)
+    postings = reps.select(F.explode("keys").alias("key"), F.col("doc_id").alias("doc"))
     lists = postings.groupBy("key").agg(F.count("*").alias("f")).where("f > 1")
-    shared = materialise(postings.join(lists, "key"), "postings")
-    few = shared.where(F.col("f") <= LIST).select("key", "doc", "n")
-    a, b = few.select("key", F.col("doc").alias("a"), F.col("n").alias("na")), few.select("key", F.col("doc").alias("b"), F.col("n").alias("nb"))
-    fits = F.lit(percent) * F.greatest("na", "nb") <= F.lit(100) * F.least("na", "nb")
-    pairs = materialise(a.join(b, "key").where((F.col("a") < F.col("b")) & fits).select("a", "b").distinct(), "pairs")
+    shared = materialise(postings.join(lists, "key"), "postings", tidy=True)
+    size = reps.groupBy(F.col("doc_id").alias("doc")).agg(F.min("n").alias("low"), F.max("n").alias("high"))
+    few = shared.where(F.col("f") <= LIST).join(size, "doc")
+    a = few.select("key", F.col("doc").alias("a"), F.col("low").alias("la"), F.col("high").alias("ha"))
+    b = few.select("key", F.col("doc").alias("b"), F.col("low").alias("lb"), F.col("high").alias("hb"))
+    # Sizes too far apart cannot link. (A doc_id has a range of sizes if its rows differ.)
+    fits = (F.lit(percent) * F.col("la") <= F.lit(100) * F.col("hb")) & (F.lit(percent) * F.col("lb") <= F.lit(100) * F.col("ha"))
+    pairs = materialise(a.join(b, "key").where((F.col("a") < F.col("b")) & fits).select("a", "b").distinct(), "pairs", tidy=True)
+    release(reps)
     long = shared.where(F.col("f") > LIST).select("key", "doc", "f")
     wanted = pairs.select(F.col("a").alias("doc")).union(pairs.select("b")).union(long.select("doc"))
-    sets = materialise(whole_sets(docs, wanted, width).dropDuplicates(["doc_id", "shingles"]), "sets")
-    links = verified(pairs, sets, percent).union(links_in_blocks(long, sets, percent))
+    sets = materialise(whole_sets(docs, wanted, width).dropDuplicates(["doc_id", "shingles"]), "sets", tidy=True)
+    links = materialise(verified(pairs, sets, percent), "links", tidy=True).union(materialise(links_in_blocks(long, sets, percent), "links", tidy=True))
     found = materialise(connected_components(links), "components")
     release(pairs)
     release(sets)
