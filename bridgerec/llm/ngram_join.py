@@ -10,8 +10,9 @@ and only for documents that the merge found.
    count costs time, never a result.
 2. Equal sets become one class, so copies are compared once.
 3. Short lists are merged by key. Lists of up to ``LIST`` documents meet in a
-   join; longer ones are cut into blocks, and every pair of blocks is a unit
-   that a task searches by itself (DivideSkip within the unit).
+   join, and pairs that share too few of them to reach the overlap are left;
+   longer ones are cut into blocks, and every pair of blocks is a unit that a
+   task searches by itself (DivideSkip within the unit).
 4. Candidates are probed in whole sets. Inside units, documents already
    connected are skipped, and only links that connect something are returned.
 5. Connected components of the links, then of the classes' members.
@@ -237,6 +238,32 @@ def divide_skip(sets: list[np.ndarray], first: int, percent: int) -> list[tuple[
     return out
 
 
+def short_list_pairs(few: DataFrame, percent: int) -> DataFrame:
+    """(a, b) that share enough keys of short lists to link. ``few``: key, doc, n; a list has at most LIST documents.
+
+    Two sets that link share o = ``needed`` shingles. Of two documents' merged
+    lists, the keys up to the smaller of their last ones are all counted, and
+    behind that key at most T - 1 of one document's are left; so at least
+    o - max(T) + 1 must be shared. A pair that also shares a long list may be
+    missed here, as its count is short; ``links_in_blocks`` searches it. Rows
+    that repeat a doc_id only raise a count or lower the bound.
+    """
+    a = few.select("key", F.col("doc").alias("a"), F.col("n").alias("na"))
+    b = few.select("key", F.col("doc").alias("b"), F.col("n").alias("nb"))
+    na, nb = F.col("na").cast("long"), F.col("nb").cast("long")
+
+    def ceiling(x: Column, by: int) -> Column:
+        return F.floor((x + F.lit(by - 1)) / F.lit(by))
+
+    t = ceiling(percent * F.greatest(na, nb), 100)
+    least = F.greatest(F.lit(1), ceiling(percent * (na + nb), 100 + percent) - t + 1).cast("int")
+    # Sizes too far apart cannot link.
+    fits = F.lit(percent) * F.greatest(na, nb) <= F.lit(100) * F.least(na, nb)
+    met = a.join(b, "key").where((F.col("a") < F.col("b")) & fits).select("a", "b", least.alias("least"))
+    counted = met.groupBy("a", "b").agg(F.count("*").alias("c"), F.min("least").alias("least"))
+    return counted.where("c >= least").select("a", "b")
+
+
 def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """(a, b) of the pairs that link."""
 
@@ -295,16 +322,10 @@ def similar_documents(df: DataFrame, text: str = "text", key: str = "doc_id", wi
     reps = whole.where("n > 0 and doc_id is not null").join(first, ["class_a", "class_b", "doc_id"], "left_semi").dropDuplicates(["doc_id", "class_a", "class_b"])
     reps = materialise(reps.select("doc_id", "n", "keys"), "representatives", tidy=True)
     release(whole)
-    postings = reps.select(F.explode("keys").alias("key"), F.col("doc_id").alias("doc"))
+    postings = reps.select(F.explode("keys").alias("key"), F.col("doc_id").alias("doc"), F.col("n").cast("int").alias("n"))
     lists = postings.groupBy("key").agg(F.count("*").alias("f")).where("f > 1")
     shared = materialise(postings.join(lists, "key"), "postings", tidy=True)
-    size = reps.groupBy(F.col("doc_id").alias("doc")).agg(F.min("n").alias("low"), F.max("n").alias("high"))
-    few = shared.where(F.col("f") <= LIST).join(size, "doc")
-    a = few.select("key", F.col("doc").alias("a"), F.col("low").alias("la"), F.col("high").alias("ha"))
-    b = few.select("key", F.col("doc").alias("b"), F.col("low").alias("lb"), F.col("high").alias("hb"))
-    # Sizes too far apart cannot link. (A doc_id has a range of sizes if its rows differ.)
-    fits = (F.lit(percent) * F.col("la") <= F.lit(100) * F.col("hb")) & (F.lit(percent) * F.col("lb") <= F.lit(100) * F.col("ha"))
-    pairs = materialise(a.join(b, "key").where((F.col("a") < F.col("b")) & fits).select("a", "b").distinct(), "pairs", tidy=True)
+    pairs = materialise(short_list_pairs(shared.where(F.col("f") <= LIST), percent), "pairs", tidy=True)
     release(reps)
     long = shared.where(F.col("f") > LIST).select("key", "doc", "f")
     wanted = pairs.select(F.col("a").alias("doc")).union(pairs.select("b")).union(long.select("doc"))
