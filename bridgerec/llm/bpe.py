@@ -25,7 +25,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from .common import bounded_batches, extended, table, without
+from .common import bounded_batches, drained, extended, table, without
 from .tokens import rank_encoder, rank_encoding
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
@@ -105,7 +105,7 @@ def encode(df: DataFrame, text: str = "text", ranks: str = RANKS, chunk: int = C
 
     def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = rank_encoder(ranks)
-        for b in batches:
+        for b in drained(batches):
             for lo, hi, every, bounds in enc.ids(b.column(1)):
                 each = [every[x:y].astype("<u4", copy=False) for x, y in zip(bounds[:-1], bounds[1:], strict=True)]
                 cols = [b.column(0).slice(lo, hi - lo), pa.array([x.tobytes() for x in each], pa.binary()), pa.array(np.ones(hi - lo, np.int32))]
@@ -114,7 +114,7 @@ def encode(df: DataFrame, text: str = "text", ranks: str = RANKS, chunk: int = C
                 yield pa.RecordBatch.from_arrays(cols, ["doc_id", "ids", "n_chunks", "decoded"][: len(cols)])
 
     def pretokenise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in drained(batches):
             for lo in range(0, len(b), 64):
                 part = b.slice(lo, 64)
                 base = part.column(2).to_numpy().astype(np.int64) * chunk
@@ -140,7 +140,7 @@ def decode(df: DataFrame, ids: str = "ids", ranks: str = RANKS) -> DataFrame:
     df = without(df, ["decoded"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in drained(batches):
             out = [raw_bytes(np.frombuffer(x.as_buffer() if x.is_valid else b"", "<u4"), ranks) for x in b.column(b.schema.get_field_index(ids))]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(out, pa.binary())], [*b.schema.names, "decoded"])
 

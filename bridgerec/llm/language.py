@@ -27,7 +27,7 @@ import pyarrow.compute as pc
 import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F
 
-from .common import bounded_batches, extended, table, text_view, without
+from .common import bounded_batches, drained, extended, table, text_view, without
 
 PER_LANGUAGE, DICTIONARY, LANGUAGES = 128, 128 << 10, 200
 WINDOW, LEVEL = 4096, 6
@@ -95,7 +95,7 @@ def identify(df: DataFrame, model: dict[str, bytes], text: str = "text", margin:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = [k for k, _ in pairs]
-        for b in batches:
+        for b in drained(batches):
             col = b.column(b.schema.get_field_index(text))
             letters = pc.fill_null(pc.match_substring_regex(col, r"\p{L}"), False).to_numpy(zero_copy_only=False)
             data, off = fold(*text_view(col))

@@ -36,7 +36,7 @@ import xxhash
 import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
-from .common import bounded_batches, connected_components, materialise, release, slices, table, text_view
+from .common import bounded_batches, connected_components, drained, materialise, release, slices, table, text_view
 from .words import shingle_sets
 
 WIDTH, PERCENT = 4, 85
@@ -60,7 +60,7 @@ def shingle_weights(docs: DataFrame, width: int) -> np.ndarray:
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(1 << SKETCH_BITS, np.uint32)
-        for b in batches:
+        for b in drained(batches):
             held: list[np.ndarray] = []
             size = 0
             for _, s in sets_of(b, width):
@@ -78,7 +78,7 @@ def shingle_weights(docs: DataFrame, width: int) -> np.ndarray:
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total: dict[int, np.ndarray] = {}
         d = zstandard.ZstdDecompressor()
-        for b in batches:
+        for b in drained(batches):
             for k, c in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 total.setdefault(k, np.zeros(each, np.int64))
                 total[k] += np.frombuffer(d.decompress(c), np.uint32)
@@ -99,7 +99,7 @@ def signatures(docs: DataFrame, weights: np.ndarray, width: int, percent: int) -
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         w = shared.value
-        for b in batches:
+        for b in drained(batches):
             n, ca, cb, keys = [], [], [], []
             for _, s in sets_of(b, width):
                 n.append(len(s))
@@ -143,7 +143,7 @@ def whole_sets(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         have = flags.value
-        for b in batches:
+        for b in drained(batches):
             p = b.column(2).to_numpy()
             b = b.filter(pa.array((have[p >> 3] >> (p & 7) & 1).astype(bool)))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([pack40(s) for _, s in sets_of(b, width)], pa.binary())], ["doc_id", "shingles"])
@@ -268,7 +268,7 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """(a, b) of the pairs that link."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in drained(batches):
             keep = []
             last, left = None, np.zeros(0, np.uint64)
             for a, x, y in zip(b.column(0).to_pylist(), b.column(2), b.column(3), strict=True):

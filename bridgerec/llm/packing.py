@@ -23,7 +23,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from .common import bounded_batches, materialise, table
+from .common import bounded_batches, drained, materialise, table
 from .tokens import json_encoder
 
 SEQUENCE = 2048
@@ -46,7 +46,7 @@ def encode_pieces(df: DataFrame, text: str = "text", tokenizer: str = "byte_bpe_
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = json_encoder(tokenizer)
-        for b in batches:
+        for b in drained(batches):
             ids, rows = b.column(0).to_pylist(), b.column(1).to_pylist()
             out: list[tuple] = []
             for lo, hi, every, bounds in enc.ids(b.column(2)):

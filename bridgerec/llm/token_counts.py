@@ -16,7 +16,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from .common import bounded_batches, extended, table, text_view, without
+from .common import bounded_batches, drained, extended, table, text_view, without
 from .tokens import json_encoder
 
 LIMIT = 1024
@@ -30,7 +30,7 @@ def count_tokens(df: DataFrame, text: str = "text", tokenizer: str = "byte_bpe_5
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = json_encoder(tokenizer)
-        for b in batches:
+        for b in drained(batches):
             col = b.column(b.schema.get_field_index(text))
             n = enc.counts(col)
             size = np.diff(text_view(col)[1])

@@ -26,7 +26,7 @@ import xxhash
 import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
-from .common import bounded_batches, materialise, stage_path, table
+from .common import bounded_batches, drained, materialise, stage_path, table
 from .tokens import json_encoder
 
 #: Fixed values of the public formats.
@@ -88,7 +88,7 @@ def encode_frames(df: DataFrame, cuts: list[int], text: str = "text", tokenizer:
         enc = json_encoder(tokenizer)
         press = zstandard.ZstdCompressor(level=level, write_content_size=True)
         at = np.array(cuts, np.int64)
-        for b in batches:
+        for b in drained(batches):
             for lo, hi, every, bounds in enc.ids(b.column(2)):
                 plain, check, frames = [], [], []
                 for r in range(hi - lo):
@@ -129,7 +129,7 @@ def write_files(df: DataFrame, path: str, parts: int | None = None, file_bytes:
             whole = b"".join(body) + seek_tail(doc_index(ids), sizes)
             return pa.RecordBatch.from_arrays([pa.array([whole], pa.binary())], ["file"])
 
-        for b in batches:
+        for b in drained(batches):
             for doc, stretch, plain, check, frame in zip(*(b.column(k).to_pylist() for k in (0, 2, 3, 4, 5)), strict=True):
                 if ids and (held >= file_bytes or stretch != now):
                     yield done()
@@ -153,7 +153,7 @@ def read_files(spark: SparkSession, path: str) -> DataFrame:
     """Per document of every file: doc_id, start, n_tokens, ids_crc32, in the order of the files' first ids."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in drained(batches):
             for name, data in zip(b.column(0).to_pylist(), b.column(1), strict=True):
                 if not data.as_buffer().size:
                     continue
@@ -182,7 +182,7 @@ def read_documents(spark: SparkSession, path: str, wanted: list[int]) -> DataFra
     want = frozenset(wanted)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in drained(batches):
             for data in b.column(0):
                 f = FrameFile.of(data.as_buffer())
                 hit = [k for k, d in enumerate(f.doc_ids) if d in want]
