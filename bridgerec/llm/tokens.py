@@ -36,7 +36,7 @@ _LETTER[65:91] = _LETTER[97:123] = True
 _MARK = np.zeros(256, bool)
 _MARK[list(b".,;:!?")] = True
 #: Distinct pieces a worker remembers before it starts anew, pieces in one library call, text bytes in one step.
-REMEMBERED, JOINED, STEP_BYTES = 1_000_000, 200, 1 << 20
+REMEMBERED, JOINED, STEP_BYTES = 200_000, 200, 4 << 20
 
 
 def safe_cuts(data: np.ndarray, doc_offsets: np.ndarray) -> np.ndarray:
