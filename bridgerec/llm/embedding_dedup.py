@@ -1,13 +1,16 @@
 """Near-duplicate vectors by NN-descent.
 
-1. Vectors of one label and length are dealt several times by signs of random
+0. Equal vectors of one label fold into one class, which stands for them.
+1. Classes of one label and length are dealt several times by signs of random
    projections; within a dealt block each finds its first neighbours.
 2. Each round, a vector introduces the neighbours on its list to each other
    (that is the join of neighbours of neighbours), and lists keep the nearest.
 3. Edges at or over the threshold give components. A list whose every entry is
-   over the threshold is saturated: there may be more than it holds. Lists of
-   all linked vectors are therefore enlarged to their whole component, block
-   against block, in double precision; only counts leave a task. So links
+   over the threshold is saturated: there may be more than it holds. Saturated
+   vectors are therefore compared with all vectors outside their component
+   that the triangle inequality does not rule out, which finds every link they
+   have. At the end all linked vectors are compared with their whole component,
+   block against block, in double precision; only counts leave a task. So links
    inside a component are complete, however large it is.
 4. An audit compares a fixed set of query vectors with all rows, in blocks. If
    recall is below ``RECALL``, another round follows, up to ``ROUNDS``.
@@ -33,8 +36,8 @@ THRESHOLD = 0.98
 #: Neighbours on a list, dealings, vectors a first block should have and may have.
 NEIGHBOURS, DEALS, BLOCK, MOST = 10, 8, 32, 256
 ROUNDS, RECALL, QUERIES = 6, 0.98, 256
-#: Vectors of a block when a component is searched in whole.
-WHOLE = 512
+#: Vectors of a block when a component is searched in whole; centres that one pass over the vectors compares.
+WHOLE, CENTRES = 512, 16_384
 LISTS = "vec_id long, near array<long>, sims array<float>"
 
 
@@ -58,6 +61,11 @@ def vectors(df: DataFrame, key: str = "vec_id", embedding: str = "embedding", la
     return good.groupBy("vec_id").agg(F.min(F.struct("v", "space")).alias("x")).select("vec_id", "x.space", "x.v")
 
 
+def classes(vecs: DataFrame) -> DataFrame:
+    """(vec_id, space, v, n): equal vectors as one, by the smallest id; n of them."""
+    return vecs.groupBy("space", "v").agg(F.min("vec_id").alias("vec_id"), F.count("*").alias("n")).select("vec_id", "space", "v", "n")
+
+
 def unit_rows(raw: list[bytes], kind: type = np.float64) -> np.ndarray:
     x = np.stack([np.frombuffer(r, np.float64) for r in raw])
     x = x / np.abs(x).max(axis=1, keepdims=True)
@@ -154,25 +162,110 @@ def cosine(x: bytes, y: bytes) -> float:
     return float((unit_rows([x]) * unit_rows([y])).sum())
 
 
+def saturated(lists: DataFrame, most: int, threshold: float) -> DataFrame:
+    """(id): vectors whose full list ends at or over the threshold."""
+    return lists.where((F.size("near") >= most) & (F.array_min("sims") >= F.lit(threshold - 1e-4))).select(F.col("vec_id").alias("id"))
+
+
+def outside_links(full: DataFrame, comps: DataFrame, vecs: DataFrame, threshold: float) -> DataFrame:
+    """(a, b): from the component of a saturated vector to each vector outside it that is linked to one.
+
+    Saturated vectors of a component lie in balls of at most about ``WHOLE``. A vector that is
+    linked to a member is within the ball's radius plus the threshold's angle of the centre.
+    """
+    spark, reach = vecs.sparkSession, float(np.arccos(min(1.0, max(-1.0, threshold))))
+    mine = comps.join(full, "id")
+    size = mine.groupBy("component_id").agg(F.ceil(F.count("*") / F.lit(WHOLE)).alias("blocks"))
+    dealt = mine.join(size, "component_id").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks"))).withColumnRenamed("id", "vec_id")
+    members = materialise(dealt.join(vecs, "vec_id").select("component_id", "block", "vec_id", "space", "v"), "members")
+
+    def ball(pdf: pd.DataFrame) -> pd.DataFrame:
+        x = unit_rows(pdf["v"].tolist())
+        c = x.mean(0)
+        c = c / np.linalg.norm(c) if np.linalg.norm(c) > 1e-6 else x[0]
+        radius = float(np.arccos(np.clip(x @ c, -1, 1)).max())
+        return pd.DataFrame({"component_id": [pdf["component_id"].iloc[0]], "block": [pdf["block"].iloc[0]], "space": [pdf["space"].iloc[0]], "c": [c.tobytes()], "radius": [radius]})
+
+    balls = materialise(members.groupBy("component_id", "block").applyInPandas(ball, "component_id long, block long, space string, c binary, radius double"), "balls")
+    around = materialise(vecs.join(comps.withColumnRenamed("id", "vec_id"), "vec_id", "left").select("vec_id", "space", "v", F.coalesce("component_id", "vec_id").alias("own")), "around")
+    found = []
+
+    def search(chunk: list) -> None:
+        by: dict[str, tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]] = {}
+        for space in {r["space"] for r in chunk}:
+            here = [r for r in chunk if r["space"] == space]
+            far = np.minimum(np.pi, np.array([r["radius"] for r in here]) + reach)
+            by[space] = (np.array([r["component_id"] for r in here]), np.array([r["block"] for r in here]), np.stack([np.frombuffer(r["c"], np.float64) for r in here]), np.cos(far) - 1e-6)
+
+        def near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                spaces, raw, own = np.array(b.column(1).to_pylist(), object), b.column(2).to_pylist(), b.column(3).to_numpy()
+                for space, (comp, block, c, least) in by.items():
+                    at = np.flatnonzero(spaces == space)
+                    for lo in range(0, len(at), 64):
+                        part = at[lo : lo + 64]
+                        close = unit_rows([raw[i] for i in part]) @ c.T >= least
+                        i, j = np.nonzero(close & (own[part][:, None] != comp))
+                        if len(i):
+                            yield pa.RecordBatch.from_arrays([pa.array(comp[j]), pa.array(block[j]), b.column(0).take(pa.array(part[i])), b.column(2).take(pa.array(part[i]))], ["component_id", "block", "vec_id", "v"])
+
+        found.append(materialise(around.mapInArrow(near, "component_id long, block long, vec_id long, v binary"), "around"))
+
+    chunk: list = []
+    for r in balls.toLocalIterator():
+        chunk.append(r)
+        if len(chunk) == CENTRES:
+            search(chunk)
+            chunk = []
+    if chunk:
+        search(chunk)
+    if not found:
+        return spark.createDataFrame([], "a long, b long")
+    outer = found[0]
+    for f in found[1:]:
+        outer = outer.unionByName(f)
+    parts = outer.groupBy("component_id", "block").agg(F.ceil(F.count("*") / F.lit(WHOLE)).cast("int").alias("parts"))
+    there = outer.join(parts, ["component_id", "block"]).select("component_id", "block", F.pmod(F.xxhash64("vec_id"), "parts").cast("int").alias("part"), "vec_id", "v", F.lit(False).alias("inside"))
+    here = members.join(parts, ["component_id", "block"]).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).select("component_id", "block", "part", "vec_id", "v", F.lit(True).alias("inside"))
+
+    def meet(pdf: pd.DataFrame) -> pd.DataFrame:
+        inside = pdf["inside"].to_numpy(bool)
+        none = pd.DataFrame({"a": np.zeros(0, np.int64), "b": np.zeros(0, np.int64)})
+        if inside.all() or not inside.any():
+            return none
+        x = unit_rows(pdf["v"].tolist())
+        b = pdf["vec_id"].to_numpy()[~inside][(x[~inside] @ x[inside].T >= threshold).any(1)]
+        return pd.DataFrame({"a": np.full(len(b), pdf["component_id"].iloc[0]), "b": b})
+
+    return here.unionByName(there).groupBy("component_id", "block", "part").applyInPandas(meet, "a long, b long")
+
+
+def completed(comps: DataFrame, full: DataFrame, vecs: DataFrame, threshold: float) -> DataFrame:
+    """Components joined by all links of saturated vectors."""
+    stars = comps.select(F.col("id").alias("a"), F.col("component_id").alias("b"))
+    return connected_components(stars.unionByName(outside_links(full, comps, vecs, threshold)))
+
+
 def whole_components(comps: DataFrame, vecs: DataFrame, threshold: float) -> DataFrame:
-    """(vec_id, n_links): exact counts within each component, by units of two blocks."""
+    """(vec_id, n_links): exact counts within each component, by units of two blocks; a class counts as its n vectors."""
     size = comps.groupBy("component_id").agg(F.ceil(F.count("*") / F.lit(WHOLE)).cast("int").alias("blocks"))
     dealt = comps.join(size, "component_id").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     units = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     units = units.select("component_id", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).alias("second"), F.col("id").alias("vec_id"))
 
     def count(pdf: pd.DataFrame) -> pd.DataFrame:
-        ids, x = pdf["vec_id"].to_numpy(), unit_rows(pdf["v"].tolist())
+        ids, x, w = pdf["vec_id"].to_numpy(), unit_rows(pdf["v"].tolist()), pdf["n"].to_numpy(np.float64)
         if pdf["i"].iloc[0] == pdf["j"].iloc[0]:
-            n = (x @ x.T >= threshold).sum(1) - (((x * x).sum(1)) >= threshold)
+            hit = x @ x.T >= threshold
+            n = hit @ w - hit.diagonal()
         else:
             second = pdf["second"].to_numpy(bool)
             hit = x[~second] @ x[second].T >= threshold
-            n = np.zeros(len(ids), np.int64)
-            n[~second], n[second] = hit.sum(1), hit.sum(0)
+            n = np.zeros(len(ids))
+            n[~second], n[second] = hit @ w[second], w[~second] @ hit
         return pd.DataFrame({"vec_id": ids, "n": n.astype(np.int64)})
 
-    found = units.join(vecs.select("vec_id", "v"), "vec_id").groupBy("component_id", "i", "j").applyInPandas(count, "vec_id long, n long")
+    found = units.join(vecs.select("vec_id", "v", "n"), "vec_id").groupBy("component_id", "i", "j").applyInPandas(count, "vec_id long, n long")
     return found.groupBy("vec_id").agg(F.sum("n").alias("n_links"))
 
 
@@ -207,13 +300,17 @@ def audit(comps: DataFrame, vecs: DataFrame, threshold: float, queries: int) ->
 
 def near_duplicates(df: DataFrame, key: str = "vec_id", embedding: str = "embedding", label: str = "label", threshold: float = THRESHOLD, rounds: int = ROUNDS, recall: float = RECALL) -> DataFrame:
     """(vec_id, n_links, component_id, kept): a row for each row of ``df``."""
-    vecs = materialise(vectors(df, key, embedding, label), "vectors")
-    lists = materialise(first_lists(vecs, NEIGHBOURS, DEALS), "lists")
+    every = materialise(vectors(df, key, embedding, label), "every")
+    vecs = materialise(classes(every), "vectors")
+    lists = materialise(first_lists(vecs.drop("n"), NEIGHBOURS, DEALS), "lists")
     for r in range(rounds):
         fresh = materialise(descend(lists, vecs, NEIGHBOURS), "lists")
         release(lists)
         lists = fresh
         comps = materialise(connected_components(edges(lists, vecs, threshold)), "components")
+        linked = materialise(completed(comps, saturated(lists, NEIGHBOURS, threshold), vecs, threshold), "components")
+        release(comps)
+        comps = linked
         true, found = audit(comps, vecs, threshold, QUERIES)
         if found >= recall * true:
             break
@@ -221,7 +318,10 @@ def near_duplicates(df: DataFrame, key: str = "vec_id", embedding: str = "embedd
             release(comps)
     counts = whole_components(comps, vecs, threshold)
     rows = df.select(F.col(key).cast("long").alias("vec_id"))
-    one = comps.withColumnRenamed("id", "vec_id").join(counts, "vec_id")
+    # Each class by its links; one that is in no component is linked to its own copies only.
+    of_class = vecs.select("space", "v", F.col("vec_id").alias("id"), "n").join(comps, "id", "left").join(counts.withColumnRenamed("vec_id", "id"), "id", "left")
+    of_class = of_class.select("space", "v", F.coalesce("component_id", "id").alias("component_id"), F.coalesce("n_links", F.col("n") - 1).alias("n_links"))
+    one = every.join(of_class, ["space", "v"]).select("vec_id", "component_id", "n_links")
     out = rows.join(one, "vec_id", "left").select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))
 

@@ -120,6 +120,38 @@ def test_vectors_equal_brute_force(spark):
     assert embedding_dedup.near_duplicates(df.limit(0)).count() == 0
 
 
+def brute_vectors(rows):
+    x = np.array([r[1] for r in rows], float)
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    links = [(i, j) for i, j in combinations(range(len(rows)), 2) if rows[i][2] == rows[j][2] and x[i] @ x[j] >= 0.98]
+    want, n = components(range(len(rows)), links), np.bincount(np.array(links).ravel(), minlength=len(rows))
+    return {r[0]: (n[i], rows[want[i]][0], want[i] == i) for i, r in enumerate(rows)}
+
+
+def dedup(spark, rows):
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
+    return {r.vec_id: (r.n_links, r.component_id, r.kept) for r in embedding_dedup.near_duplicates(df).collect()}
+
+
+def pair_at(cos):
+    """Two directions of 16 numbers with this cosine."""
+    a, b = np.eye(16)[0], np.eye(16)[1]
+    return a, cos * a + np.sqrt(1 - cos * cos) * b
+
+
+@pytest.mark.parametrize("copies", [True, False])
+def test_saturated_groups_are_linked(spark, copies):
+    """Full lists of a vector's own group hide the links to the other group."""
+    rng = np.random.RandomState(4)
+    rows = []
+    for centre in pair_at(0.985):
+        for _ in range(14):
+            rows.append((len(rows), (centre if copies else centre + rng.randn(16) * 1e-4).tolist(), 0))
+    want = brute_vectors(rows)
+    assert {w[:2] for w in want.values()} == {(27, 0)}
+    assert dedup(spark, rows) == want
+
+
 def test_pipeline(spark, tmp_path):
     import corpus_pipeline as cp
 
