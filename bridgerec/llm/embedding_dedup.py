@@ -12,8 +12,12 @@
    have. At the end all linked vectors are compared with their whole component,
    block against block, in double precision; only counts leave a task. So links
    inside a component are complete, however large it is.
-4. An audit compares a fixed set of query vectors with all rows, in blocks. If
-   recall is below ``RECALL``, another round follows, up to ``ROUNDS``.
+4. An audit compares query vectors with all rows, in blocks. They are drawn from
+   every size of component among the vectors that step 3 did not compare with
+   all, more of them from larger tables. A query counts if all its links are
+   found. If the share of those is below ``RECALL``, or no query has a link,
+   another round follows; after ``ROUNDS`` all vectors of a label are compared,
+   block against block.
 
 Defined results: a vector that is null, zero, or holds null or non-finite
 components, and one without label, has no links and is its own component; a
@@ -23,12 +27,13 @@ vector (the smallest of theirs), and each has a row.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from .common import connected_components, materialise, release, table
 
@@ -246,12 +251,17 @@ def completed(comps: DataFrame, full: DataFrame, vecs: DataFrame, threshold: flo
     return connected_components(stars.unionByName(outside_links(full, comps, vecs, threshold)))
 
 
+def block_pairs(members: DataFrame, by: str) -> DataFrame:
+    """(by, i, j, second, vec_id): members (vec_id, by) in blocks, each with every block of its group."""
+    size = members.groupBy(by).agg(F.ceil(F.count("*") / F.lit(WHOLE)).cast("int").alias("blocks"))
+    dealt = members.join(size, by).withColumn("own", F.pmod(F.xxhash64("vec_id"), F.col("blocks")).cast("int"))
+    units = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    return units.select(by, F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).alias("second"), "vec_id")
+
+
 def whole_components(comps: DataFrame, vecs: DataFrame, threshold: float) -> DataFrame:
     """(vec_id, n_links): exact counts within each component, by units of two blocks; a class counts as its n vectors."""
-    size = comps.groupBy("component_id").agg(F.ceil(F.count("*") / F.lit(WHOLE)).cast("int").alias("blocks"))
-    dealt = comps.join(size, "component_id").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
-    units = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    units = units.select("component_id", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).alias("second"), F.col("id").alias("vec_id"))
+    units = block_pairs(comps.withColumnRenamed("id", "vec_id"), "component_id")
 
     def count(pdf: pd.DataFrame) -> pd.DataFrame:
         ids, x, w = pdf["vec_id"].to_numpy(), unit_rows(pdf["v"].tolist()), pdf["n"].to_numpy(np.float64)
@@ -269,33 +279,85 @@ def whole_components(comps: DataFrame, vecs: DataFrame, threshold: float) -> Dat
     return found.groupBy("vec_id").agg(F.sum("n").alias("n_links"))
 
 
-def audit(comps: DataFrame, vecs: DataFrame, threshold: float, queries: int) -> tuple[int, int]:
-    """True links of the query vectors, and those of them that lie in one component. All rows are compared, in Arrow batches."""
-    asked = vecs.orderBy(F.xxhash64("vec_id"), "vec_id").limit(queries).collect()
-    if not asked:
-        return 0, 0
-    by: dict[str, tuple[np.ndarray, np.ndarray]] = {}
+def audit(comps: DataFrame, full: DataFrame, vecs: DataFrame, threshold: float, recall: float) -> bool:
+    """Whether enough vectors have all their links inside their component. All rows are compared, in Arrow batches.
+
+    ``full``: vectors whose links are complete; they are not asked.
+    """
+    total = vecs.count()
+    queries = max(QUERIES, math.ceil(8 * math.sqrt(total)))
+    sizes = comps.groupBy("component_id").agg(F.count("*").alias("size"))
+    placed = vecs.join(comps.join(sizes, "component_id").withColumnRenamed("id", "vec_id"), "vec_id", "left")
+    placed = placed.select("vec_id", "space", "v", F.coalesce("component_id", "vec_id").alias("own"), F.coalesce(F.floor(F.log2("size")), F.lit(0)).cast("int").alias("stratum"))
+    placed = materialise(placed, "placed")
+    open_ = placed.join(full.withColumnRenamed("id", "vec_id"), "vec_id", "left_anti")
+    many = {r["stratum"]: r["count"] for r in open_.groupBy("stratum").count().collect()}
+    if not many:
+        release(placed)
+        return True
+    quota = total if total <= queries else math.ceil(queries / len(many))
+    nth = F.row_number().over(Window.partitionBy("stratum").orderBy(F.xxhash64("vec_id"), "vec_id"))
+    asked = open_.withColumn("nth", nth).where(F.col("nth") <= quota).collect()
+    by: dict[str, tuple[np.ndarray, np.ndarray, np.ndarray]] = {}
     for space in {r["space"] for r in asked}:
         mine = [r for r in asked if r["space"] == space]
-        by[space] = (np.array([r["vec_id"] for r in mine]), unit_rows([r["v"] for r in mine]))
+        by[space] = (np.array([r["vec_id"] for r in mine]), np.array([r["own"] for r in mine]), unit_rows([r["v"] for r in mine]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            ids, spaces, raw = b.column(0).to_numpy(), np.array(b.column(1).to_pylist(), object), b.column(2).to_pylist()
-            qa, qb = [], []
-            for space, (q, x) in by.items():
+            ids, spaces, raw, own = b.column(0).to_numpy(), np.array(b.column(1).to_pylist(), object), b.column(2).to_pylist(), b.column(3).to_numpy()
+            for space, (q, comp, x) in by.items():
                 at = np.flatnonzero(spaces == space)
                 if len(at):
-                    hit = np.argwhere(x @ unit_rows([raw[i] for i in at]).T >= threshold)
-                    qa.append(q[hit[:, 0]])
-                    qb.append(ids[at[hit[:, 1]]])
-            if qa:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(qa)), pa.array(np.concatenate(qb))], ["a", "b"])
+                    hit = (x @ unit_rows([raw[i] for i in at]).T >= threshold) & (q[:, None] != ids[at])
+                    lost = (hit & (comp[:, None] != own[at])).sum(1)
+                    some = np.flatnonzero(hit.any(1))
+                    yield pa.RecordBatch.from_arrays([pa.array(q[some]), pa.array(lost[some])], ["vec_id", "lost"])
 
-    true = vecs.mapInArrow(run, "a long, b long").where("a <> b")
-    ca, cb = comps.select(F.col("id").alias("a"), F.col("component_id").alias("ca")), comps.select(F.col("id").alias("b"), F.col("component_id").alias("cb"))
-    r = true.join(ca, "a", "left").join(cb, "b", "left").agg(F.count("*").alias("n"), F.count_if(F.col("ca") == F.col("cb")).alias("found")).first()
-    return int(r["n"]), int(r["found"])
+    seen = placed.select("vec_id", "space", "v", "own").mapInArrow(run, "vec_id long, lost long").groupBy("vec_id").agg(F.sum("lost").alias("lost"))
+    lost = {r["vec_id"]: r["lost"] for r in seen.collect()}
+    release(placed)
+    return enough({s: (n, sum(r["stratum"] == s for r in asked), [lost[r["vec_id"]] for r in asked if r["stratum"] == s and r["vec_id"] in lost]) for s, n in many.items()}, recall)
+
+
+def enough(strata: dict[int, tuple[int, int, list[int]]], recall: float) -> bool:
+    """By stratum: vectors, queries, and lost links of each query that has links.
+
+    Every size of component must reach the recall. Vectors without a found link have none to
+    show, so those of them with lost links are held against the vectors in components of under 8.
+    """
+    if not any(lost for _, _, lost in strata.values()):
+        return all(n == asked for n, asked, _ in strata.values())  # no link seen is no evidence, unless all are asked
+    linked = found = 0.0
+    for s, (n, asked, lost) in strata.items():
+        good = sum(x == 0 for x in lost)
+        if s and good < recall * len(lost):
+            return False
+        if s < 3:
+            linked, found = linked + n * len(lost) / asked, found + n * good / asked
+    return found >= recall * linked
+
+
+def all_components(vecs: DataFrame, threshold: float) -> DataFrame:
+    """Components by comparing all vectors of a space, by units of two blocks; a unit gives a star for each group it sees."""
+
+    def stars(pdf: pd.DataFrame) -> pd.DataFrame:
+        ids, x = pdf["vec_id"].to_numpy(), unit_rows(pdf["v"].tolist())
+        hit = x @ x.T >= threshold
+        np.fill_diagonal(hit, True)
+        left, a, b = hit.sum(1) > 1, [], []
+        for i in range(len(ids)):
+            if left[i]:
+                group = hit[i]
+                while (wider := hit[group].any(0)).sum() > group.sum():
+                    group = wider
+                left &= ~group
+                a.append(np.full(group.sum(), ids[i]))
+                b.append(ids[group])
+        return pd.DataFrame({"a": np.concatenate(a) if a else np.zeros(0, np.int64), "b": np.concatenate(b) if b else np.zeros(0, np.int64)})
+
+    units = block_pairs(vecs.select("vec_id", "space"), "space")
+    return connected_components(units.join(vecs.select("vec_id", "v"), "vec_id").groupBy("space", "i", "j").applyInPandas(stars, "a long, b long"))
 
 
 def near_duplicates(df: DataFrame, key: str = "vec_id", embedding: str = "embedding", label: str = "label", threshold: float = THRESHOLD, rounds: int = ROUNDS, recall: float = RECALL) -> DataFrame:
@@ -303,19 +365,20 @@ def near_duplicates(df: DataFrame, key: str = "vec_id", embedding: str = "embedd
     every = materialise(vectors(df, key, embedding, label), "every")
     vecs = materialise(classes(every), "vectors")
     lists = materialise(first_lists(vecs.drop("n"), NEIGHBOURS, DEALS), "lists")
-    for r in range(rounds):
+    for _ in range(rounds):
         fresh = materialise(descend(lists, vecs, NEIGHBOURS), "lists")
         release(lists)
         lists = fresh
         comps = materialise(connected_components(edges(lists, vecs, threshold)), "components")
-        linked = materialise(completed(comps, saturated(lists, NEIGHBOURS, threshold), vecs, threshold), "components")
+        full = saturated(lists, NEIGHBOURS, threshold)
+        linked = materialise(completed(comps, full, vecs, threshold), "components")
         release(comps)
         comps = linked
-        true, found = audit(comps, vecs, threshold, QUERIES)
-        if found >= recall * true:
+        if audit(comps, full, vecs, threshold, recall):
             break
-        if r < rounds - 1:
-            release(comps)
+        release(comps)
+    else:
+        comps = materialise(all_components(vecs, threshold), "components")
     counts = whole_components(comps, vecs, threshold)
     rows = df.select(F.col(key).cast("long").alias("vec_id"))
     # Each class by its links; one that is in no component is linked to its own copies only.

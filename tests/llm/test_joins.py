@@ -128,9 +128,9 @@ def brute_vectors(rows):
     return {r[0]: (n[i], rows[want[i]][0], want[i] == i) for i, r in enumerate(rows)}
 
 
-def dedup(spark, rows):
+def dedup(spark, rows, **more):
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
-    return {r.vec_id: (r.n_links, r.component_id, r.kept) for r in embedding_dedup.near_duplicates(df).collect()}
+    return {r.vec_id: (r.n_links, r.component_id, r.kept) for r in embedding_dedup.near_duplicates(df, **more).collect()}
 
 
 def pair_at(cos):
@@ -152,6 +152,28 @@ def test_saturated_groups_are_linked(spark, copies):
     assert dedup(spark, rows) == want
 
 
+def test_audit_sees_small_groups_beside_a_hot_one(spark, monkeypatch):
+    """Pairs that the lists lost are 60 of 3,600 links: too few to show in a recall by links."""
+    rng = np.random.RandomState(6)
+    hot = rng.randn(16)
+    rows = [(i, (hot + rng.randn(16) * 0.01).tolist(), 0) for i in range(60)]
+    for i in range(60, 120, 2):
+        x = rng.randn(16)
+        rows += [(i, x.tolist(), 0), (i + 1, (x + rng.randn(16) * 0.01).tolist(), 0)]
+    first = embedding_dedup.first_lists
+    monkeypatch.setattr(embedding_dedup, "first_lists", lambda *a: first(*a).where("vec_id < 60"))
+    monkeypatch.setattr(embedding_dedup, "descend", lambda lists, *_: lists)
+    assert dedup(spark, rows, rounds=1) == brute_vectors(rows)
+
+
+def test_audit_needs_evidence():
+    enough = embedding_dedup.enough
+    assert not enough({0: (10_000, 256, [])}, 0.98) and enough({0: (256, 256, [])}, 0.98)
+    assert enough({0: (900, 100, []), 1: (100, 100, [0] * 100)}, 0.98)
+    assert not enough({0: (900, 100, [1]), 1: (100, 100, [0] * 100)}, 0.98)
+    assert not enough({1: (100, 100, [0] * 90 + [1] * 10), 12: (5000, 100, [0] * 100)}, 0.98)
+
+
 def test_pipeline(spark, tmp_path):
     import corpus_pipeline as cp
 
