@@ -2,8 +2,9 @@
 
 A pattern proposes spans of each kind, leftmost and without overlap within
 the kind. Validators confirm them: parts of an address, the Luhn sum, the
-count of digits, the mod-97 remainder. Words of the kind just before a span
-raise its score; a span counts from ``MIN_SCORE`` on. The four base kinds
+count of digits, the mod-97 remainder. Words of the kind within
+``CONTEXT_CHARS`` before or after a span raise its score, whatever else is
+matched between; a span counts from ``MIN_SCORE`` on. The four base kinds
 count by themselves; a bank account number needs its remainder, a number
 without country code its context word.
 
@@ -75,20 +76,31 @@ def valid(kind: str, found: Column) -> Column:
 
 
 def located(kind: str, matches: Column, gaps: Column) -> Column:
-    """Spans of confirmed matches. gaps[i] is the text between match i - 1 and match i."""
+    """Spans of confirmed matches. gaps[i] is the text between match i - 1 and match i.
+
+    Context is put together from gaps and matches, so that its cost does not grow with the text.
+    It holds one character more than a word may start at, as \\b needs it.
+    """
+    most = CONTEXT_CHARS + 1
     rank = list(KINDS).index(kind)
     _, prior, words = KINDS[kind]
 
     def step(acc: Column, i: Column) -> Column:
         start = acc["at"] + F.length(F.get(gaps, i))
         end = start + F.length(F.get(matches, i))
-        near = F.lower(F.right(F.get(gaps, i), F.lit(CONTEXT_CHARS))).rlike(rf"\b(?:{words})")
+        before = F.right(F.concat(acc["tail"], F.right(F.get(gaps, i), F.lit(most))), F.lit(most))
+        later = F.sequence(i + 1, F.least(i + most, F.size(matches)))
+        piece = lambda j: F.concat(F.left(F.get(gaps, j), F.lit(most)), F.coalesce(F.left(F.get(matches, j), F.lit(most)), F.lit("")))
+        after = F.concat(F.right(F.get(matches, i), F.lit(1)), F.left(F.array_join(F.transform(later, piece), ""), F.lit(CONTEXT_CHARS)))
+        word = rf"(?s).\b(?:{words})"
+        near = F.lower(before).rlike(word) | F.lower(after).rlike(word)
         score = F.least(F.lit(1.0), F.lit(prior) + F.when(near, F.lit(CONTEXT_BONUS)).otherwise(F.lit(0.0)))
         span = F.struct(start.alias("start"), F.lit(rank).alias("rank"), end.alias("end"), score.alias("score"), F.get(matches, i).alias("found"))
-        return F.struct(end.alias("at"), F.concat(acc["out"], F.array(span)).alias("out"))
+        tail = F.right(F.concat(before, F.get(matches, i)), F.lit(most))
+        return F.struct(end.alias("at"), F.concat(acc["out"], F.array(span)).alias("out"), tail.alias("tail"))
 
     none = F.array().cast("array<struct<start:int,rank:int,end:int,score:double,found:string>>")
-    all_of = F.aggregate(F.sequence(F.lit(0), F.size(matches) - 1), F.struct(F.lit(0).alias("at"), none.alias("out")), step, lambda acc: acc["out"])
+    all_of = F.aggregate(F.sequence(F.lit(0), F.size(matches) - 1), F.struct(F.lit(0).alias("at"), none.alias("out"), F.lit(" ").alias("tail")), step, lambda acc: acc["out"])
     return F.filter(all_of, lambda s: (s["score"] >= MIN_SCORE) & valid(kind, s["found"]))
 
 

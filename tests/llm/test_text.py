@@ -115,3 +115,15 @@ def test_sharding_rows(docs):
         slot = int(hashlib.md5(("" if r.doc_id is None else str(r.doc_id)).encode()).hexdigest()[:12], 16) % sharding.SLOTS
         assert (r.slot, r.shard) == (slot, owner[slot])
     assert len(rows) == 3 and "Python" not in sharding.assign(d)._jdf.queryExecution().toString().replace("PythonRDD", "")
+
+
+def test_pii_context_on_both_sides(docs):
+    """Context is counted by position in the whole text, not from the match before."""
+    a, b, c = "555-123-4567", "555-987-6543", "555-222-3333"
+    far = "x" * 26
+    texts = {
+        f"call {a} or {b}": [a, b], f"phone: {a}, {b}, {c}": [a, b, c], f"{a} (phone)": [a], f"{a} or {b} (fax)": [a, b], f"{a} or {b}": [],
+        f"call {far} {a} {b}": [a], f"{a} {b} {far}{far} fax": [], f"{a}{' ' * 37}tel": [a], f"{a}{' ' * 38}tel": [], f"tel{' ' * 37}{a}": [a], f"tel{' ' * 38}{a}": [], f"xtel{' ' * 37}{a}": [],
+    }
+    got = {r.text: [r.text[s.start : s.end] for s in r.pii if s.kind == "local_phone"] for r in pii.find_spans(docs(list(texts))).collect()}
+    assert got == texts
