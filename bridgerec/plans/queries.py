@@ -82,12 +82,11 @@ def path_sim_all_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out(one("src", "tgt").unionByName(one("tgt", "src")))
 
 
-on_layered("user_neighbours", lambda w: recommend.nearest_users(recommend.user_similarities(w.r, w.r.where("user % 20 = 0").select("user").distinct()), w.k), "u", "v", "sim", "rank")
+on_layered("user_neighbours", lambda w: recommend.nearest_users(recommend.user_similarities(w.r), w.k), "u", "v", "sim", "rank")
 
 
 def user_cf(w: World, fill: str) -> DataFrame:
-    asked = w.r.where("user % 20 = 0").select("user").distinct()
-    return recommend.user_predict(recommend.nearest_users(recommend.user_similarities(w.r, asked), w.k), w.r, fill)
+    return recommend.user_predict(recommend.nearest_users(recommend.user_similarities(w.r), w.k), w.r, fill)
 
 
 PRED = ["user", "item", "pred", "support", "fallback"]
@@ -97,7 +96,7 @@ on_layered("item_neighbours", lambda w: recommend.item_neighbours(w.pairs, w.k))
 
 
 def item_cf(w: World, fill: str = "skip", alpha: float | None = None) -> DataFrame:
-    return recommend.item_predict(w.nbrs, w.r.where("user % 20 = 0 and domain = 'tgt'"), w.stats, fill, alpha)
+    return recommend.item_predict(w.nbrs, w.target, w.stats, fill, alpha)
 
 
 on_layered("item_cf_predict", item_cf, *PRED)
@@ -134,8 +133,8 @@ def private_nbrs(w: World) -> DataFrame:
     return private.noisy_neighbours(private.neighbours(scored(w), BUDGET, SEED), BUDGET, SEED)
 
 
-on_layered("private_item_pred", lambda w: recommend.item_predict(private_nbrs(w), w.r.where("user % 20 = 0 and domain = 'tgt'"), w.stats), *PRED)
-on_layered("private_temporal_pred", lambda w: recommend.item_predict(private_nbrs(w), w.r.where("user % 20 = 0 and domain = 'tgt'"), w.stats, alpha=0.1), *PRED)
+on_layered("private_item_pred", lambda w: recommend.item_predict(private_nbrs(w), w.target, w.stats), *PRED)
+on_layered("private_temporal_pred", lambda w: recommend.item_predict(private_nbrs(w), w.target, w.stats, alpha=0.1), *PRED)
 on_layered("hetero_gain", lambda w: workloads.edge_gain(w))
 on_layered("stage_counts", lambda w: workloads.stage_counts(w))
 

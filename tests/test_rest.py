@@ -95,6 +95,36 @@ def test_loose_budget_gives_plain_neighbours(spark):
     assert chosen == {(x["item"], x.nbr) for x in recommend.item_neighbours(p, 2, "tgt").collect()}
 
 
+def test_every_user_is_asked(spark):
+    """The recommenders' queries against brute force over all users of the view."""
+    from bridgerec.plans.queries import QUERIES
+    from bridgerec.plans.worlds import K_LAYERED
+    from bridgerec.sources import ratings
+
+    rows = [(x.user, x["item"], x.stars, x.domain) for x in ratings.layered(spark, SMALL).collect()]
+    of_item: dict = {}
+    for u, i, s, _ in rows:
+        of_item.setdefault(i, {})[u] = s
+    y: dict = {}
+    for i, by in of_item.items():
+        mean = sum(by.values()) / len(by)
+        for u, s in by.items():
+            y.setdefault(u, {})[i] = s - mean
+    norm = {u: math.sqrt(sum(v * v for v in p.values())) for u, p in y.items()}
+    want = {}
+    for u, p in y.items():
+        sims = []
+        for v, q in y.items():
+            both = p.keys() & q.keys()
+            if u != v and both:
+                sims.append((sum(p[i] * q[i] for i in both) / (norm[u] * norm[v]) if norm[u] * norm[v] > 1e-9 else 0.0, v))
+        want |= {(u, r + 1): s for r, (s, _) in enumerate(sorted(sims, key=lambda x: (-round(x[0], 9), x[1]))[:K_LAYERED])}
+    got = {(x.u, x["rank"]): x.sim for x in QUERIES["user_neighbours"](spark, SMALL).collect()}
+    assert got == pytest.approx(want, abs=2e-6) and any(u % 20 for u, _ in got)
+    nbrs = {x["item"] for x in QUERIES["item_cf_predict"](spark, SMALL).select("user", F.col("user").alias("item")).distinct().collect()}
+    assert any(u % 20 for u in nbrs) and nbrs <= {u for u, _, _, d in rows if d == "tgt"}
+
+
 def test_plan_shapes(spark):
     p = spark.createDataFrame([(1, 2, "src", "tgt", 0.5, 1, 0.5)], "item_a long, item_b long, dom_a string, dom_b string, sim double, agree long, agree_norm double")
     t = spark.createDataFrame([(1, "src", "BB"), (2, "tgt", "BB")], "item long, domain string, tier string")
