@@ -12,9 +12,9 @@ from .worlds import K_DENSE, World, cold
 
 ALPHAS = (0.0, 0.02, 0.05, 0.1, 0.15, 0.2)
 KS = (10, 25, 50, 75, 100)
-EPSILONS = (0.1, 0.8, 1000.0)
+EPSILONS = (0.1, 0.3, 0.6, 0.8, 1.0, 1000.0)
 SHARES = (20, 40, 60, 80, 100)
-AUX = (0, 2, 4, 6)
+AUX = (0, 1, 2, 3, 4, 5, 6)
 
 
 def edge_gain(w: World) -> DataFrame:
@@ -143,7 +143,7 @@ def mae_by_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
     for share in SHARES:
         part = train.join(joint, "user", "left").where(F.col("joint").isNull() | (keep <= share)).drop("joint")
         w = World(part, K_DENSE)
-        x = report(w, users, hidden, ("plain_item_pred", "base_item_knn_linked")).withColumn("share", F.lit(share))
+        x = report(w, users, hidden, ("plain_item_pred", "plain_user_pred", "base_item_knn_linked")).withColumn("share", F.lit(share))
         rows = x if rows is None else rows.unionByName(x)
     return rows
 
@@ -155,7 +155,7 @@ def mae_by_profile_size(spark: SparkSession, sf_dir: str) -> DataFrame:
         split = materialise(evaluate.sparse(r, aux), "split")
         hidden = split.where("part = 'hidden'")
         w = World(split.where("part <> 'hidden'").drop("part"), K_DENSE)
-        x = report(w, hidden.select("user").distinct(), hidden, ("plain_item_pred", "base_item_knn_linked", "base_item_knn_single")).withColumn("aux", F.lit(aux))
+        x = report(w, hidden.select("user").distinct(), hidden, ("plain_item_pred", "private_item_engine", "base_item_knn_linked", "base_item_knn_single")).withColumn("aux", F.lit(aux))
         rows = x if rows is None else rows.unionByName(x)
     return rows
 

@@ -125,6 +125,19 @@ def test_every_user_is_asked(spark):
     assert any(u % 20 for u in nbrs) and nbrs <= {u for u, _, _, d in rows if d == "tgt"}
 
 
+def test_workloads_run_all_cells(spark, monkeypatch):
+    from bridgerec.plans import workloads
+
+    seen = []
+    monkeypatch.setattr(workloads, "report", lambda w, users, hidden, names: seen.append(set(names)) or spark.createDataFrame([(1,)], "n int"))
+    assert {x.aux for x in workloads.mae_by_profile_size(spark, SMALL).collect()} == set(range(7))
+    assert all({"plain_item_pred", "private_item_engine"} <= s for s in seen)
+    seen.clear()
+    workloads.mae_by_overlap(spark, SMALL).collect()
+    assert seen and all({"plain_item_pred", "plain_user_pred"} <= s for s in seen)
+    assert set(workloads.EPSILONS) >= {0.1, 0.3, 0.6, 0.8, 1.0} and max(workloads.EPSILONS) > 100
+
+
 def test_plan_shapes(spark):
     p = spark.createDataFrame([(1, 2, "src", "tgt", 0.5, 1, 0.5)], "item_a long, item_b long, dom_a string, dom_b string, sim double, agree long, agree_norm double")
     t = spark.createDataFrame([(1, "src", "BB"), (2, "tgt", "BB")], "item long, domain string, tier string")
