@@ -145,7 +145,7 @@ PRED = f"""SELECT u AS "user", i AS item, {r6('pred')} AS pred, sup AS support,
 PAIR = "a AS item_a, b AS item_b, da AS dom_a, db AS dom_b"
 EDGE = f"i AS item, j AS nbr, di AS dom, dj AS nbr_dom, ti AS tier, tj AS nbr_tier, {r6('sim')} AS sim, agree, {r6('an')} AS agree_norm"
 TRAIL = "array_to_string(tr, '>')"
-OWN = "own AS (SELECT u, i, s, step, max(step) OVER (PARTITION BY u) top FROM r WHERE u % 20 = 0 AND dom = 'tgt')"
+OWN = "own AS (SELECT u, i, s, step, max(step) OVER (PARTITION BY u) top FROM r WHERE dom = 'tgt')"
 
 ORACLES: dict[str, str] = {
     "user_means": L + f"""SELECT u AS "user", n, total AS sum_stars, {r6('m')} AS mean FROM um""",
@@ -171,9 +171,9 @@ ORACLES: dict[str, str] = {
     "path_sim": LX + f"SELECT h AS src_item, t AS tgt_item, {r6('v')} AS path_sim, {r6('ct')} AS cert_total, n AS n_paths FROM cs",
     "path_sim_direct": LX + f"SELECT h AS src_item, t AS tgt_item, {r6('v')} AS path_sim, {r6('ct')} AS cert_total, n AS n_paths, direct FROM cd",
     "path_sim_unweighted": LX + f"SELECT h AS src_item, t AS tgt_item, {r6('round(avg(ws / w), 9)')} AS path_sim, count(*) AS n_paths FROM ps WHERE c > 0 GROUP BY h, t",
-    "user_neighbours": L + "," + user_sim("us", "r", "SELECT u FROM r WHERE u % 20 = 0") + f"SELECT u, v, {r6('sim')} AS sim, row_number() OVER (PARTITION BY u ORDER BY us.sim DESC, v)::INTEGER AS rank FROM us QUALIFY rank <= {K_LAYERED}",
-    "user_cf_predict": L + "," + user_sim("us", "r", "SELECT u FROM r WHERE u % 20 = 0") + "," + user_sums("us", "r", "r", K_LAYERED) + PRED,
-    "user_cf_predict_filled": L + "," + user_sim("us", "r", "SELECT u FROM r WHERE u % 20 = 0") + "," + user_sums("us", "r", "r", K_LAYERED, True) + PRED,
+    "user_neighbours": L + "," + user_sim("us", "r", "SELECT u FROM r") + f"SELECT u, v, {r6('sim')} AS sim, row_number() OVER (PARTITION BY u ORDER BY us.sim DESC, v)::INTEGER AS rank FROM us QUALIFY rank <= {K_LAYERED}",
+    "user_cf_predict": L + "," + user_sim("us", "r", "SELECT u FROM r") + "," + user_sums("us", "r", "r", K_LAYERED) + PRED,
+    "user_cf_predict_filled": L + "," + user_sim("us", "r", "SELECT u FROM r") + "," + user_sums("us", "r", "r", K_LAYERED, True) + PRED,
     "item_neighbours": L + f"SELECT i AS item, j AS nbr, {r6('sim')} AS sim, row_number() OVER (PARTITION BY i ORDER BY ed.sim DESC, j)::INTEGER AS rank FROM ed QUALIFY rank <= {K_LAYERED}",
     "item_cf_predict": L + predicting(K_LAYERED, "tgt") + "," + OWN + "," + sums("nb", "own") + PRED,
     "item_cf_predict_filled": L + predicting(K_LAYERED, "tgt") + "," + OWN + "," + sums("nb", "own", True) + PRED,
