@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import ctypes
-import gc
 import os
 import tempfile
 import uuid
@@ -21,15 +20,20 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-#: Rows of an Arrow batch that goes to a Python worker and back; whole texts are in it.
-BATCH_ROWS = 1000
+#: Rows and bytes of an Arrow batch that goes to a Python worker and back; whole texts are in it.
+BATCH_ROWS, BATCH_BYTES = 1000, 4 << 20
 
 
 def bounded_batches(df: DataFrame) -> DataFrame:
-    """Keep Arrow batches small on both sides. (A runtime option of the session; a smaller one stays.)"""
-    conf, name = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if not 0 < int(conf.get(name, "10000")) <= BATCH_ROWS:
-        conf.set(name, str(BATCH_ROWS))
+    """Keep Arrow batches small on both sides, by rows and by bytes; a text over the bound is a batch of its own.
+
+    (Runtime options of the session; smaller ones stay.)
+    """
+    conf = df.sparkSession.conf
+    for name, most in (("maxRecordsPerBatch", BATCH_ROWS), ("maxBytesPerBatch", BATCH_BYTES)):
+        now = conf.get(f"spark.sql.execution.arrow.{name}")
+        if not (now.isdigit() and 0 < int(now) <= most):
+            conf.set(f"spark.sql.execution.arrow.{name}", str(most))
     return df
 
 
@@ -53,30 +57,30 @@ def stage_path(spark: SparkSession, name: str) -> str:
     return f"{stage_root(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def materialise(df: DataFrame, name: str, tidy: bool = False) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: the cut survives lost executors.
+#: Shuffle files of a finished write go at once (a runtime option of the session, set for the write only).
+TIDY = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
-    ``tidy``: shuffle files of the written plan go at once, not when the driver
-    next happens to collect its garbage.
-    """
+
+def materialise(df: DataFrame, name: str) -> DataFrame:
+    """Write ``df`` to the shared folder and read it back: the cut survives lost executors, and its shuffle files go."""
     spark = df.sparkSession
-    path = stage_path(spark, name)
-    df.write.option("compression", "zstd").parquet(path)
-    if tidy:
-        gc.collect()
-        spark._jvm.System.gc()
+    path, before = stage_path(spark, name), spark.conf.get(TIDY, "false")
+    spark.conf.set(TIDY, "true")
+    try:
+        df.write.option("compression", "zstd").parquet(path)
+    finally:
+        spark.conf.set(TIDY, before)
     out = spark.read.schema(df.schema).parquet(path)
     out._stage_path = path
     return out
 
 
-def release(df: DataFrame) -> None:
-    """Delete the files of a materialised frame that no later step reads."""
-    path = getattr(df, "_stage_path", None)
-    if path:
-        spark = df.sparkSession
-        p = spark._jvm.org.apache.hadoop.fs.Path(path)
-        p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+def release(*frames: DataFrame) -> None:
+    """Empty the folders of materialised frames that no later step reads."""
+    for df in frames:
+        path = getattr(df, "_stage_path", None)
+        if path:
+            df.sparkSession.range(0, 0, 1, 1).write.mode("overwrite").parquet(path)
 
 
 def without(df: DataFrame, names: list[str]) -> DataFrame:
@@ -86,7 +90,7 @@ def without(df: DataFrame, names: list[str]) -> DataFrame:
 
 
 def extended(df: DataFrame, fields: str) -> T.StructType:
-    return T.StructType(df.schema.fields + T._parse_datatype_string(fields).fields)
+    return T.StructType(df.schema.fields + T.StructType.fromDDL(fields).fields)
 
 
 def text_view(arr: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -130,40 +134,52 @@ def binary_array(data: np.ndarray, offsets: np.ndarray) -> pa.Array:
     return pa.Array.from_buffers(pa.large_binary(), len(off) - 1, [None, pa.py_buffer(off), pa.py_buffer(np.ascontiguousarray(data))])
 
 
-def connected_components(links: DataFrame, rounds: int = 40) -> DataFrame:
+#: Ids beyond these many links are hot, or so few of all links that there are at most this many hot ids.
+HOT_LINKS, HOT_IDS = 64, 10_000
+
+
+def with_least(rows: DataFrame, total: int) -> DataFrame:
+    """``rows`` (a, b) plus m, the smallest b of each a.
+
+    Hot ids are at most HOT_IDS whatever the rows, so their minima are broadcast and
+    their rows stay where they are; the others meet their minimum in a join.
+    """
+    many = max(HOT_LINKS, 2 * total // HOT_IDS)
+    least = rows.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n"))
+    hot = F.broadcast(least.where(F.col("n") > many).select("a", F.col("m").alias("hot_m")))
+    marked = rows.join(hot, "a", "left")
+    cold = marked.where("hot_m is null").select("a", "b").join(least.where(F.col("n") <= many).select("a", "m"), "a")
+    return cold.select("a", "b", "m").unionByName(marked.where("hot_m is not null").select("a", "b", F.col("hot_m").alias("m")))
+
+
+def connected_components(links: DataFrame, rounds: int = 60) -> DataFrame:
     """(id, component_id): the smallest id reachable over undirected links (columns a, b).
 
-    Alternates large-star and small-star joins, whose rows stay at most the
-    links' count; every round is written to the shared folder. Hot ids are
-    reduced by partial minima before they are shuffled.
+    Alternates large-star and small-star steps, whose rows stay at most the
+    links' count; every step is written to the shared folder.
     """
     cur = materialise(links.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "cc")
-    last = None
-    for _ in range(rounds):
-        # Large star: every larger neighbour of a node points at the node's smallest neighbour.
+    last, total = None, cur.count()
+    for _ in range(rounds if total else 0):
+        # Large star: every larger neighbour of a node points at the smallest of the node and its neighbours.
         both = cur.select("a", "b").union(cur.select(F.col("b"), F.col("a")))
-        low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.where("b > a").join(low, "a").select(F.col("b").alias("x"), F.col("m"))
+        large = with_least(both, total).where("b > a").select(F.col("b").alias("a"), F.least("a", "m").alias("b")).distinct()
+        down = materialise(large, "cc")
         # Small star: smaller neighbours and the node itself point at the smallest.
-        down = large.where("x <> m").select(F.col("x").alias("a"), F.col("m").alias("b")).distinct()
-        least = down.groupBy("a").agg(F.min("b").alias("m"))
-        small = down.join(least, "a").select(F.col("b").alias("x"), "m").where("x <> m").union(least.select(F.col("a").alias("x"), "m"))
-        nxt = materialise(small.select(F.col("m").alias("a"), F.col("x").alias("b")).distinct(), "cc")
+        seen = with_least(down, total)
+        small = seen.select(F.col("m").alias("a"), F.col("b")).where("a <> b").union(seen.select(F.col("m").alias("a"), F.col("a").alias("b")))
+        nxt = materialise(small.distinct(), "cc")
         state = nxt.agg(F.count("*").alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("h")).first()
-        release(cur)
+        release(cur, down)
         cur = nxt
         if (state["n"], state["h"]) == last:
             break
         last = (state["n"], state["h"])
     else:
-        raise RuntimeError("connected components did not settle")
-    return cur.groupBy(F.col("b").alias("id")).agg(F.min("a").alias("component_id")).union(
-        cur.select(F.col("a").alias("id"), F.col("a").alias("component_id")).distinct()
-    )
-
-
-def default_cpus(spark: SparkSession) -> int:
-    return max(1, spark.sparkContext.defaultParallelism)
+        if total:
+            raise RuntimeError("connected components did not settle")
+    # Now every link points from a component's smallest id.
+    return cur.select(F.col("b").alias("id"), F.col("a").alias("component_id")).union(cur.select("a", "a").distinct())
 
 
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")

@@ -320,17 +320,17 @@ def similar_documents(df: DataFrame, text: str = "text", key: str = "doc_id", wi
     # Rows that repeat a doc_id with different texts keep their own sets, and meet again in the components.
     first = classes.select("class_a", "class_b", F.col("rep").alias("doc_id"))
     reps = whole.where("n > 0 and doc_id is not null").join(first, ["class_a", "class_b", "doc_id"], "left_semi").dropDuplicates(["doc_id", "class_a", "class_b"])
-    reps = materialise(reps.select("doc_id", "n", "keys"), "representatives", tidy=True)
+    reps = materialise(reps.select("doc_id", "n", "keys"), "representatives")
     release(whole)
     postings = reps.select(F.explode("keys").alias("key"), F.col("doc_id").alias("doc"), F.col("n").cast("int").alias("n"))
     lists = postings.groupBy("key").agg(F.count("*").alias("f")).where("f > 1")
-    shared = materialise(postings.join(lists, "key"), "postings", tidy=True)
-    pairs = materialise(short_list_pairs(shared.where(F.col("f") <= LIST), percent), "pairs", tidy=True)
+    shared = materialise(postings.join(lists, "key"), "postings")
+    pairs = materialise(short_list_pairs(shared.where(F.col("f") <= LIST), percent), "pairs")
     release(reps)
     long = shared.where(F.col("f") > LIST).select("key", "doc", "f")
     wanted = pairs.select(F.col("a").alias("doc")).union(pairs.select("b")).union(long.select("doc"))
-    sets = materialise(whole_sets(docs, wanted, width).dropDuplicates(["doc_id", "shingles"]), "sets", tidy=True)
-    links = materialise(verified(pairs, sets, percent), "links", tidy=True).union(materialise(links_in_blocks(long, sets, percent), "links", tidy=True))
+    sets = materialise(whole_sets(docs, wanted, width).dropDuplicates(["doc_id", "shingles"]), "sets")
+    links = materialise(verified(pairs, sets, percent), "links").union(materialise(links_in_blocks(long, sets, percent), "links"))
     found = materialise(connected_components(links), "components")
     release(pairs)
     release(sets)

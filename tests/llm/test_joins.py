@@ -160,12 +160,37 @@ def test_audit_sees_small_groups_beside_a_hot_one(spark, monkeypatch):
     for i in range(60, 120, 2):
         x = rng.randn(16)
         rows += [(i, x.tolist(), 0), (i + 1, (x + rng.randn(16) * 0.01).tolist(), 0)]
-    first = embedding_dedup.first_lists
-    monkeypatch.setattr(embedding_dedup, "first_lists", lambda *a: first(*a).where("vec_id < 60"))
-    monkeypatch.setattr(embedding_dedup, "descend", lambda lists, *_: lists)
+    first = embedding_dedup.first_entries
+    monkeypatch.setattr(embedding_dedup, "first_entries", lambda *a: first(*a).where("vec_id < 60 and near < 60"))
+    monkeypatch.setattr(embedding_dedup, "descend", lambda *_: spark.createDataFrame([], embedding_dedup.ENTRY))
     assert dedup(spark, rows, rounds=1) == brute_vectors(rows)
 
 
+def test_clumps_joined_by_few_links(spark):
+    """Pairs of clumps whose own vectors fill every list; a few links lead from one to the other."""
+    rng = np.random.RandomState(1)
+    rows = []
+    for _ in range(12):
+        a, b = rng.randn(2, 64)
+        a /= np.linalg.norm(a)
+        b -= (b @ a) * a
+        b /= np.linalg.norm(b)
+        for centre in (a, 0.9815 * a + np.sqrt(1 - 0.9815**2) * b):
+            rows += [(len(rows) + k, (centre + rng.randn(64) * 0.010).tolist(), 0) for k in range(25)]
+    rows += [(len(rows) + k, rng.randn(64).tolist(), 0) for k in range(400)]
+    want = brute_vectors(rows)
+    assert 7200 < sum(n for n, *_ in want.values()) // 2 < 8000
+    assert dedup(spark, rows) == want
+
+
+def test_no_links_and_odd_lengths(spark):
+    rng = np.random.RandomState(3)
+    rows = [(i, rng.randn(8 if i % 2 else 16).tolist(), 0) for i in range(100)]
+    assert dedup(spark, rows) == {i: (0, i, True) for i in range(100)}
+    twins = [(0, [1e-20, 1e-20], 0), (1, [2e20, 2e20], 0), (2, [1.0, 1.0], 1), (3, [], 0)]
+    assert dedup(spark, twins) == {0: (1, 0, True), 1: (1, 0, False), 2: (0, 2, True), 3: (0, 3, True)}
+
+
 def test_audit_needs_evidence():
     enough = embedding_dedup.enough
     assert not enough({0: (10_000, 256, [])}, 0.98) and enough({0: (256, 256, [])}, 0.98)
