@@ -14,8 +14,9 @@ the text and needs no stack, whatever the run's length; it finds what the plain
 pattern finds, as a plain match from inside a run would also start at the run.
 
 Positions are code points, ends exclusive. They come from the lengths of the
-matches and of the text between them. Defined results: null text is empty and
-has no spans; spans of different kinds may overlap and all stay.
+matches and of the text between them, summed up in as many passes as their
+count has binary digits. Defined results: null text is empty and has no spans;
+spans of different kinds may overlap and all stay; repeated rows each get a row.
 """
 
 from __future__ import annotations
@@ -37,6 +38,8 @@ BASE = ("email", "ip", "card", "phone")
 MIN_SCORE, CONTEXT_BONUS, CONTEXT_CHARS = 0.5, 0.3, 40
 #: A character that every match of the kind has; where a text lacks it, its pattern isn't tried.
 NEEDS = {"email": "@", "ip": ".", "phone": "+"}
+#: Characters of a block when a text is put together anew.
+TEXT_BLOCK = 1000
 
 
 def luhn(digits: Column) -> Column:
@@ -75,33 +78,52 @@ def valid(kind: str, found: Column) -> Column:
     return F.lit(True)
 
 
+def running(values: Column, merge) -> Column:
+    """Running totals of an array under ``merge``: every pass doubles how far back an element has looked."""
+    far = F.transform(F.sequence(F.lit(0), F.ceil(F.log2(F.size(values) + F.lit(1.0))).cast("int")), lambda k: F.pow(F.lit(2.0), k).cast("int"))
+
+    def double(now: Column, d: Column) -> Column:
+        return F.transform(now, lambda x, i: merge(x, F.coalesce(F.get(now, i - d), F.lit(0))))
+
+    return F.aggregate(far, values, double)
+
+
 def located(kind: str, matches: Column, gaps: Column) -> Column:
     """Spans of confirmed matches. gaps[i] is the text between match i - 1 and match i.
 
-    Context is put together from gaps and matches, so that its cost does not grow with the text.
-    It holds one character more than a word may start at, as \\b needs it.
+    Ends are running totals of the lengths of gaps and matches. Context is put together from gaps and
+    matches near by, so that its cost does not grow with the text. It holds one character more than a
+    word may start at, as \\b needs it.
     """
     most = CONTEXT_CHARS + 1
     rank = list(KINDS).index(kind)
     _, prior, words = KINDS[kind]
 
-    def step(acc: Column, i: Column) -> Column:
-        start = acc["at"] + F.length(F.get(gaps, i))
-        end = start + F.length(F.get(matches, i))
-        before = F.right(F.concat(acc["tail"], F.right(F.get(gaps, i), F.lit(most))), F.lit(most))
+    def before_piece(j: Column) -> Column:
+        return F.concat(F.right(F.get(matches, j - 1), F.lit(most)), F.right(F.get(gaps, j), F.lit(most)))
+
+    def after_piece(j: Column) -> Column:
+        return F.concat(F.left(F.get(gaps, j), F.lit(most)), F.coalesce(F.left(F.get(matches, j), F.lit(most)), F.lit("")))
+
+    def span(end: Column, i: Column) -> Column:
+        found = F.get(matches, i)
+        # A gap that is long enough is the context; else the matches and gaps beyond it are taken in, each at least a character.
+        earlier = F.sequence(F.greatest(F.lit(1), i - most), i)
+        joined = F.when(i > 0, F.array_join(F.transform(earlier, before_piece), "")).otherwise("")
+        short = F.when(i <= most, F.concat(F.lit(" "), F.right(F.get(gaps, F.lit(0)), F.lit(most)))).otherwise("")
+        near_gap = F.right(F.get(gaps, i), F.lit(most))
+        before = F.when(F.length(near_gap) >= most, near_gap).otherwise(F.right(F.concat(short, joined), F.lit(most)))
+        next_gap = F.left(F.get(gaps, i + 1), F.lit(most))
         later = F.sequence(i + 1, F.least(i + most, F.size(matches)))
-        piece = lambda j: F.concat(F.left(F.get(gaps, j), F.lit(most)), F.coalesce(F.left(F.get(matches, j), F.lit(most)), F.lit("")))
-        after = F.concat(F.right(F.get(matches, i), F.lit(1)), F.left(F.array_join(F.transform(later, piece), ""), F.lit(CONTEXT_CHARS)))
+        rest = F.when(F.length(next_gap) >= most, next_gap).otherwise(F.array_join(F.transform(later, after_piece), ""))
+        after = F.concat(F.right(found, F.lit(1)), F.left(rest, F.lit(CONTEXT_CHARS)))
         word = rf"(?s).\b(?:{words})"
         near = F.lower(before).rlike(word) | F.lower(after).rlike(word)
         score = F.least(F.lit(1.0), F.lit(prior) + F.when(near, F.lit(CONTEXT_BONUS)).otherwise(F.lit(0.0)))
-        span = F.struct(start.alias("start"), F.lit(rank).alias("rank"), end.alias("end"), score.alias("score"), F.get(matches, i).alias("found"))
-        tail = F.right(F.concat(before, F.get(matches, i)), F.lit(most))
-        return F.struct(end.alias("at"), F.concat(acc["out"], F.array(span)).alias("out"), tail.alias("tail"))
+        return F.struct((end - F.length(found)).alias("start"), F.lit(rank).alias("rank"), end.alias("end"), score.alias("score"), found.alias("found"))
 
-    none = F.array().cast("array<struct<start:int,rank:int,end:int,score:double,found:string>>")
-    all_of = F.aggregate(F.sequence(F.lit(0), F.size(matches) - 1), F.struct(F.lit(0).alias("at"), none.alias("out"), F.lit(" ").alias("tail")), step, lambda acc: acc["out"])
-    return F.filter(all_of, lambda s: (s["score"] >= MIN_SCORE) & valid(kind, s["found"]))
+    ends = running(F.zip_with(F.slice(F.transform(gaps, F.length), F.lit(1), F.size(matches)), F.transform(matches, F.length), lambda g, m: g + m), lambda x, y: x + y)
+    return F.filter(F.transform(ends, span), lambda s: (s["score"] >= MIN_SCORE) & valid(kind, s["found"]))
 
 
 def find_spans(df: DataFrame, text: str = "text", keep_found: bool = False) -> DataFrame:
@@ -126,16 +148,30 @@ def find_spans(df: DataFrame, text: str = "text", keep_found: bool = False) -> D
 
 
 def redact(df: DataFrame, text: str = "text") -> DataFrame:
-    """``df`` from find_spans with every span's text replaced by its kind in brackets; overlapping spans make one gap."""
+    """``df`` from find_spans with every span's text replaced by its kind in brackets; overlapping spans make one gap.
 
-    def step(acc: Column, s: Column) -> Column:
-        fresh = s["start"] >= acc["at"]
-        tail = F.concat(F.substring(F.col(text), acc["at"] + 1, s["start"] - acc["at"]), F.lit("["), F.upper(s["kind"]), F.lit("]"))
-        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.when(fresh, F.concat(acc["out"], F.array(tail))).otherwise(acc["out"]).alias("out"))
+    The text is cut into blocks once, so that the text between two spans is found without reading it from its start.
+    """
+    df = without(df, ["__pii_blocks"])
+    blocks = F.when(F.size("pii") > 0, F.regexp_extract_all(F.col(text), F.lit(rf"(?s).{{1,{TEXT_BLOCK}}}"), F.lit(0)))
+    df = df.withColumn("__pii_blocks", blocks)
+
+    def between(a: Column, b: Column) -> Column:
+        def part(k: Column) -> Column:
+            first = F.greatest(a - k * TEXT_BLOCK, F.lit(0))
+            return F.substring(F.get(F.col("__pii_blocks"), k), first + 1, F.least(b - k * TEXT_BLOCK, F.lit(TEXT_BLOCK)) - first)
+
+        at = F.sequence(F.floor(a / TEXT_BLOCK).cast("int"), F.floor((b - 1) / TEXT_BLOCK).cast("int"))
+        return F.when(b > a, F.array_join(F.transform(at, part), "")).otherwise("")
 
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
-    done = F.aggregate(F.col("pii"), start, step, lambda acc: F.concat(F.array_join(acc["out"], ""), F.substring(F.col(text), acc["at"] + 1, F.length(F.col(text)))))
-    return df.withColumn(text, F.when(F.size("pii") > 0, done).otherwise(F.col(text)))
+    def piece(s: Column, at: Column) -> Column:
+        kind = F.concat(F.lit("["), F.upper(s["kind"]), F.lit("]"))
+        return F.when(s.isNull(), between(at, F.length(F.col(text)))).when(s["start"] >= at, F.concat(between(at, s["start"]), kind)).otherwise("")
+
+    # How far the text is used up before each span; one more than there are spans, for what follows the last.
+    used = F.concat(F.array(F.lit(0)), running(F.transform("pii", lambda s: s["end"]), F.greatest))
+    done = F.array_join(F.zip_with("pii", used, piece), "")
+    return df.withColumn(text, F.when(F.size("pii") > 0, done).otherwise(F.col(text))).drop("__pii_blocks")
 
 
 def listed(spans: Column) -> Column:
@@ -143,11 +179,12 @@ def listed(spans: Column) -> Column:
 
 
 def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The contract's columns, and the spans' scores in their order."""
     found = find_spans(table(spark, sf_dir, "documents").select(F.col("doc_id").cast("long").alias("doc_id"), "text"))
     base = F.filter("pii", lambda s: s["kind"].isin(*BASE))
 
-
     def count(kind: str) -> Column:
         return F.size(F.filter("pii", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
 
-    return found.select("doc_id", *map(count, BASE), F.sha2(listed(base).cast("binary"), 256).alias("base_sha256"), listed(F.col("pii")).alias("spans"))
+    scores = F.array_join(F.transform("pii", lambda s: F.format_number(s["score"], 1)), ",")
+    return found.select("doc_id", *map(count, BASE), F.sha2(listed(base).cast("binary"), 256).alias("base_sha256"), listed(F.col("pii")).alias("spans"), scores.alias("scores"))
