@@ -101,11 +101,15 @@ class PieceEncoder:
             at = pc.index_in(distinct, value_set=self._pieces)
         return at.to_numpy().astype(np.int64)
 
+    def _codes(self, data: np.ndarray, starts: np.ndarray) -> np.ndarray:
+        """The remembered place of each piece in turn."""
+        coded = binary_array(data, starts).dictionary_encode()
+        return self._known(coded.dictionary)[coded.indices.to_numpy()]
+
     def _coded(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The remembered place of each piece in turn, and the first piece of each text."""
         starts = safe_cuts(data, offsets)
-        coded = binary_array(data, starts).dictionary_encode()
-        return self._known(coded.dictionary)[coded.indices.to_numpy()], np.searchsorted(starts, offsets)
+        return self._codes(data, starts), np.searchsorted(starts, offsets)
 
     def counts(self, arr: pa.Array) -> np.ndarray:
         data, offsets = text_view(arr)
@@ -117,6 +121,19 @@ class PieceEncoder:
                 out[lo:hi] = np.diff(np.append(0, np.cumsum(self._count[at]))[first])
         return out
 
+    def _gathered(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of the pieces at these places, one after another, and bounds of the pieces among them."""
+        self._flat = [np.concatenate(self._flat)]
+        begin = np.cumsum(self._count) - self._count
+        n = self._count[at]
+        ends = np.cumsum(n)
+        take = np.repeat((begin[at] - (ends - n)).astype(np.int32), n) + np.arange(int(ends[-1]) if len(ends) else 0, dtype=np.int32)
+        return self._flat[0][take], np.append(0, ends)
+
+    def pieces(self, data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of given pieces, and bounds of the pieces among them. ``starts`` ends with the data's end."""
+        return self._gathered(self._codes(data, starts) if len(data) else np.zeros(0, np.int64))
+
     def ids(self, arr: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
         """Runs of rows [lo, hi): their ids one after another, and hi - lo + 1 bounds among them."""
         data, offsets = text_view(arr)
@@ -126,12 +143,8 @@ class PieceEncoder:
                 yield lo, hi, np.zeros(0, np.uint32), np.zeros(hi - lo + 1, np.int64)
                 continue
             at, first = self._coded(data[off[0] : off[-1]], off - off[0])
-            self._flat = [np.concatenate(self._flat)]
-            begin = np.cumsum(self._count) - self._count
-            n = self._count[at]
-            ends = np.cumsum(n)
-            take = np.repeat((begin[at] - (ends - n)).astype(np.int32), n) + np.arange(int(ends[-1]), dtype=np.int32)
-            yield lo, hi, self._flat[0][take], np.append(0, ends)[first]
+            ids, bounds = self._gathered(at)
+            yield lo, hi, ids, bounds[first]
 
 
 def tokenizer_path(name: str) -> str:
