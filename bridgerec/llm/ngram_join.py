@@ -9,16 +9,22 @@ and only for documents that the merge found.
 1. A sketch of fixed size counts all shingles; it gives the order. A wrong
    count costs time, never a result.
 2. Equal sets become one class, so copies are compared once.
-3. Short lists are merged by key. Lists of up to ``LIST`` documents meet in a
-   join, and pairs that share too few of them to reach the overlap are left;
-   longer ones are cut into blocks, and every pair of blocks is a unit that a
-   task searches by itself (DivideSkip within the unit).
-4. Candidates are probed in whole sets. Inside units, documents already
-   connected are skipped, and only links that connect something are returned.
+3. Every document asks the short lists among those it merges, of up to ``LIST``
+   documents: a heap merges them, and what stands in too few of them to reach the
+   overlap is left. The others are probed in whole sets.
+4. Longer lists among those it merges are cut into blocks, each searched by
+   itself in a task (DivideSkip within the block); links that connect nothing new
+   are left out. That connects most of what belongs together. Then only documents
+   outside a list's largest component meet the other blocks of it: a list of f
+   documents, r of them outside, makes f * r / BLOCK rows and not f * f / BLOCK.
 5. Connected components of the links, then of the classes' members.
 
-No list, candidate or partner is capped. Shingles are 64-bit hashes; probes
-compare their upper 40 bits, so a set of n gains n * n / 2**40 by chance.
+No list, candidate or partner is capped. Shingles are 64-bit hashes and are
+compared as such. A long list is probed from the candidate's side, by searching
+the query's shingles in the candidate's sorted set: the same tests, and no task
+holds a list. Where a list is long and falls into many components that don't link
+(texts that are almost wholly made of the same frequent passages, and yet differ
+by more than the threshold allows) its rows still grow with r * f.
 
 Defined results: null text and text without words have the empty set, linked
 with nothing; fewer words than a shingle make one shingle; a null doc_id has a
@@ -27,10 +33,11 @@ row with a null component; rows that repeat a doc_id belong to one component.
 
 from __future__ import annotations
 
+import heapq
+import itertools
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
 import zstandard
@@ -42,8 +49,8 @@ from .words import shingle_sets
 WIDTH, PERCENT = 4, 85
 #: Counters of the sketch (their logarithms are broadcast: a byte each), and segments in which they travel.
 SKETCH_BITS, SEGMENTS = 22, 64
-#: Documents of a list that a join may pair, documents of a block beyond that, bits of the candidates' bitmap.
-LIST, BLOCK, BITMAP = 64, 256, 1 << 23
+#: Documents of a short list, documents of a block beyond that and their shingles, bits of the candidates' bitmap.
+LIST, BLOCK, BLOCK_SHINGLES, BITMAP = 64, 256, 1 << 17, 1 << 23
 _TOP = np.uint64(64 - SKETCH_BITS)
 
 
@@ -114,18 +121,6 @@ def signatures(docs: DataFrame, weights: np.ndarray, width: int, percent: int) -
     return docs.mapInArrow(run, "doc_id long, n long, class_a long, class_b long, keys array<long>")
 
 
-def pack40(s: np.ndarray) -> bytes:
-    """The upper 40 bits of sorted hashes, five bytes each."""
-    return np.ascontiguousarray((s >> np.uint64(24)).view(np.uint8).reshape(-1, 8)[:, :5]).tobytes()
-
-
-def unpack40(raw: bytes | memoryview) -> np.ndarray:
-    five = np.frombuffer(raw, np.uint8).reshape(-1, 5)
-    out = np.zeros((len(five), 8), np.uint8)
-    out[:, :5] = five
-    return out.view(np.uint64).ravel()
-
-
 def whole_sets(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
     """(doc_id, shingles) of the wanted documents and a few more. ``wanted``: column doc.
 
@@ -146,7 +141,7 @@ def whole_sets(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
         for b in drained(batches):
             p = b.column(2).to_numpy()
             b = b.filter(pa.array((have[p >> 3] >> (p & 7) & 1).astype(bool)))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([pack40(s) for _, s in sets_of(b, width)], pa.binary())], ["doc_id", "shingles"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([s.tobytes() for _, s in sets_of(b, width)], pa.binary())], ["doc_id", "shingles"])
 
     rows = docs.where("doc_id is not null").select("doc_id", "text", (place("doc_id") - 1).alias("p"))
     return rows.mapInArrow(run, "doc_id long, shingles binary")
@@ -188,9 +183,11 @@ class Forest:
         return a != b
 
 
-def divide_skip(sets: list[np.ndarray], first: int, percent: int) -> list[tuple[int, int]]:
+def divide_skip(sets: list[np.ndarray], first: int, percent: int, known: np.ndarray | None = None) -> list[tuple[int, int]]:
     """Links among ``sets`` that connect something new: between the first ``first`` and the rest, or all if first is 0.
 
+    ``known``: a number for each set; those of one number are connected already.
+
     Every query's lists are divided by length: the longest, at most T - 1, are
     kept for probes; the rest are merged by counting. Documents with T less
     the number of long lists are probed in these by binary search.
@@ -206,6 +203,13 @@ def divide_skip(sets: list[np.ndarray], first: int, percent: int) -> list[tuple[
     post = np.repeat(np.arange(len(values)), length) * len(sets) + docs
     begin = np.append(0, np.cumsum(n))
     forest, out = Forest(len(sets)), []
+    if known is not None:
+        _, same = np.unique(known, return_inverse=True)
+        lead = np.full(len(sets), -1)
+        for i, c in enumerate(same.tolist()):
+            if lead[c] < 0:
+                lead[c] = i
+            forest.join(int(lead[c]), i)
     for q in range(first or len(sets)):
         lists = code[begin[q] : begin[q + 1]]
         lists = lists[length[lists] > 1]
@@ -239,29 +243,43 @@ def divide_skip(sets: list[np.ndarray], first: int, percent: int) -> list[tuple[
 
 
 def short_list_pairs(few: DataFrame, percent: int) -> DataFrame:
-    """(a, b) that share enough keys of short lists to link. ``few``: key, doc, n; a list has at most LIST documents.
-
-    Two sets that link share o = ``needed`` shingles. Of two documents' merged
-    lists, the keys up to the smaller of their last ones are all counted, and
-    behind that key at most T - 1 of one document's are left; so at least
-    o - max(T) + 1 must be shared. A pair that also shares a long list may be
-    missed here, as its count is short; ``links_in_blocks`` searches it. Rows
-    that repeat a doc_id only raise a count or lower the bound.
+    """(a, b), a < b, that share enough keys of short lists to link. ``few``: key, doc, n; a list has at most LIST documents.
+
+    A document gets its short lists and merges them with a heap; how often another
+    stands in them is how many of these keys the two share. Two sets that link share
+    o = ``needed`` shingles. Of two documents' merged lists, the keys up to the smaller
+    of their last ones are all counted, and behind that key at most T - 1 of one
+    document's are left; so at least o - max(T) + 1 must be shared. A pair that also
+    shares a long list may be missed here, as its count is short; the search of long
+    lists finds it. Rows that repeat a doc_id only raise a count or lower the bound.
     """
-    a = few.select("key", F.col("doc").alias("a"), F.col("n").alias("na"))
-    b = few.select("key", F.col("doc").alias("b"), F.col("n").alias("nb"))
-    na, nb = F.col("na").cast("long"), F.col("nb").cast("long")
-
-    def ceiling(x: Column, by: int) -> Column:
-        return F.floor((x + F.lit(by - 1)) / F.lit(by))
-
-    t = ceiling(percent * F.greatest(na, nb), 100)
-    least = F.greatest(F.lit(1), ceiling(percent * (na + nb), 100 + percent) - t + 1).cast("int")
-    # Sizes too far apart cannot link.
-    fits = F.lit(percent) * F.greatest(na, nb) <= F.lit(100) * F.least(na, nb)
-    met = a.join(b, "key").where((F.col("a") < F.col("b")) & fits).select("a", "b", least.alias("least"))
-    counted = met.groupBy("a", "b").agg(F.count("*").alias("c"), F.min("least").alias("least"))
-    return counted.where("c >= least").select("a", "b")
+    entry = F.struct(F.col("doc").alias("d"), F.col("n").cast("int").alias("m"))
+    lists = few.groupBy("key").agg(F.sort_array(F.collect_list(entry)).alias("l"))
+    # Every document of a list gets what stands behind it there.
+    asked = lists.select(F.posexplode("l").alias("at", "q"), "l").where(F.col("at") < F.size("l") - 1)
+    asked = asked.select(F.col("q.d").alias("doc"), F.col("q.m").alias("n"), F.slice("l", F.col("at") + 2, F.size("l")).alias("l"))
+    fits = F.filter("l", lambda e: F.lit(percent) * F.greatest(e["m"], F.col("n")) <= F.lit(100) * F.least(e["m"], F.col("n")))
+    asked = asked.withColumn("l", fits).where(F.size("l") > 0)
+    rows = asked.groupBy("doc").agg(F.max("n").alias("n"), F.collect_list("l").alias("lists"))
+
+    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in drained(batches):
+            left, right = [], []
+            for doc, n, lists in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
+                bounds = lists.values.offsets.to_numpy()
+                every = lists.values.flatten()
+                docs, sizes = every.field(0).to_pylist(), every.field(1).to_pylist()
+                size = dict(zip(docs, sizes, strict=True))
+                at = (bounds - bounds[0]).tolist()
+                merged = heapq.merge(*(docs[i:j] for i, j in itertools.pairwise(at)))
+                for other, same in itertools.groupby(merged):
+                    big = max(n, size[other])
+                    if sum(1 for _ in same) >= max(1, needed(n, size[other], percent) + (-percent * big // 100) + 1) and other != doc:
+                        left.append(doc)
+                        right.append(other)
+            yield pa.RecordBatch.from_arrays([pa.array(left, pa.int64()), pa.array(right, pa.int64())], ["a", "b"])
+
+    return bounded_batches(rows).mapInArrow(merge, "a long, b long")
 
 
 def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -273,8 +291,8 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
             last, left = None, np.zeros(0, np.uint64)
             for a, x, y in zip(b.column(0).to_pylist(), b.column(2), b.column(3), strict=True):
                 if a != last:
-                    last, left = a, unpack40(x.as_buffer())
-                right = unpack40(y.as_buffer())
+                    last, left = a, np.frombuffer(x.as_buffer(), np.uint64)
+                right = np.frombuffer(y.as_buffer(), np.uint64)
                 least = needed(len(left), len(right), percent)
                 keep.append(overlap(left, right, least) >= least)
             b = b.filter(pa.array(keep, pa.bool_()))
@@ -285,28 +303,61 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.select("a", "b", "sa", "sb").mapInArrow(run, "a long, b long")
 
 
-def links_in_blocks(long: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """(a, b) from lists of more than LIST documents. ``long``: key, doc, f.
+def in_blocks(rows: DataFrame, by: list[str], size: str) -> DataFrame:
+    """``rows`` plus ``size``, the blocks of its group, and own, the block of its document: by documents and by shingles."""
+    some = F.greatest(F.ceil(F.count("*") / F.lit(BLOCK)), F.ceil(F.sum(F.col("n").cast("long")) / F.lit(BLOCK_SHINGLES))).cast("int")
+    return rows.join(rows.groupBy(*by).agg(some.alias(size)), by).withColumn("own", F.pmod(F.xxhash64(*by, "doc"), F.col(size)).cast("int"))
+
 
-    A list of f documents has ceil(f / BLOCK) blocks; a document goes to as many
-    units, each of at most about two blocks, so no task gets a whole list.
+def searched(units: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b): links that connect something new in each unit. ``units``: key, i, j, second, doc, known.
+
+    The rest of a unit, where it has ``second`` documents, is compared with these only.
     """
-    blocks = F.ceil(F.col("f") / F.lit(BLOCK)).cast("int")
-    dealt = long.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("key", "doc"), F.col("blocks")).cast("int"))
-    other = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    units = other.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).alias("second"), "doc")
+    spark = units.sparkSession
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
     filled = units.join(sets.select(F.col("doc_id").alias("doc"), "shingles"), "doc")
+    # Work, not bytes, is what units cost: they stay spread over all partitions.
+    rows = filled.repartition(parts, "key", "i", "j").groupBy("key", "i", "j").agg(F.sort_array(F.collect_list(F.struct("second", "doc", "known", "shingles"))).alias("m")).select("m")
+
+    def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in drained(batches):
+            for unit in b.column(0):
+                m = unit.values
+                second, doc, known = (m.field(k).to_numpy(zero_copy_only=False) for k in range(3))
+                first = int((~second).sum()) if second.any() else 0
+                got = divide_skip([np.frombuffer(x.as_buffer(), np.uint64) for x in m.field(3)], first, percent, known) if len(doc) > 1 and (first or not second.all()) else []
+                yield pa.RecordBatch.from_arrays([pa.array(doc[[x for x, _ in got]], pa.int64()), pa.array(doc[[y for _, y in got]], pa.int64())], ["a", "b"])
+
+    return bounded_batches(rows).mapInArrow(search, "a long, b long")
 
-    def search(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["second", "doc"], kind="stable", ignore_index=True)
-        first = int((~pdf["second"]).sum()) if pdf["i"].iloc[0] != pdf["j"].iloc[0] else 0
-        if first == len(pdf) or len(pdf) < 2:
-            return pd.DataFrame({"a": [], "b": []}, dtype="int64")
-        got = divide_skip([unpack40(x) for x in pdf["shingles"]], first, percent)
-        doc = pdf["doc"].to_numpy()
-        return pd.DataFrame({"a": doc[[x for x, _ in got]], "b": doc[[y for _, y in got]]}, dtype="int64")
 
-    return filled.groupBy("key", "i", "j").applyInPandas(search, "a long, b long")
+def links_within_blocks(long: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b) from lists of more than LIST documents, block by block. ``long``: key, doc, n."""
+    own = in_blocks(long, ["key"], "blocks")
+    return searched(own.select("key", F.col("own").alias("i"), F.col("own").alias("j"), F.lit(False).alias("second"), "doc", F.col("doc").alias("known")), sets, percent)
+
+
+def links_across_blocks(long: DataFrame, comps: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b) between documents of a list that no link has connected yet.
+
+    The documents outside the list's largest component (minor ones) meet each other and those of
+    that component, block against block. A list that is one component makes no rows.
+    """
+    placed = long.join(comps.select(F.col("id").alias("doc"), "component_id"), "doc", "left").select("key", "doc", "n", F.coalesce("component_id", "doc").alias("known"))
+    sizes = placed.groupBy("key", "known").agg(F.count("*").alias("c"))
+    largest = sizes.groupBy("key").agg(F.max_by("known", F.struct("c", "known")).alias("top"), F.count("*").alias("many")).where("many > 1").select("key", "top")
+    open_ = placed.join(largest, "key")
+    minor = in_blocks(open_.where("known <> top"), ["key"], "minors")
+    major = in_blocks(open_.where("known = top"), ["key"], "majors")
+    minors, majors = minor.select("key", "minors").distinct(), major.select("key", "majors").distinct()
+    col = ["key", "i", "j", "second", "doc", "known"]
+    # Units (i, j) of two minor blocks, i <= j; units (i, -1 - j) of a minor and a major block.
+    each = minor.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("minors") - 1)))
+    among = each.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).alias("second"), "doc", "known")
+    out = minor.join(majors, "key").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("majors") - 1))).select("key", F.col("own").alias("i"), (-1 - F.col("other")).alias("j"), F.lit(False).alias("second"), "doc", "known")
+    back = major.join(minors, "key").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("minors") - 1))).select("key", F.col("other").alias("i"), (-1 - F.col("own")).alias("j"), F.lit(True).alias("second"), "doc", "known")
+    return searched(among.select(*col).unionByName(out.select(*col)).unionByName(back.select(*col)), sets, percent)
 
 
 def similar_documents(df: DataFrame, text: str = "text", key: str = "doc_id", width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
@@ -325,16 +376,17 @@ def similar_documents(df: DataFrame, text: str = "text", key: str = "doc_id", wi
     postings = reps.select(F.explode("keys").alias("key"), F.col("doc_id").alias("doc"), F.col("n").cast("int").alias("n"))
     lists = postings.groupBy("key").agg(F.count("*").alias("f")).where("f > 1")
     shared = materialise(postings.join(lists, "key"), "postings")
-    pairs = materialise(short_list_pairs(shared.where(F.col("f") <= LIST), percent), "pairs")
+    pairs = materialise(short_list_pairs(shared.where(F.col("f") <= LIST).select("key", "doc", "n"), percent), "pairs")
     release(reps)
-    long = shared.where(F.col("f") > LIST).select("key", "doc", "f")
+    long = shared.where(F.col("f") > LIST).select("key", "doc", "n")
     wanted = pairs.select(F.col("a").alias("doc")).union(pairs.select("b")).union(long.select("doc"))
     sets = materialise(whole_sets(docs, wanted, width).dropDuplicates(["doc_id", "shingles"]), "sets")
-    links = materialise(verified(pairs, sets, percent), "links").union(materialise(links_in_blocks(long, sets, percent), "links"))
-    found = materialise(connected_components(links), "components")
-    release(pairs)
-    release(sets)
-    release(shared)
+    some = materialise(verified(pairs, sets, percent).unionByName(links_within_blocks(long, sets, percent)), "links")
+    near = materialise(connected_components(some), "components")
+    more = materialise(links_across_blocks(long, near, sets, percent), "links")
+    stars = near.select(F.col("id").alias("a"), F.col("component_id").alias("b"))
+    found = materialise(connected_components(stars.unionByName(more)), "components")
+    release(pairs, sets, shared, some, more)
     # A doc_id's component: the smallest over its rows' classes (more than one only if a doc_id repeats).
     member = filled.join(classes, ["class_a", "class_b"]).select("doc_id", F.col("rep").alias("id")).join(found, "id", "left").select("doc_id", F.coalesce("component_id", "id").alias("component_id"))
     rows = sig.select("doc_id", F.col("n").alias("n_shingles"))
