@@ -6,14 +6,18 @@ the smallest total is chosen. The score is what the best dictionary saves
 against the second best, as a share of the second best's size; a text below
 ``MARGIN`` is rejected.
 
-The dictionaries are fitted on a bounded sample: at most ``PER_LANGUAGE``
-labelled texts of a language, those with the smallest hash of their id, at most
-``DICTIONARY`` bytes in all, at most ``LANGUAGES`` languages. Prediction looks
-at nothing but the text.
+The dictionaries are fitted on a bounded sample: of each language the
+``PER_LANGUAGE`` labelled texts with the smallest hash of their id, as far as
+``DICTIONARY`` folded bytes go. A text longer than ``SAMPLE`` characters gives
+``STRETCHES`` stretches that lie evenly over the whole of it, of ``SAMPLE``
+characters together. At most the ``LANGUAGES`` languages with the most labelled
+texts are learned; others are never predicted. Prediction takes whole texts, and
+looks at nothing but the text.
 
 Defined results: null text and text without letters are ``und`` with score 0
 and rejected; ties go to the first language by name; without any labelled
-text everything is ``und``.
+text everything is ``und``; repeated rows count once when learning, and each get
+a row; input columns named like outputs are replaced.
 """
 
 from __future__ import annotations
@@ -30,6 +34,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F
 from .common import bounded_batches, drained, extended, table, text_view, without
 
 PER_LANGUAGE, DICTIONARY, LANGUAGES = 128, 128 << 10, 200
+SAMPLE, STRETCHES = 1024, 4
 WINDOW, LEVEL = 4096, 6
 MARGIN = 0.01
 UNKNOWN = "und"
@@ -53,21 +58,31 @@ def held_out(doc_id: Column) -> Column:
     return F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2
 
 
+def stretches(text: Column, sample: int = SAMPLE, many: int = STRETCHES) -> Column:
+    """The text, or what lies at even distances in a longer one, from its first character to its last."""
+    each = sample // many
+    step = (F.length(text) - each) / F.lit(float(many - 1))
+    parts = [F.substring(text, F.floor(step * i).cast("int") + 1, F.lit(each)) for i in range(many)]
+    return F.when(F.length(text) <= sample, text).otherwise(F.concat_ws(" ", *parts))
+
+
 def learn(docs: DataFrame, text: str = "text", lang: str = "lang", key: str = "doc_id") -> dict[str, bytes]:
-    """A dictionary for each language. Only ids and languages are ranked; the sampled texts are read by id."""
-    labelled = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull() & F.col(key).isNotNull())
-    first = Window.partitionBy(lang).orderBy("h", key)
-    ranked = labelled.select(F.col(lang).alias(lang), key, F.xxhash64(F.col(key).cast("long")).alias("h")).withColumn("r", F.row_number().over(first))
-    chosen = ranked.where(F.col("r") <= PER_LANGUAGE).select(lang, key).limit(PER_LANGUAGE * LANGUAGES + 1).collect()
-    if len(chosen) > PER_LANGUAGE * LANGUAGES:
-        raise ValueError(f"more than {LANGUAGES} languages")
-    share = DICTIONARY // PER_LANGUAGE
-    rows = labelled.where(F.col(key).isin([r[key] for r in chosen])).select(key, lang, F.substring(text, 1, share).alias("text")).distinct().orderBy(lang, key, "text").limit(4 * PER_LANGUAGE * LANGUAGES).collect()
+    """A dictionary for each language. Only ids and languages are ranked; the sampled texts are found by id."""
+    rows = docs.select(F.col(lang).cast("string").alias("lang"), F.col(key).cast("long").alias("key"), F.col(text).alias("text"))
+    rows = rows.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("key").isNotNull())
+    most = rows.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(LANGUAGES).select("lang")
+    first = Window.partitionBy("lang").orderBy("h", "key")
+    ids = rows.select("lang", "key", F.xxhash64("key").alias("h")).withColumn("r", F.row_number().over(first)).where(F.col("r") <= PER_LANGUAGE)
+    # At most PER_LANGUAGE * LANGUAGES ids.
+    chosen = ids.join(F.broadcast(most), "lang", "left_semi").select("lang", "key", "h").distinct()
+    sample = rows.join(F.broadcast(chosen), ["lang", "key"]).select("lang", "h", "key", stretches(F.col("text")).alias("text")).distinct()
+    # An id that repeats with many texts takes no more places than others.
+    nth = F.row_number().over(Window.partitionBy("lang").orderBy("h", "key", "text"))
     out: dict[str, bytes] = {}
-    for r in rows:
+    for r in sample.withColumn("r", nth).where(F.col("r") <= PER_LANGUAGE).orderBy("lang", "r").collect():
         raw = np.frombuffer(r["text"].encode(), np.uint8)
-        out[r[lang]] = out.get(r[lang], b"") + fold(raw, np.array([0, len(raw)]))[0].tobytes()
-    return {k: v[-DICTIONARY:] for k, v in sorted(out.items()) if len(v) >= 8}
+        out[r["lang"]] = out.get(r["lang"], b"") + fold(raw, np.array([0, len(raw)]))[0].tobytes()[: DICTIONARY - len(out.get(r["lang"], b""))]
+    return {k: v for k, v in sorted(out.items()) if len(v) >= 8}
 
 
 @functools.lru_cache(maxsize=2)
