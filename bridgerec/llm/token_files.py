@@ -34,8 +34,8 @@ SKIPPABLE_INDEX, SKIPPABLE_SEEK, SEEK_MAGIC = 0x184D2A51, 0x184D2A5E, 0x8F92EAB1
 HAS_CHECKSUM = 0x80
 END_ID = 2
 FILE_BYTES = 8 << 20
-#: Stretches of ids that tasks sort, at most. (A longer one spills and makes more files.)
-MOST_STRETCHES = 10_000
+#: Text bytes whose documents one task sorts and writes, and the most such stretches of ids. (A longer one spills, and makes more files.)
+STRETCH_BYTES, MOST_STRETCHES = 128 << 20, 100_000
 
 
 def seek_tail(index: bytes, sizes: list[tuple[int, int, int]]) -> bytes:
@@ -105,11 +105,17 @@ def encode_frames(df: DataFrame, cuts: list[int], text: str = "text", tokenizer:
     return rows.mapInArrow(run, "doc_id long, row_id long, stretch int, plain long, checksum long, frame binary")
 
 
-def stretches(df: DataFrame, parts: int) -> list[int]:
-    """At most ``parts`` - 1 ids that cut the documents into stretches of about equal counts; reads ids only."""
+def stretches(df: DataFrame, text: str = "text", parts: int | None = None) -> list[int]:
+    """Ids that cut the documents into stretches of about equal counts, as many as the bytes of all texts ask for.
+
+    A pass over ids and lengths of texts, which shuffles two numbers a task, and one over ids.
+    """
+    if parts is None:
+        total = df.agg(F.sum(F.octet_length(text).cast("long")).alias("b")).first()["b"] or 0
+        parts = min(MOST_STRETCHES, -(-total // STRETCH_BYTES))
     if parts < 2:
         return []
-    at = F.percentile_approx("doc_id", F.array(*(F.lit(i / parts) for i in range(1, parts))), F.lit(10 * parts))
+    at = F.percentile_approx("doc_id", F.array(*(F.lit(i / parts) for i in range(1, parts))), F.lit(min(1_000_000, 10 * parts)))
     got = df.select(F.col("doc_id").cast("long").alias("doc_id")).agg(at.alias("at")).first()["at"]
     return sorted(set(got or []))
 
@@ -117,10 +123,9 @@ def stretches(df: DataFrame, parts: int) -> list[int]:
 def write_files(df: DataFrame, path: str, parts: int | None = None, file_bytes: int = FILE_BYTES) -> None:
     """Files of about ``file_bytes``; a file lies within one stretch of ids, and in it documents ascend by doc_id.
 
-    Texts are encoded once, where they are read; compressed frames are what moves.
+    Texts are encoded once, where they are read; compressed frames are what moves, every stretch
+    to a task of its own. ``parts``: stretches, if not as many as the texts' bytes ask for.
     """
-    spark = df.sparkSession
-    parts = min(MOST_STRETCHES, parts or int(spark.conf.get("spark.sql.shuffle.partitions")))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         body, ids, sizes, held, now = [], [], [], 0, None
@@ -142,8 +147,9 @@ def write_files(df: DataFrame, path: str, parts: int | None = None, file_bytes:
         if ids:
             yield done()
 
-    frames = encode_frames(df, stretches(df, parts))
-    in_order = frames.repartition(parts, "stretch").sortWithinPartitions("stretch", "doc_id", "row_id")
+    cuts = stretches(df, parts=parts)
+    frames = encode_frames(df, cuts)
+    in_order = frames.repartitionById(len(cuts) + 1, F.col("stretch")).sortWithinPartitions("stretch", "doc_id", "row_id")
     # ISO-8859-1 keeps the separator's bytes as they are; maxRecordsPerFile makes each row a file.
     magic = struct.pack("<I", SEEK_MAGIC).decode("latin-1")
     in_order.mapInArrow(run, "file binary").select(F.col("file").cast("string").alias("value")).write.options(maxRecordsPerFile=1, lineSep=magic, encoding="ISO-8859-1").text(path)
@@ -169,11 +175,14 @@ def read_files(spark: SparkSession, path: str) -> DataFrame:
 
     files = spark.read.format("binaryFile").load(path).select("path", "content")
     docs = materialise(files.mapInArrow(run, "file string, doc_id long, before long, n_tokens long, ids_crc32 long"), "token-docs")
-    # The manifest has a row per file, in the order of first ids; files that share one are of one task, in its order.
+    # The manifest has a row per file. Files of one task follow its count; tasks, at most MOST_STRETCHES, follow their first ids.
     name = F.element_at(F.split("file", "/"), -1)
-    manifest = docs.groupBy("file").agg(F.sum("n_tokens").alias("total"), F.min(F.coalesce("doc_id", F.lit(-(1 << 63)))).alias("first"), F.max("doc_id").alias("last")).withColumns({"part": F.regexp_extract(name, r"part-(\d+)", 1).cast("long"), "seq": F.regexp_extract(name, r"-c(\d+)", 1).cast("long")})
-    order = Window.orderBy("first", F.col("last").asc_nulls_first(), "part", "seq").rowsBetween(Window.unboundedPreceding, -1)
-    manifest = manifest.select("file", F.coalesce(F.sum("total").over(order), F.lit(0)).alias("base"))
+    manifest = docs.groupBy("file").agg(F.sum("n_tokens").alias("total"), F.min(F.coalesce("doc_id", F.lit(-(1 << 63)))).alias("first")).withColumns({"part": F.regexp_extract(name, r"part-(\d+)", 1).cast("long"), "seq": F.regexp_extract(name, r"-c(\d+)", 1).cast("long")})
+    per_part = manifest.groupBy("part").agg(F.sum("total").alias("total"), F.min("first").alias("first"))
+    before = Window.orderBy("first", "part").rowsBetween(Window.unboundedPreceding, -1)
+    bases = per_part.select("part", F.coalesce(F.sum("total").over(before), F.lit(0)).alias("part_base"))
+    within = Window.partitionBy("part").orderBy("seq", "file").rowsBetween(Window.unboundedPreceding, -1)
+    manifest = manifest.withColumn("file_base", F.coalesce(F.sum("total").over(within), F.lit(0))).join(bases, "part").select("file", (F.col("part_base") + F.col("file_base")).alias("base"))
     return docs.join(manifest, "file").select("doc_id", (F.col("base") + F.col("before")).alias("start"), "n_tokens", "ids_crc32")
 
 
