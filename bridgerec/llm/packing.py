@@ -5,7 +5,10 @@ dealt to partitions by a salted hash; each partition runs best-fit decreasing
 over its lengths and certifies the bin count with dual-feasible-function lower
 bounds. A partition whose count exceeds its bound hands over the contents of
 its open bins; these are dealt anew over fewer partitions and packed again,
-until nothing is open but one partition's rest.
+until all partitions are certified, one partition is left, or a round closed
+hardly any piece (then what is open stays as it is packed). ``certificate``
+holds the sequences against the bound over all pieces; ``pack`` logs, round by
+round, what each round left open.
 
 Defined results: null text counts as empty and still has its end token; equal
 documents are packed one by one; an empty table gives no rows. Packing needs
@@ -14,6 +17,8 @@ no text: rows are (doc_id, piece, length).
 
 from __future__ import annotations
 
+import itertools
+import logging
 import zlib
 from bisect import bisect_left, insort
 from collections.abc import Iterator
@@ -26,10 +31,14 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from .common import bounded_batches, drained, materialise, table
 from .tokens import json_encoder
 
+log = logging.getLogger(__name__)
+
 SEQUENCE = 2048
 END_ID = 0
 #: Pieces that one partition packs.
 PER_PARTITION = 20_000
+#: A round that leaves more than this share of its pieces open is the last but one.
+STUCK = 0.9
 PIECES = "doc_id long, row_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -89,9 +98,11 @@ def lower_bound(lengths: np.ndarray, size: int) -> int:
     complement up to a bin; family two rounds sizes to multiples of 1/k.
     Each maps any feasible bin to total at most 1, so sums bound the count.
     """
-    if not len(lengths):
-        return 0
-    hist = np.bincount(lengths, minlength=size + 1).astype(np.int64)
+    return bound_of(np.bincount(lengths, minlength=size + 1).astype(np.int64), size) if len(lengths) else 0
+
+
+def bound_of(hist: np.ndarray, size: int) -> int:
+    """``lower_bound`` from the count of items of each length."""
     x = np.arange(size + 1)
     best = -(-int((hist * x).sum()) // size)
     count, volume = np.append(0, np.cumsum(hist)), np.append(0, np.cumsum(hist * x))
@@ -106,16 +117,23 @@ def lower_bound(lengths: np.ndarray, size: int) -> int:
     return best
 
 
-def pack(pieces: DataFrame, size: int = SEQUENCE, per_partition: int = PER_PARTITION, rounds: int = 4) -> DataFrame:
+def certificate(packed: DataFrame, size: int = SEQUENCE) -> tuple[int, int]:
+    """Sequences, and the lower bound of any packing of the pieces. A count for each length reaches the driver."""
+    hist = np.zeros(size + 1, np.int64)
+    for r in packed.groupBy("length").agg(F.count("*").alias("n")).collect():
+        hist[r["length"]] = r["n"]
+    return packed.select("sequence_id").distinct().count(), bound_of(hist, size)
+
+
+def pack(pieces: DataFrame, size: int = SEQUENCE, per_partition: int = PER_PARTITION) -> DataFrame:
     """``pieces`` plus sequence_id and offset. ``pieces`` must be materialised: it is read in every round."""
-    spark = pieces.sparkSession
     n = pieces.where(F.col("length") < size).count()
     key = ["row_id", "piece"]
     todo, done = pieces.where(F.col("length") < size).select(*key, "length"), None
-    written: list[DataFrame] = []
-    for r in range(rounds):
+    last = False
+    for r in itertools.count():
         parts = max(1, -(-n // per_partition))
-        last = parts == 1 or r == rounds - 1
+        last = last or parts == 1
 
         def group(pdf: pd.DataFrame) -> pd.DataFrame:
             pdf = pdf.sort_values(key, kind="stable", ignore_index=True)
@@ -130,17 +148,17 @@ def pack(pieces: DataFrame, size: int = SEQUENCE, per_partition: int = PER_PARTI
         dealt = todo.withColumn("part", F.pmod(F.xxhash64(*key, F.lit(r)), F.lit(parts)))
         packed = dealt.groupBy("part").applyInPandas(group, "row_id long, piece int, length long, part long, bin long, offset long, done boolean")
         packed = materialise(packed, f"pack-{r}")
-        written.append(packed)
-        # (round, part, bin) in one number: 4 bits, 35 bits, 24 bits.
-        ready = packed.where("done").select(*key, (F.lit(r).cast("long") * F.lit(1 << 59) + F.col("part") * F.lit(1 << 24) + F.col("bin")).alias("sequence_id"), "offset")
+        # (round, part, bin) in one number: 9 bits, 30 bits, 24 bits.
+        ready = packed.where("done").select(*key, (F.lit(r).cast("long") * F.lit(1 << 54) + F.col("part") * F.lit(1 << 24) + F.col("bin")).alias("sequence_id"), "offset")
         done = ready if done is None else done.unionByName(ready)
         if last:
             break
         todo = packed.where(~F.col("done")).select(*key, "length")
         left = todo.count()
+        log.info("packing round %d: %d pieces in %d partitions, %d of them left open", r, n, parts, left)
         if not left:
             break
-        n = left
+        last, n = left > STUCK * n, left
     full = pieces.where(F.col("length") >= size).withColumns({"sequence_id": -1 - F.monotonically_increasing_id(), "offset": F.lit(0).cast("long")})
     return pieces.where(F.col("length") < size).join(done, key).unionByName(full)
 
