@@ -12,7 +12,8 @@
    for it. Edges give components. A list that its own component's vectors fill
    is saturated; it is enlarged: members of the component take no places from
    others, who have as many of their own. So a saturated vector still learns of
-   vectors outside its component, and rounds go on while components grow.
+   vectors outside its component. Rounds go on while components grow by more than
+   ``STILL``, as is usual for the descent, and until the audit passes.
 4. At the end the lists of a component are enlarged to the whole of it, block
    against block, in double precision; only counts leave a task. So links inside
    a component are complete, however large it is.
@@ -50,8 +51,9 @@ THRESHOLD = 0.98
 #: Neighbours on a list (of a vector's component, and of others), vectors a block should have and may have.
 NEIGHBOURS, BLOCK, MOST = 10, 32, 256
 #: Signs of a deal, share of pairs at the threshold that should meet in a block, and the most deals.
-SIGNS, MEET, MOST_DEALS = 40, 0.98, 40
-ROUNDS, RECALL, QUERIES = 6, 0.98, 1024
+SIGNS, MEET, MOST_DEALS = 40, 0.995, 40
+#: Most rounds, edges that a round may still add for each linked vector, share of queries with all their links, queries.
+ROUNDS, STILL, RECALL, QUERIES = 6, 0.001, 0.98, 1024
 #: Vectors of a block when a component is searched in whole.
 WHOLE = 512
 ENTRY = "vec_id long, near long, sim float, kind byte"
@@ -372,10 +374,12 @@ def audit(comps: DataFrame, vecs: DataFrame, threshold: float, recall: float, qu
     placed = placed.select("vec_id", "space", "v", F.coalesce("component_id", "vec_id").alias("own"), F.coalesce(F.floor(F.log2("size")), F.lit(0)).cast("int").alias("stratum"))
     placed = materialise(placed, "placed")
     many = {r["stratum"]: r["count"] for r in placed.groupBy("stratum").count().collect()}
-    # Vectors without a found link are the most; they get as many queries as all others together.
-    quota = F.when(F.col("stratum") == 0, F.lit(queries)).otherwise(F.lit(queries if total <= queries else math.ceil(queries / max(1, len(many) - 1))))
-    nth = F.row_number().over(Window.partitionBy("stratum").orderBy(F.xxhash64("vec_id"), "vec_id"))
-    asked = placed.withColumn("nth", nth).where(F.col("nth") <= 2 * queries).where(F.col("nth") <= quota).collect()
+    # Vectors without a found link are the most; they get as many queries as all others together. Hashes choose: no sort, no exchange.
+    each = queries if total <= queries else math.ceil(queries / max(1, len(many) - 1))
+    share = F.lit(0.0)
+    for s, n in many.items():
+        share = F.when(F.col("stratum") == s, F.lit((each if s else queries) / n)).otherwise(share)
+    asked = placed.where(F.pmod(F.xxhash64("vec_id"), F.lit(1 << 30)) < share * (1 << 30)).collect()
     by: dict[str, tuple[np.ndarray, np.ndarray, np.ndarray]] = {}
     for space in {r["space"] for r in asked}:
         mine = [r for r in asked if r["space"] == space]
@@ -460,7 +464,8 @@ def near_duplicates(df: DataFrame, key: str = "vec_id", embedding: str = "embedd
             wider = materialise(joined(comps, grown), "components")
             release(comps)
             comps = wider
-        if not more and passes(comps, vecs, threshold, recall):
+        log.info("%d edges more between components", more)
+        if more <= STILL * comps.count() and passes(comps, vecs, threshold, recall):
             break
         both = lists.select("vec_id", "near", "sim", F.lit(True).alias("old")).unionByName(found.where(F.col("kind") == LISTED).select("vec_id", "near", "sim", F.lit(False).alias("old")))
         fresh = materialise(ranked(both, comps, NEIGHBOURS), "lists")
