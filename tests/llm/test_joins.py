@@ -92,6 +92,10 @@ def test_divide_skip_finds_every_link():
     for first in (0, 20):
         links = [(i, j) for i, j in combinations(range(len(sets)), 2) if (not first or i < first <= j) and 100 * len(np.intersect1d(sets[i], sets[j])) >= 85 * len(np.union1d(sets[i], sets[j]))]
         assert components(range(len(sets)), ngram_join.divide_skip(sets, first, 85)) == components(range(len(sets)), links) and links
+        known = np.arange(len(sets)) // 6
+        new = ngram_join.divide_skip(sets, first, 85, known)
+        same = [(i, j) for i, j in combinations(range(len(sets)), 2) if known[i] == known[j]]
+        assert components(range(len(sets)), new + same) == components(range(len(sets)), links + same) and not any(known[i] == known[j] for i, j in new)
 
 
 def test_vectors_equal_brute_force(spark):
@@ -220,3 +224,52 @@ def test_pipeline(spark, tmp_path):
     assert sorted(text) == [*range(40), 104] and text[104].endswith("write [EMAIL] now")
     packed = cp.run(spark, str(tmp_path)).collect()
     assert {r.doc_id for r in packed} == set(text) and kept.count() == len(text)
+
+
+def test_pipeline_odd_rows(spark, tmp_path):
+    """Clashing columns stay as they are; rows of one doc_id with different texts are not lost; nulls, copies and no rows."""
+    import corpus_pipeline as cp
+
+    rng = random.Random(9)
+    words = "the and that with from have this will your which people river".split()
+    text = [" ".join(rng.choice(words) for _ in range(80)).capitalize() + "." for _ in range(30)]
+    rows = [(i, t) for i, t in enumerate(text[:20])] + [(3, text[20]), (3, text[3]), (3, text[3]), (None, text[21]), (None, None), (7, None), (40, "word " * 60_000), (41, text[22] + " It will. " * 3)]
+    names = ["goes", "__goes", "kept", "score", "carried", "id", "nth", "pii", "n_words", "accepted", "component_id", "row_id", "length", "piece"]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    docs = docs.withColumns({n: F.concat(F.lit(n), F.coalesce(F.col("doc_id").cast("string"), F.lit("-"))) for n in names})
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(i, 1, 0) for i in range(0, 20, 2)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    kept = docs
+    for name, stage in cp.STAGES[:-1]:
+        kept = stage(spark, kept, str(tmp_path))
+        assert kept.columns == docs.columns and kept.dtypes == docs.dtypes, name
+    got = kept.collect()
+    assert sorted((r.doc_id, r.text) for r in got if r.doc_id is not None and r.doc_id < 40) == sorted([(i, t) for i, t in enumerate(text[:20])] + [(3, text[20])])
+    assert [r.text for r in got if r.doc_id is None] == [text[21]]
+    for r in got:
+        assert all(r[n] == n + ("-" if r.doc_id is None else str(r.doc_id)) for n in names)
+    assert {r.doc_id for r in cp.run(spark, str(tmp_path)).collect()} == {r.doc_id for r in got}
+    docs.limit(0).write.parquet(f"{tmp_path}/none/documents.parquet")
+    spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/none/labels.parquet")
+    assert cp.run(spark, f"{tmp_path}/none").count() == 0
+
+
+def test_long_lists_with_strangers(docs, monkeypatch):
+    """A passage that is almost all of many texts, in groups that link and in texts that don't."""
+    monkeypatch.setattr(ngram_join, "LIST", 4)
+    monkeypatch.setattr(ngram_join, "BLOCK", 6)
+    rng = random.Random(12)
+    passage = [f"p{i}" for i in range(40)]
+    ts = []
+    for g in range(6):
+        tail = [f"g{g}x{i}" for i in range(5)]
+        for _ in range(9):
+            t = passage[: 40 - g] + tail
+            t[rng.randrange(len(t))] = f"r{rng.randrange(10**6)}"
+            ts.append(" ".join(t))
+    ts += [" ".join(passage[a : a + 30]) for a in range(10)]
+    sets = [shingles(t, 4) for t in ts]
+    links = [(i, j) for i, j in combinations(range(len(ts)), 2) if 100 * len(sets[i] & sets[j]) >= 85 * len(sets[i] | sets[j])]
+    want = components(range(len(ts)), links)
+    assert 3 < len(set(want.values())) < len(ts)
+    assert {r.doc_id: r.component_id for r in ngram_join.similar_documents(docs(ts)).collect()} == want

@@ -47,6 +47,25 @@ def test_base_rules_and_ratio(spark, docs):
     assert quality.rate(docs([]), quality.fit(docs([]), labels.limit(0))).count() == 0
 
 
+def test_words_and_toxic_labels(spark, docs):
+    """Prose of the same shapes is told apart by its words where the target has them; a language without labels is left alone."""
+    rng = random.Random(11)
+    good, spam = "river mill road hill town people lamps night home morning garden window".split(), "casino bonus jackpot winner prize lucky credit cheap loans click offer deals".split()
+    other = "fluss haus weg berg stadt leute lampe nacht heim morgen garten fenster".split()
+
+    def prose(*w):
+        pool = [x for part in w for x in part]
+        return " ".join(rng.choice(pool) for _ in range(80)) + "."
+
+    ts = [prose(good) for _ in range(120)] + [prose(good, spam) for _ in range(8)] + [prose(spam, spam, spam, good) for _ in range(60)] + [prose(other) for _ in range(60)]
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(60)] + [(i, 1, 0) for i in range(120, 128)] + [(i, 1, 1) for i in range(128, 188)], "doc_id long, quality int, toxic int")
+    assert {r.doc_id for r in quality.trusted_ids(labels).collect()} == {*range(60), *range(120, 128)}
+    rows = {r.doc_id: r.score for r in quality.rate(docs(ts), quality.fit(docs(ts), labels)).collect()}
+    middle = lambda ids: sorted(rows[i] for i in ids)[len(ids) // 2]
+    assert middle(range(128, 188)) < middle(range(188, 248)) - 5000 and middle(range(128, 188)) < middle(range(60)) - 5000
+    assert quality.rate(docs(ts), quality.fit(docs(ts), labels)).where("doc_id >= 188 and not kept").count() == 0
+
+
 def test_language(docs):
     rng = random.Random(2)
     words = {"en": "the and that with from have this will your which".split(), "de": "der und nicht eine werden durch über auch nach".split(), "fr": "les une dans pour pas est avec plus être même".split()}
@@ -63,6 +82,46 @@ def test_language(docs):
     assert language.learn(docs([(1, "text", None)])) == {} and language.identify(docs(["text"]), {}).first().lang_pred == "und"
 
 
+def test_language_sample_and_odd_rows(docs):
+    """Learning takes stretches of the whole of long texts, counts repeated rows once, and has no limit that raises."""
+    en, de = "the and that with from have this will your which ", "der und nicht eine werden durch nach haus fluss weg "
+    long = "x " * 40_000 + en * 4_000
+    rows = [(i, en * 20, "en") for i in range(20)] + [(i, de * 20, "de") for i in range(20, 40)]
+    model = language.learn(docs([*rows, *rows[:5], (50, long, "zz"), (None, "kein id", "de"), (51, None, "en"), (52, "", "en")]))
+    assert set(model) == {"de", "en", "zz"} and b"which" in model["zz"] and all(len(v) <= language.DICTIONARY for v in model.values())
+    many = language.learn(docs([(i, f"{en} {i}", f"l{i:03}") for i in range(language.LANGUAGES + 9)]))
+    assert len(many) == language.LANGUAGES and min(many) == "l000"
+    same = {"aa": model["en"], "bb": model["en"]}
+    got = [(r.lang_pred, r.score, r.accepted) for r in language.identify(docs([en, en]), same).collect()]
+    assert got == [("aa", 0.0, False)] * 2  # a tie goes to the first name, and is no clear language
+    assert language.identify(docs([de * 30_000]), model).first().lang_pred == "de"
+    assert language.identify(docs([]), model).count() == 0 and language.learn(docs([])) == {}
+
+
+def brute_language(model, text):
+    """Sizes by plain calls on the folded text, window by window."""
+    import zstandard
+
+    low = "".join(c.lower() if c.lower() in "abcdefghijklmnopqrstuvwxyz" or ord(c) > 127 else " " for c in text)
+    raw = re.sub(" +", " ", low).encode()
+    sizes = {}
+    for k, d in sorted(model.items()):
+        c = zstandard.ZstdCompressor(level=language.LEVEL, dict_data=zstandard.ZstdCompressionDict(d, dict_type=zstandard.DICT_TYPE_RAWCONTENT), write_content_size=False, write_checksum=False, write_dict_id=False)
+        sizes[k] = sum(len(c.compress(raw[i : i + language.WINDOW])) for i in range(0, len(raw), language.WINDOW))
+    best = min(sizes, key=lambda k: (sizes[k], k))
+    return best, 1 - sizes[best] / min(v for k, v in sizes.items() if k != best)
+
+
+def test_language_equals_brute_force(docs):
+    rng = random.Random(5)
+    words = {"en": "the and that with from have this will your which".split(), "de": "der und nicht eine werden durch über auch nach straße".split()}
+    texts = [(i, ", ".join(rng.choice(words[k]) for _ in range(rng.choice([5, 60, 3000]))).capitalize(), k) for i, k in enumerate(["en", "de"] * 12)]
+    model = language.learn(docs(texts))
+    for r in language.identify(docs(texts), model).collect():
+        best, score = brute_language(model, r.text)
+        assert (r.lang_pred, r.score) == (best, pytest.approx(score))
+
+
 PLAIN = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
 
 
@@ -127,3 +186,34 @@ def test_pii_context_on_both_sides(docs):
     }
     got = {r.text: [r.text[s.start : s.end] for s in r.pii if s.kind == "local_phone"] for r in pii.find_spans(docs(list(texts))).collect()}
     assert got == texts
+
+
+def test_pii_many_matches(docs):
+    """A hundred thousand matches in one text; the cost grows with their count, not with its square."""
+    import time
+
+    n = 100_000
+    ts = ["1.2.3.4 " * n, "é a@b.cd, " * 20_000, "", None, "1.2.3.4", "1.2.3.4"]
+    began = time.time()
+    rows = {r.doc_id: r for r in pii.redact(pii.find_spans(docs(ts))).select("doc_id", "text", F.size("pii").alias("n"), F.get("pii", F.size("pii") - 1).alias("last")).collect()}
+    assert time.time() - began < 120
+    assert rows[0].n == n and rows[0].last.end == 8 * n - 1 and rows[0].text == "[IP] " * n
+    assert rows[1].n == 20_000 and rows[1].text == "é [EMAIL], " * 20_000
+    assert (rows[2].text, rows[3].text, rows[4].text) == ("", None, "[IP]") and rows[4].text == rows[5].text
+
+
+def test_redaction_across_blocks_and_overlaps(docs):
+    rng = random.Random(9)
+    bits = ["a@1.2.3.4", "x" * 700, "😀é" * 400, " ", "+1 4111 1111 1111 1111 ", "1.2.3.4", "call 555-123-4567", "me@host.org"]
+    ts = ["".join(rng.choice(bits) for _ in range(rng.randint(1, 14))) for _ in range(60)]
+    for r in pii.redact(pii.find_spans(docs(ts).withColumn("whole", F.col("text")))).collect():
+        out, at = [], 0
+        for s in r.pii:
+            if s.start >= at:
+                out += [r.whole[at : s.start], f"[{s.kind.upper()}]"]
+            at = max(at, s.end)
+        assert r.text == "".join(out) + r.whole[at:]
+
+
+def test_pii_empty_table(spark, docs):
+    assert pii.redact(pii.find_spans(docs([]))).count() == 0

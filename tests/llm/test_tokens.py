@@ -8,6 +8,8 @@ import numpy as np
 import pyarrow as pa
 import pytest
 
+from pyspark.sql import functions as F
+
 from bridgerec.llm import bpe, packing, token_counts, token_files
 from bridgerec.llm.common import stage_path
 from bridgerec.llm.tokens import json_encoder, rank_encoder, rank_encoding, tokenizer_path
@@ -52,15 +54,31 @@ def test_counts(docs, library):
 
 def test_chunked_bpe_equals_whole(docs):
     rng = random.Random(3)
-    ts = ["".join(rng.choice(PARTS) for _ in range(400)) for _ in range(40)] + ["z" * 900, " " * 500 + "q" * 300, None, ""]
-    out = {r.doc_id: r for r in bpe.encode(docs(ts), chunk=64, overlap=16, decoded=True).collect()}
+    ts = ["".join(rng.choice(PARTS) for _ in range(400)) for _ in range(40)] + ["z" * 900, " " * 500 + "q" * 300, "中" * 200 + "。" + "文" * 300, "", None, "twice", "twice"]
     enc, _ = rank_encoding(bpe.RANKS)
-    assert max(r.n_chunks for r in out.values()) > 5 and len(out) == len(ts)
-    for i, t in enumerate(ts):
-        assert np.frombuffer(out[i].ids, "<u4").tolist() == enc.encode_ordinary(t or "")
-        assert bytes(out[i].decoded) == (t or "").encode()
+    for size, overlap in ((64, 16), (16, 16), (bpe.CHUNK, bpe.OVERLAP)):
+        out = {r.doc_id: r for r in bpe.encode(docs(ts), chunk=size, overlap=overlap, decoded=True).collect()}
+        assert len(out) == len(ts) and (max(r.n_chunks for r in out.values()) > 5) == (size < 100)
+        for i, t in enumerate(ts):
+            assert np.frombuffer(out[i].ids, "<u4").tolist() == enc.encode_ordinary(t or "")
+            assert bytes(out[i].decoded) == (t or "").encode()
     again = {r.doc_id: bytes(r.decoded) for r in bpe.decode(bpe.encode(docs(ts))).collect()}
     assert again == {i: (t or "").encode() for i, t in enumerate(ts)}
+    assert bpe.encode(docs([])).count() == 0
+
+
+def test_chunks_are_dealt_before_they_are_read(docs):
+    """A long text's chunks are pre-tokenised by many tasks: an exchange lies between cutting and reading them."""
+    plan = bpe.encode(docs(["long text " * 5000]))._jdf.queryExecution().executedPlan().toString()
+    cut, read = plan.rindex("Generate posexplode"), plan.rindex("MapInArrow parts")
+    assert "hashpartitioning(row_id" in plan[read:cut] and "k#" in plan[read:cut]
+
+
+def test_very_long_text(docs):
+    t = "One more sentence, and another. " * 60_000
+    r = bpe.encode(docs([t]), decoded=True).first()
+    enc, _ = rank_encoding(bpe.RANKS)
+    assert r.n_chunks > 100 and np.frombuffer(r.ids, "<u4").tolist() == enc.encode_ordinary(t) and bytes(r.decoded) == t.encode()
 
 
 def test_files_round_trip(spark, docs, library):
@@ -80,6 +98,21 @@ def test_files_round_trip(spark, docs, library):
     assert picked == {1000: library(ts[:1])[0] + [2], 999: library(ts[1:2])[0] + [2]}
 
 
+def test_files_follow_bytes(spark, docs, monkeypatch):
+    """As many stretches as the texts' bytes ask for, one to a task; no rows, no files."""
+    monkeypatch.setattr(token_files, "STRETCH_BYTES", 20_000)
+    d = docs(["word " * 200] * 200)
+    assert len(token_files.stretches(d)) == 9
+    path = stage_path(spark, "t")
+    token_files.write_files(d, path)
+    parts = [r.n for r in token_files.read_files(spark, path).groupBy(F.floor(F.col("doc_id") / 20)).agg(F.count("*").alias("n")).collect()]
+    names = {r.path.rsplit("part-", 1)[1][:5] for r in spark.read.format("binaryFile").load(path).select("path").collect()}
+    assert parts == [20] * 10 and len(names) == 10
+    empty = stage_path(spark, "t")
+    token_files.write_files(docs([]), empty)
+    assert token_files.read_files(spark, empty).count() == 0
+
+
 def test_damage_is_noticed(spark, docs):
     import zstandard
 
@@ -129,6 +162,10 @@ def test_packed_documents(docs, library):
         assert at <= 256
     least = packing.lower_bound(np.array([r.length for r in rows]), 256)
     assert len(seqs) <= least + 1
+    assert packing.certificate(packing.pack_documents(docs(ts), size=256), 256) == (len(seqs), least)
+    assert packing.pack_documents(docs([])).count() == 0
+    twice = packing.pack_documents(docs([(1, "a b", "en"), (1, "a b", "en"), (None, None, None)])).collect()
+    assert sorted((r.doc_id or 0, r.length) for r in twice) == [(0, 1), (1, 3), (1, 3)] and len({(r.sequence_id, r.offset) for r in twice}) == 3
 
 
 def test_exchange_between_partitions(docs, spark):
@@ -142,5 +179,16 @@ def test_exchange_between_partitions(docs, spark):
     assert len(fills) <= 1.03 * packing.lower_bound(np.array([(i * 7919 % 100) + 1 for i in range(4000)]), 128)
 
 
+def test_exchange_goes_on_while_it_closes_pieces(spark):
+    """Pieces that leave gaps whatever is done: rounds end, all pieces are placed, and the gap is reported."""
+    from bridgerec.llm.common import materialise
+
+    rows = spark.range(3000).selectExpr("id doc_id", "id row_id", "0 piece", "0L start", "(id * 7919 % 7 + 37) length", "0L ids_crc32")
+    packed = packing.pack(materialise(rows, "p"), 100, per_partition=50)
+    assert packed.count() == 3000 and packed.groupBy("sequence_id").agg(F.sum("length").alias("n")).agg(F.max("n")).first()[0] <= 100
+    bins, least = packing.certificate(packed, 100)
+    assert least <= bins <= 1.05 * least
+
+
 def test_digest_columns():
     assert hashlib.sha256(b"").hexdigest().startswith("e3b0")
