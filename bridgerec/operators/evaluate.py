@@ -25,13 +25,16 @@ def sparse(r: DataFrame, aux: int, least: int = 10, tgt: str = "tgt") -> DataFra
     return x.withColumn("part", F.when(hit & (F.col("nth") <= aux), "visible_aux").when(hit, "hidden").otherwise("train")).drop("test", "nth")
 
 
-def errors(pred: DataFrame, truth: DataFrame, means: DataFrame, by: list[str] | None = None) -> DataFrame:
-    """n_pred, coverage and mae over all hidden ratings, clamped to 1..5; what has no prediction gets the item's mean, else 3."""
-    by = by or []
+def errors(pred: DataFrame, truth: DataFrame, means: DataFrame, grid: DataFrame | None = None) -> DataFrame:
+    """n_pred, coverage and mae over all hidden ratings, clamped to 1..5; what has no prediction gets the item's mean, else 3.
+
+    ``grid``: the settings of a sweep, a small table of columns that ``pred`` has; a row for each.
+    """
+    by = grid.columns if grid is not None else []
     p = pred.select("user", "item", *by, "pred", "fallback")
     want = truth.select("user", "item", F.col("stars").alias("truth"))
     if by:
-        want = want.crossJoin(F.broadcast(pred.select(*by).distinct()))
+        want = want.crossJoin(F.broadcast(grid))
     x = want.join(p, ["user", "item", *by], "left").join(means.select("item", F.col("mean").alias("item_mean")), "item", "left")
     value = F.greatest(F.lit(1.0), F.least(F.lit(5.0), F.coalesce("pred", "item_mean", F.lit(3.0))))
     agg = [F.count("*").alias("n_pred"), F.round(F.avg((F.col("pred").isNotNull() & F.col("fallback").isNull()).cast("int")), 6).alias("coverage"), F.round(F.avg(F.abs(value - F.col("truth"))), 6).alias("mae")]

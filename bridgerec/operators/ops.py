@@ -49,19 +49,23 @@ def latest(df: DataFrame, by: list[str], order: list[str]) -> DataFrame:
 
 
 def set_sizes(df: DataFrame, key: str, item: str) -> DataFrame:
-    g = df.groupBy(key).agg(F.collect_set(item).alias("s"))
-    a, b = g.select(F.col(key).alias("a"), F.col("s").alias("sa")), g.select(F.col(key).alias("b"), F.col("s").alias("sb"))
-    return a.join(b, F.col("a") <= F.col("b")).select("a", "b", F.size(F.array_intersect("sa", "sb")).alias("both"), F.size(F.array_union("sa", "sb")).alias("any"))
+    """(a, b, both, either): sizes of intersection and union of the sets of any two keys, a <= b, that share an item: by counting shared items."""
+    g = df.select(F.col(key).alias("k"), F.col(item).alias("v")).distinct()
+    n = g.groupBy("k").agg(F.count("*").alias("n"))
+    both = g.select(F.col("k").alias("a"), "v").join(g.select(F.col("k").alias("b"), "v"), "v").where("a <= b").groupBy("a", "b").agg(F.count("*").alias("both"))
+    x = both.join(n.select(F.col("k").alias("a"), F.col("n").alias("na")), "a").join(n.select(F.col("k").alias("b"), F.col("n").alias("nb")), "b")
+    return x.select("a", "b", "both", (F.col("na") + F.col("nb") - F.col("both")).alias("either"))
 
 
-def vector_cosine(vecs: DataFrame) -> DataFrame:
-    """Cosine of the vectors of one label: an optional content edge."""
+def vector_cosine(asked: DataFrame, vecs: DataFrame, blocks: int = 16) -> DataFrame:
+    """(a, b, sim): each asked vector with all others of its label: an optional content edge. A label is cut into blocks, each of which all its asked vectors meet."""
 
     def dot(x: str, y: str) -> Column:
         return F.aggregate(F.zip_with(x, y, lambda p, q: p.cast("double") * q.cast("double")), F.lit(0.0), lambda s, v: s + v)
 
-    a, b = vecs.select("label", F.col("vec_id").alias("a"), F.col("embedding").alias("x")), vecs.select("label", F.col("vec_id").alias("b"), F.col("embedding").alias("y"))
-    return a.join(b, "label").where("a < b").select("a", "b", F.round(dot("x", "y") / F.sqrt(dot("x", "x") * dot("y", "y")), 4).alias("sim"))
+    a = asked.select("label", F.col("vec_id").alias("a"), F.col("embedding").alias("x"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"))
+    b = vecs.select("label", F.col("vec_id").alias("b"), F.col("embedding").alias("y"), F.pmod(F.hash("vec_id"), F.lit(blocks)).alias("block"))
+    return a.join(b, ["label", "block"]).where("a <> b").select("a", "b", F.round(dot("x", "y") / F.sqrt(dot("x", "x") * dot("y", "y")), 4).alias("sim"))
 
 
 def hash_sample(df: DataFrame, key: str, share: float, seed: str) -> DataFrame:
@@ -76,6 +80,12 @@ def register(spark: SparkSession, sf_dir: str) -> None:
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION laplace(u DOUBLE, scale DOUBLE) RETURNS DOUBLE RETURN -scale * sign(u - 0.5) * ln(1 - 2 * abs(u - 0.5))")
 
 
+def register_methods(world) -> None:
+    """What the methods make of a rating view, as temporary views: ratings, pair_edges, tiers, cross_sim, mapping, profiles."""
+    for name, df in {"ratings": world.r, "pair_edges": world.pairs, "tiers": world.tiers, "cross_sim": world.cross, "mapping": world.mapping, "profiles": world.profile}.items():
+        df.createOrReplaceTempView(name)
+
+
 def sql(spark: SparkSession, sf_dir: str, text: str) -> DataFrame:
     register(spark, sf_dir)
     return spark.sql(text)

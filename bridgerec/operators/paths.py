@@ -44,11 +44,11 @@ def target_parts(e: DataFrame, t: DataFrame, tgt: str) -> DataFrame:
     return start(t.where((F.col("domain") == tgt) & (F.col("tier") == "BB"))).unionByName(nb).unionByName(joined(nb, hop(e, tgt, tgt, "NB", "NN")))
 
 
-def enumerate_paths(e: DataFrame, t: DataFrame, src: str = "src", tgt: str = "tgt", max_hops: int = 5) -> DataFrame:
-    """head, tail, hops, acc_ws, acc_w, cert, trail of every path from source to target."""
+def enumerate_paths(e: DataFrame, t: DataFrame, src: str = "src", tgt: str = "tgt", max_hops: int = 5, trails: bool = False) -> DataFrame:
+    """head, tail, hops, acc_ws, acc_w, cert of every path from source to target; its items with ``trails``."""
     cross = hop(e, src, tgt, "BB", "BB")
-    p = joined(joined(source_parts(e, t, src), cross), target_parts(e, t, tgt))
-    return p.where(F.col("hops") <= max_hops)
+    p = joined(joined(source_parts(e, t, src), cross), target_parts(e, t, tgt)).where(F.col("hops") <= max_hops)
+    return p if trails else p.drop("trail")
 
 
 def score() -> Column:

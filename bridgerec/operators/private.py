@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
 from ..functions.rng import gumbel, laplace
-from . import graph
+from . import graph, recommend
 
 #: The least sensitivity that divides.
 FLOOR = 1e-6
@@ -38,75 +38,105 @@ class PrivacyBudget:
         return standins * self.eps + lists * self.eps2
 
 
-def sensitivity(r: DataFrame, stats: DataFrame, mode: str = "exact") -> DataFrame:
-    """ss per pair: how far the similarity can move when one common user leaves.
+def largest_change(co: DataFrame, pairs: DataFrame, key: list[str], mode: str, *keep: str) -> DataFrame:
+    """ss per pair: how far the similarity can move when one common entry leaves both vectors.
 
-    ``printed`` takes the largest signed value of the two terms, ``exact`` the
-    largest absolute change. A norm that vanishes with the user moves the
-    similarity by its whole value.
+    ``co``: the key and the two vectors' values za, zb at each common entry; ``pairs``: the key, dot,
+    norm_a, norm_b, sim. ``printed`` takes the largest signed value of the two terms, ``exact`` the
+    largest absolute change. A norm that vanishes with the entry moves the similarity by its whole
+    value. One exchange brings entries to their pair's sums, and the maximum needs no other.
     """
+    x = co.join(pairs.select(*key, "dot", "norm_a", "norm_b", "sim"), key)
+    rest = [F.sqrt(F.greatest(F.lit(0.0), F.round(F.col(f"norm_{s}") ** 2 - F.col(f"z{s}") ** 2, 9))) for s in "ab"]
+    x = x.withColumn("left", F.round(rest[0] * rest[1], 9))
+    prod, gone = F.col("za") * F.col("zb"), F.col("left") == 0
+    safe = F.when(gone, 1.0).otherwise(F.col("left"))
+    term = F.greatest(prod / safe, F.col("dot") / safe - F.col("sim")) if mode == "printed" else F.abs((F.col("dot") - prod) / safe - F.col("sim"))
+    change = F.when(gone, F.abs("sim")).otherwise(term)
+    return x.groupBy(*key, *keep).agg((F.round(F.max(change), 9) + F.lit(0.0)).alias("ss"))
 
-    def of(s: str) -> DataFrame:
-        return stats.select(F.col("item").alias(f"item_{s}"), F.col("norm").alias(f"norm_{s}"))
 
-    c = graph.co_ratings(r).select("user", "item_a", "item_b", "dom_a", "dom_b", "z_a", "z_b")
-    dots = c.groupBy("item_a", "item_b").agg(F.sum(F.col("z_a") * F.col("z_b")).alias("dot"))
-    x = c.join(dots, ["item_a", "item_b"]).join(of("a"), "item_a").join(of("b"), "item_b")
-    left = F.round(F.sqrt(F.greatest(F.lit(0.0), F.round(F.col("norm_a") ** 2 - F.col("z_a") ** 2, 9))) * F.sqrt(F.greatest(F.lit(0.0), F.round(F.col("norm_b") ** 2 - F.col("z_b") ** 2, 9))), 9)
-    sim = graph.adjusted_cosine()
-    prod = F.col("z_a") * F.col("z_b")
-    gone = F.col("left") == 0
-    safe = F.when(gone, 1.0).otherwise(F.col("left"))
-    term = F.greatest(prod / safe, F.col("dot") / safe - sim) if mode == "printed" else F.abs((F.col("dot") - prod) / safe - sim)
-    change = F.when(gone, F.abs(sim)).otherwise(term)
-    return x.withColumn("left", left).groupBy("item_a", "item_b", "dom_a", "dom_b").agg((F.round(F.max(change), 9) + F.lit(0.0)).alias("ss"))
+def sensitivity(r: DataFrame, pairs: DataFrame, mode: str = "exact") -> DataFrame:
+    """ss per pair of items, when one common user leaves. ``pairs``: pair edges of r."""
+    co = graph.co_ratings(r).select("item_a", "item_b", "dom_a", "dom_b", F.col("z_a").alias("za"), F.col("z_b").alias("zb"))
+    return largest_change(co, pairs, ["item_a", "item_b"], mode, "dom_a", "dom_b")
+
+
+def user_sensitivity(r: DataFrame, pairs: DataFrame, asked: DataFrame | None = None, mode: str = "exact") -> DataFrame:
+    """ss per pair of users (u, v): the same on users' vectors, when one common item leaves.
+
+    So the budget of the user-based choice covers single ratings of a neighbour; whole profiles
+    would need the span of a similarity, 2, as ss.
+    """
+    co = recommend.user_co_ratings(r, asked).select("u", "v", F.col("ya").alias("za"), F.col("yb").alias("zb"))
+    return largest_change(co, pairs, ["u", "v"], mode)
 
 
-def scored(p: DataFrame, ss: DataFrame, budget: PrivacyBudget, scope: str | None = "tgt") -> DataFrame:
-    """Directed candidates with the k-th similarity, the width and the truncated similarity.
+def truncated(e: DataFrame, budget: PrivacyBudget, grid: DataFrame | None = None) -> DataFrame:
+    """Candidates (item, nbr, sim, ss, union_n) with the k-th similarity, the width and the truncated similarity.
 
     The width is min(kth, 4 k SS / eps2 * ln(k (v - k) / rho)) with SS the item's
-    largest sensitivity and v its largest union of raters; logs below 0 count 0.
+    largest sensitivity and v its largest union; logs below 0 count 0. ``grid``: a small
+    table of eps2 or k (or both), crossed in, in place of the budget's.
     """
+    names = [] if grid is None else grid.columns
+    if grid is not None and "k" in names:
+        e = e.crossJoin(F.broadcast(grid))
+    else:
+        e = e.withColumn("k", F.lit(budget.k))
+    all_of = Window.partitionBy("item", *(names if "k" in names else []))
+    e = e.withColumn("rank", F.row_number().over(all_of.orderBy(F.desc("sim"), "nbr")))
+    kth = F.min(F.when(F.col("rank") <= F.col("k"), F.col("sim"))).over(all_of)
+    e = e.withColumns({"kth": kth, "ss_max": F.max("ss").over(all_of), "v": F.max("union_n").over(all_of)})
+    if grid is not None and "k" not in names:
+        e = e.crossJoin(F.broadcast(grid))
+    if "eps2" not in names:
+        e = e.withColumn("eps2", F.lit(float(budget.eps2)))
+    k = F.col("k")
+    span = 4.0 * k * F.col("ss_max") / F.col("eps2") * F.greatest(F.lit(0.0), F.ln(k * F.greatest(F.lit(1), F.col("v") - k) / budget.rho))
+    e = e.withColumn("w", F.round(F.least(F.col("kth"), span), 9))
+    return e.withColumns({"trunc": F.greatest("sim", F.round(F.col("kth") - F.col("w"), 9)), "above": F.col("sim") >= F.round(F.col("kth") - F.col("w"), 9)})
+
+
+def scored(p: DataFrame, ss: DataFrame, budget: PrivacyBudget, scope: str | None = "tgt", grid: DataFrame | None = None) -> DataFrame:
+    """Candidate items of each item, in both directions; ``scope``: both ends in that domain."""
     e = p.join(ss.select("item_a", "item_b", "ss"), ["item_a", "item_b"]).withColumn("union_n", F.col("n_a") + F.col("n_b") - F.col("n_common"))
     e = e.select(F.col("item_a").alias("item"), F.col("item_b").alias("nbr"), F.col("dom_a").alias("dom"), F.col("dom_b").alias("nbr_dom"), "sim", "ss", "union_n").unionByName(
         e.select(F.col("item_b").alias("item"), F.col("item_a").alias("nbr"), F.col("dom_b").alias("dom"), F.col("dom_a").alias("nbr_dom"), "sim", "ss", "union_n")
     )
     if scope:
         e = e.where((F.col("dom") == scope) & (F.col("nbr_dom") == scope))
-    k, all_of = budget.k, Window.partitionBy("item")
-    r = F.row_number().over(all_of.orderBy(F.desc("sim"), "nbr"))
-    e = e.withColumn("rank", r)
-    kth = F.min(F.when(F.col("rank") <= k, F.col("sim"))).over(all_of)
-    e = e.withColumns({"kth": kth, "ss_max": F.max("ss").over(all_of), "v": F.max("union_n").over(all_of)})
-    span = 4.0 * k * F.col("ss_max") / budget.eps2 * F.greatest(F.lit(0.0), F.ln(k * F.greatest(F.lit(1), F.col("v") - k) / budget.rho))
-    e = e.withColumn("w", F.round(F.least(F.col("kth"), span), 9))
-    return e.withColumns({"trunc": F.greatest("sim", F.round(F.col("kth") - F.col("w"), 9)), "above": F.col("sim") >= F.round(F.col("kth") - F.col("w"), 9)})
+    return truncated(e, budget, grid)
+
+
+def scored_users(pairs: DataFrame, ss: DataFrame, budget: PrivacyBudget, grid: DataFrame | None = None) -> DataFrame:
+    """Candidate users of each user, under the names of ``scored``: item is the asked user, nbr the other."""
+    e = pairs.join(ss, ["u", "v"])
+    return truncated(e.select(F.col("u").alias("item"), F.col("v").alias("nbr"), "sim", "ss", (F.col("n_a") + F.col("n_b") - F.col("common")).alias("union_n")), budget, grid)
 
 
-def weight(budget: PrivacyBudget) -> Column:
-    return budget.eps2 * F.col("trunc") / (4.0 * budget.k * F.greatest(F.col("ss"), F.lit(FLOOR)))
+def weight() -> Column:
+    return F.col("eps2") * F.col("trunc") / (4.0 * F.col("k") * F.greatest(F.col("ss"), F.lit(FLOOR)))
 
 
-def neighbours(s: DataFrame, budget: PrivacyBudget, seed: str) -> DataFrame:
-    """k draws without replacement for each item."""
-    noisy = F.round(weight(budget) + gumbel(seed, F.lit("nbr"), F.col("item"), F.col("nbr")), 9)
-    w = Window.partitionBy("item").orderBy(F.desc("noisy"), "nbr")
-    return s.withColumn("noisy", noisy).withColumn("drawn", F.row_number().over(w)).where(F.col("drawn") <= budget.k).select("item", "nbr", "sim", "ss", "above", F.col("drawn").alias("rank"))
+def neighbours(s: DataFrame, seed: str, purpose: str = "nbr") -> DataFrame:
+    """k draws without replacement for each item (and each eps2 and k of a grid)."""
+    noisy = F.round(weight() + gumbel(seed, F.lit(purpose), F.col("item"), F.col("nbr")), 9)
+    w = Window.partitionBy("item", "eps2", "k").orderBy(F.desc("noisy"), "nbr")
+    return s.withColumn("noisy", noisy).withColumn("drawn", F.row_number().over(w)).where(F.col("drawn") <= F.col("k")).select("item", "nbr", "sim", "ss", "above", "eps2", "k", F.col("drawn").alias("rank"))
 
 
-def noisy_neighbours(nbrs: DataFrame, budget: PrivacyBudget, seed: str) -> DataFrame:
+def noisy_neighbours(nbrs: DataFrame, seed: str, purpose: str = "lap") -> DataFrame:
     """One Laplace draw per ordered pair, of scale 2 ss / eps2; used in both sums."""
-    noise = laplace(2 * F.greatest(F.col("ss"), F.lit(FLOOR)) / budget.eps2, seed, F.lit("lap"), F.col("item"), F.col("nbr"))
-    return nbrs.select("item", "nbr", (F.col("sim") + noise).alias("sim"), "rank")
+    noise = laplace(2 * F.greatest(F.col("ss"), F.lit(FLOOR)) / F.col("eps2"), seed, F.lit(purpose), F.col("item"), F.col("nbr"))
+    return nbrs.select("item", "nbr", (F.col("sim") + noise).alias("sim"), "eps2", "k", "rank")
 
 
-def user_neighbours(sims: DataFrame, budget: PrivacyBudget, seed: str) -> DataFrame:
-    """The choice for users. A user's leaving can move a similarity by at most its span, so ss is 2 / (common users + 1) of it, as a bound in place of a pass over co-ratings."""
-    noisy = F.round(budget.eps2 * F.col("sim") / (4.0 * budget.k) + gumbel(seed, F.lit("user"), F.col("u"), F.col("v")), 9)
-    w = Window.partitionBy("u").orderBy(F.desc("noisy"), "v")
-    s = sims.withColumn("noisy", noisy).withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= budget.k)
-    return s.select("u", "v", (F.col("sim") + laplace(F.lit(2.0 / budget.eps2), seed, F.lit("ulap"), F.col("u"), F.col("v"))).alias("sim"), "rank")
+def user_neighbours(pairs: DataFrame, ss: DataFrame, budget: PrivacyBudget, seed: str, grid: DataFrame | None = None) -> DataFrame:
+    """(u, v, sim, eps2, k, rank): the private choice among users, with noise on the similarities."""
+    chosen = neighbours(scored_users(pairs, ss, budget, grid), seed, "user")
+    noisy = noisy_neighbours(chosen, seed, "ulap")
+    return noisy.select(F.col("item").alias("u"), F.col("nbr").alias("v"), "sim", "eps2", "k", "rank")
 
 
 def quality_bounds(s: DataFrame) -> DataFrame:

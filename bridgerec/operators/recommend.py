@@ -17,43 +17,77 @@ def item_neighbours(p: DataFrame, k: int | None, scope: str | None = None) -> Da
     return e if k is None else e.where(F.col("rank") <= k)
 
 
-def item_predict(nbrs: DataFrame, profile: DataFrame, stats: DataFrame, fill: str = "skip", alpha: float | None = None, extra: list[str] | None = None) -> DataFrame:
+def item_predict(nbrs: DataFrame, profile: DataFrame, stats: DataFrame, fill: str = "skip", alpha: float | None = None, by: tuple[str, ...] = (), wanted: DataFrame | None = None) -> DataFrame:
     """Predictions for every user of ``profile`` and every item that lists one of the user's items.
 
     ``skip`` sums over rated neighbours. ``item_mean`` reads a missing rating as
     the item's mean: its term is 0 and its weight stays, so only the
     denominator grows, to all listed neighbours. ``alpha`` weighs a rating by
     its age; the age counts from the user's last step, as any origin cancels.
+    ``by``: parameters of a sweep, columns of ``nbrs`` or of ``profile``; one of
+    them may be alpha. ``wanted``: (user, item) pairs to predict, if not all.
     """
-    by = extra or []
-    own = profile.select("user", F.col("item").alias("nbr"), "stars", *(["step"] if alpha is not None or by else []), *[c for c in by if c in profile.columns])
+    theirs, mine = [c for c in by if c in nbrs.columns], [c for c in by if c in profile.columns]
+    decay = alpha is not None or "alpha" in by
+    own = profile.select("user", F.col("item").alias("nbr"), "stars", *(["step"] if decay else []), *mine)
     means = stats.select("item", F.col("mean").alias("item_mean"))
     weight = F.lit(1.0)
-    if alpha is not None or by:
-        own = own.withColumn("age", F.max("step").over(Window.partitionBy("user")) - F.col("step"))
+    if decay:
+        latest = Window.partitionBy("user", *[c for c in mine if c != "alpha"])
+        own = own.withColumn("age", F.max("step").over(latest) - F.col("step"))
         weight = F.exp(-(F.col("alpha") if "alpha" in by else F.lit(alpha)) * F.col("age"))
     dev = F.col("stars") - F.col("nbr_mean")
-    x = nbrs.join(own, "nbr").join(means.withColumnRenamed("item", "nbr").withColumnRenamed("item_mean", "nbr_mean"), "nbr")
+    centred = own.join(means.withColumnRenamed("item", "nbr").withColumnRenamed("item_mean", "nbr_mean"), "nbr")
+    if wanted is None:
+        x = nbrs.join(centred, "nbr")
+    else:
+        x = wanted.select("user", "item").distinct().join(nbrs, "item").join(centred, ["user", "nbr"])
     sums = x.groupBy("user", "item", *by).agg(F.sum(F.col("sim") * dev * weight).alias("up"), F.sum(F.abs("sim") * weight).alias("down"), F.count("*").alias("support"))
     if fill == "item_mean":
-        total = nbrs.groupBy("item").agg(F.sum(F.abs("sim")).alias("total"))
-        sums = sums.join(total, "item").withColumn("down", F.col("total"))
+        total = nbrs.groupBy("item", *theirs).agg(F.sum(F.abs("sim")).alias("total"))
+        sums = sums.join(total, ["item", *theirs]).withColumn("down", F.col("total"))
     flat = F.round("down", 9) == 0
     pred = F.col("item_mean") + F.when(flat, 0.0).otherwise(F.col("up") / F.when(flat, 1.0).otherwise(F.col("down")))
     return sums.join(means, "item").select("user", "item", *by, pred.alias("pred"), "support", F.when(flat, "item_mean").alias("fallback"))
 
 
-def user_similarities(r: DataFrame, asked: DataFrame | None = None) -> DataFrame:
-    """Item-mean-centred similarity of users; norms over whole profiles. ``asked``: column user, the query side."""
-    means = r.groupBy("item").agg(F.avg("stars").alias("item_mean"))
-    y = r.join(means, "item").withColumn("y", F.col("stars") - F.col("item_mean"))
-    norms = y.groupBy("user").agg(F.sqrt(F.sum(F.col("y") * F.col("y"))).alias("norm"))
-    a = y.select(F.col("user").alias("u"), "item", F.col("y").alias("ya"))
+def centred_users(r: DataFrame) -> DataFrame:
+    """(user, item, y, item_n): stars less the item's mean."""
+    means = r.groupBy("item").agg(F.avg("stars").alias("item_mean"), F.count("*").alias("item_n"))
+    return r.join(means, "item").select("user", "item", (F.col("stars") - F.col("item_mean")).alias("y"), "item_n")
+
+
+def user_norms(r: DataFrame) -> DataFrame:
+    """(user, norm, n): over whole profiles."""
+    return centred_users(r).groupBy("user").agg(F.sqrt(F.sum(F.col("y") * F.col("y"))).alias("norm"), F.count("*").alias("n"))
+
+
+def user_co_ratings(r: DataFrame, asked: DataFrame | None = None, heavy: int = graph.HEAVY) -> DataFrame:
+    """(u, v, ya, yb): a row for each item that two users rated, in both directions.
+
+    ``asked``: column user, the side u. Raters of an item beyond ``heavy`` are cut into blocks that
+    each meet the asked ones under a key of their own, so that no task joins a whole popular item.
+    """
+    y = centred_users(r).withColumn("blocks", F.ceil(F.col("item_n") / heavy).cast("int"))
+    a = y.select(F.col("user").alias("u"), "item", F.col("y").alias("ya"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
     if asked is not None:
         a = a.join(asked.select(F.col("user").alias("u")).distinct(), "u", "left_semi")
-    pairs = a.join(y.select(F.col("user").alias("v"), "item", F.col("y").alias("yb")), "item").where("u <> v").groupBy("u", "v").agg(F.sum(F.col("ya") * F.col("yb")).alias("dot"))
-    n = norms.select(F.col("user").alias("u"), F.col("norm").alias("nu")), norms.select(F.col("user").alias("v"), F.col("norm").alias("nv"))
-    return pairs.join(n[0], "u").join(n[1], "v").select("u", "v", graph.ratio(F.col("dot"), F.round(F.col("nu") * F.col("nv"), 12)).alias("sim"))
+    b = y.select(F.col("user").alias("v"), "item", F.col("y").alias("yb"), F.pmod(F.hash("user"), F.col("blocks")).alias("block"))
+    return a.join(b, ["item", "block"]).where("u <> v").select("u", "v", "ya", "yb")
+
+
+def user_pairs(r: DataFrame, asked: DataFrame | None = None) -> DataFrame:
+    """(u, v, dot, common, norm_a, norm_b, n_a, n_b, sim) of users who share an item; norms over whole profiles."""
+    sums = user_co_ratings(r, asked).groupBy("u", "v").agg(F.sum(F.col("ya") * F.col("yb")).alias("dot"), F.count("*").alias("common"))
+    n = user_norms(r)
+    of = lambda k, s: n.select(F.col("user").alias(k), F.col("norm").alias(f"norm_{s}"), F.col("n").alias(f"n_{s}"))
+    sim = graph.ratio(F.col("dot"), F.round(F.col("norm_a") * F.col("norm_b"), 12))
+    return sums.join(of("u", "a"), "u").join(of("v", "b"), "v").withColumn("sim", sim)
+
+
+def user_similarities(r: DataFrame, asked: DataFrame | None = None) -> DataFrame:
+    """Item-mean-centred similarity of users. ``asked``: column user, the query side."""
+    return user_pairs(r, asked).select("u", "v", "sim")
 
 
 def nearest_users(sims: DataFrame, k: int | None) -> DataFrame:
@@ -62,26 +96,33 @@ def nearest_users(sims: DataFrame, k: int | None) -> DataFrame:
     return s if k is None else s.where(F.col("rank") <= k)
 
 
-def user_predict(nbrs: DataFrame, r: DataFrame, fill: str = "skip", own: DataFrame | None = None) -> DataFrame:
+def user_predict(nbrs: DataFrame, r: DataFrame, fill: str = "skip", own: DataFrame | None = None, by: tuple[str, ...] = (), wanted: DataFrame | None = None) -> DataFrame:
     """Mean of the user and weighted deviations of the neighbours; the user's mean is over ``own`` (else r).
 
+    ``by``: parameters of a sweep, columns of ``nbrs`` (and of ``own``). ``wanted``: (user, item) pairs to predict, if not all.
+
     With ``item_mean`` every neighbour rates every item, a missing rating being
     the item's mean. Sums over all neighbours need no dense matrix: they are
     mean_i * sum(sim) - sum(sim * mean_v), corrected by the real ratings.
     """
     mean_v = r.groupBy("user").agg(F.avg("stars").alias("mean_v")).withColumnRenamed("user", "v")
-    mean_u = (r if own is None else own).groupBy(F.col("user").alias("u")).agg(F.avg("stars").alias("mean_u"))
-    x = nbrs.join(mean_v, "v").join(r.select(F.col("user").alias("v"), "item", "stars"), "v")
+    base = r if own is None else own
+    mine = [c for c in by if c in base.columns]
+    mean_u = base.groupBy(F.col("user").alias("u"), *mine).agg(F.avg("stars").alias("mean_u"))
+    real_stars = r.select(F.col("user").alias("v"), "item", "stars")
+    x = nbrs.join(mean_v, "v").join(real_stars, "v")
+    if wanted is not None:
+        x = nbrs.join(wanted.select(F.col("user").alias("u"), "item").distinct(), "u").join(real_stars, ["v", "item"]).join(mean_v, "v")
     if fill == "skip":
-        s = x.groupBy("u", "item").agg(F.sum(F.col("sim") * (F.col("stars") - F.col("mean_v"))).alias("up"), F.sum(F.abs("sim")).alias("down"), F.count("*").alias("support"))
+        s = x.groupBy("u", "item", *by).agg(F.sum(F.col("sim") * (F.col("stars") - F.col("mean_v"))).alias("up"), F.sum(F.abs("sim")).alias("down"), F.count("*").alias("support"))
     else:
         means = r.groupBy("item").agg(F.avg("stars").alias("item_mean"))
-        real = x.join(means, "item").groupBy("u", "item", "item_mean").agg(F.sum(F.col("sim") * (F.col("stars") - F.col("item_mean"))).alias("more"), F.count("*").alias("support"))
-        every = nbrs.join(mean_v, "v").groupBy("u").agg(F.sum("sim").alias("s"), F.sum(F.col("sim") * F.col("mean_v")).alias("sm"), F.sum(F.abs("sim")).alias("down"))
-        s = real.join(every, "u").withColumn("up", F.col("item_mean") * F.col("s") - F.col("sm") + F.col("more"))
+        real = x.join(means, "item").groupBy("u", "item", "item_mean", *by).agg(F.sum(F.col("sim") * (F.col("stars") - F.col("item_mean"))).alias("more"), F.count("*").alias("support"))
+        every = nbrs.join(mean_v, "v").groupBy("u", *by).agg(F.sum("sim").alias("s"), F.sum(F.col("sim") * F.col("mean_v")).alias("sm"), F.sum(F.abs("sim")).alias("down"))
+        s = real.join(every, ["u", *by]).withColumn("up", F.col("item_mean") * F.col("s") - F.col("sm") + F.col("more"))
     flat = F.round("down", 9) == 0
     pred = F.col("mean_u") + F.when(flat, 0.0).otherwise(F.col("up") / F.when(flat, 1.0).otherwise(F.col("down")))
-    return s.join(mean_u, "u").select(F.col("u").alias("user"), "item", pred.alias("pred"), "support", F.when(flat, "user_mean").alias("fallback"))
+    return s.join(mean_u, ["u", *mine]).select(F.col("u").alias("user"), "item", *by, pred.alias("pred"), "support", F.when(flat, "user_mean").alias("fallback"))
 
 
 def top_n(pred: DataFrame, seen: DataFrame, n: int = 10) -> DataFrame:
@@ -90,12 +131,12 @@ def top_n(pred: DataFrame, seen: DataFrame, n: int = 10) -> DataFrame:
     return pred.join(seen.select("user", "item").distinct(), ["user", "item"], "left_anti").withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= n)
 
 
-def remote_neighbours(train: DataFrame, asked: DataFrame, k: int, src: str = "src", tgt: str = "tgt") -> DataFrame:
+def remote_neighbours(train: DataFrame, asked: DataFrame, k: int, src: str = "src", tgt: str = "tgt", wanted: DataFrame | None = None) -> DataFrame:
     """Nearest users by source ratings, among those with target ratings; then their target ratings predict."""
     target = train.where(F.col("domain") == tgt)
     sims = user_similarities(train.where(F.col("domain") == src), asked)
     sims = sims.join(target.select(F.col("user").alias("v")).distinct(), "v", "left_semi")
-    return user_predict(nearest_users(sims, k), target, own=train.where(F.col("domain") == src))
+    return user_predict(nearest_users(sims, k), target, own=train.where(F.col("domain") == src), wanted=wanted)
 
 
 def merged_similarities(train: DataFrame, asked: DataFrame) -> DataFrame:

@@ -47,7 +47,7 @@ def whole() -> Window:
 
 
 SQL_W = "PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey"
-BANDS = [(0, 99), (1000, 1199), (1200, 99999)]
+BANDS = [(0, 909), (950, 959), (990, 99999)]
 
 op("scan_parquet", "SELECT n_nationkey, n_name, n_regionkey FROM nation")(lambda t: t.nation.select("n_nationkey", "n_name", "n_regionkey"))
 op("scan_pushdown", "SELECT o_orderkey, o_custkey FROM orders WHERE o_orderdate >= TIMESTAMP '1998-01-01' AND o_custkey > 100")(lambda t: t.orders.where((F.col("o_orderdate") >= "1998-01-01") & (key() > 100)).select("o_orderkey", "o_custkey"))
@@ -59,7 +59,7 @@ JOINED = "SELECT o_orderkey, c_name FROM orders JOIN customer ON o_custkey = c_c
 for hint in ("merge", "shuffle_hash"):
     op(f"join_{hint}", JOINED)(lambda t, hint=hint: ops.join(t.orders, t.customer, key() == F.col("c_custkey"), hint).select("o_orderkey", "c_name"))
 op("join_theta_residual", "SELECT a.o_custkey, count(*) AS n FROM orders a JOIN orders b ON a.o_custkey = b.o_custkey AND a.o_orderkey < b.o_orderkey GROUP BY a.o_custkey")(lambda t: t.orders.select("o_custkey", F.col("o_orderkey").alias("a")).join(t.orders.select("o_custkey", F.col("o_orderkey").alias("b")), "o_custkey").where("a < b").groupBy("o_custkey").agg(F.count("*").alias("n")))
-op("join_theta", "SELECT p_partkey, lo FROM part JOIN (VALUES (0, 99), (1000, 1199), (1200, 99999)) v(lo, hi) ON p_retailprice >= lo AND p_retailprice <= hi")(lambda t: t.part.join(F.broadcast(t.spark.createDataFrame(BANDS, "lo int, hi int")), (F.col("p_retailprice") >= F.col("lo")) & (F.col("p_retailprice") <= F.col("hi"))).select("p_partkey", "lo"))
+op("join_theta", "SELECT p_partkey, lo FROM part JOIN (VALUES (0, 909), (950, 959), (990, 99999)) v(lo, hi) ON p_retailprice >= lo AND p_retailprice <= hi")(lambda t: t.part.join(F.broadcast(t.spark.createDataFrame(BANDS, "lo int, hi int")), (F.col("p_retailprice") >= F.col("lo")) & (F.col("p_retailprice") <= F.col("hi"))).select("p_partkey", "lo"))
 for kind, sql in (("left", "LEFT"), ("right", "RIGHT"), ("full", "FULL")):
     op(f"join_{kind}", f"SELECT c_custkey, count(o_orderkey) AS n FROM customer {sql} JOIN (SELECT * FROM orders WHERE o_totalprice > 200000) o ON o_custkey = c_custkey GROUP BY c_custkey")(lambda t, kind=kind: t.customer.join(t.orders.where("o_totalprice > 200000"), key() == F.col("c_custkey"), "full_outer" if kind == "full" else kind).groupBy("c_custkey").agg(F.count("o_orderkey").alias("n")))
 op("join_semi", "SELECT c_custkey FROM customer WHERE EXISTS (FROM orders WHERE o_custkey = c_custkey)")(lambda t: t.customer.join(t.orders, key() == F.col("c_custkey"), "left_semi").select("c_custkey"))
@@ -95,11 +95,12 @@ op("range_frame", "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDE
 op("sort", "SELECT c_custkey, c_mktsegment FROM customer ORDER BY c_mktsegment DESC NULLS LAST, c_custkey")(lambda t: t.customer.select("c_custkey", "c_mktsegment").orderBy(F.desc_nulls_last("c_mktsegment"), "c_custkey"))
 op("topk_global", "SELECT p_partkey, p_retailprice FROM part ORDER BY p_retailprice DESC, p_partkey LIMIT 10 OFFSET 5")(lambda t: t.part.select("p_partkey", "p_retailprice").orderBy(F.desc("p_retailprice"), "p_partkey").offset(5).limit(10))
 op("topk_group", "SELECT p_brand, p_partkey FROM part QUALIFY row_number() OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey) <= 3")(lambda t: ops.top_k(t.part, ["p_brand"], [F.desc("p_retailprice"), "p_partkey"], 3).select("p_brand", "p_partkey"))
-SRC, TGT = "SELECT o_custkey FROM orders WHERE o_orderdate < TIMESTAMP '1995-01-01'", "SELECT o_custkey FROM orders WHERE o_orderdate >= TIMESTAMP '1998-01-01'"
+#: The first months and the last: some users order in both.
+SRC, TGT = "SELECT o_custkey FROM orders WHERE o_orderdate < TIMESTAMP '1995-06-01'", "SELECT o_custkey FROM orders WHERE o_orderdate >= TIMESTAMP '2001-03-01'"
 
 
 def halves(t: Tables) -> tuple[DataFrame, DataFrame]:
-    return t.orders.where(F.col("o_orderdate") < "1995-01-01").select("o_custkey"), t.orders.where(F.col("o_orderdate") >= "1998-01-01").select("o_custkey")
+    return t.orders.where(F.col("o_orderdate") < "1995-06-01").select("o_custkey"), t.orders.where(F.col("o_orderdate") >= "2001-03-01").select("o_custkey")
 
 
 for name, sql, f in (
@@ -117,8 +118,10 @@ op("string", "SELECT p_partkey, upper(split_part(p_name, ' ', 1)) AS a, concat_w
 op("date", "SELECT o_orderkey, year(o_orderdate)::INTEGER AS y, month(o_orderdate)::INTEGER AS m, ((year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1)::INTEGER AS step, date_diff('day', DATE '1992-01-01', o_orderdate::DATE)::INTEGER AS d, epoch(o_orderdate)::BIGINT AS s FROM orders")(lambda t: t.orders.select("o_orderkey", F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m"), ((F.year("o_orderdate") - 1995) * 12 + F.month("o_orderdate") - 1).alias("step"), F.datediff(F.to_date("o_orderdate"), F.lit("1992-01-01").cast("date")).alias("d"), F.unix_timestamp(F.col("o_orderdate").cast("timestamp")).alias("s")))
 op("explode_genres", "SELECT p_partkey, unnest(string_split(p_name, ' ')) AS genre FROM part")(lambda t: t.part.select("p_partkey", F.explode(F.split("p_name", " ")).alias("genre")))
 op("array_hof", "SELECT vec_id, round(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x)), 4) AS sq, len(list_filter(embedding, lambda x: x > 0))::INTEGER AS pos FROM embeddings")(lambda t: t.embeddings.select("vec_id", F.round(F.aggregate("embedding", F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double")), 4).alias("sq"), F.size(F.filter("embedding", lambda x: x > 0)).alias("pos")))
-op("array_sets", "WITH g AS (SELECT n_regionkey, list(n_nationkey) l FROM nation GROUP BY 1) SELECT a.n_regionkey AS a, b.n_regionkey AS b, len(list_intersect(a.l, b.l))::INTEGER AS both, len(list_distinct(a.l || b.l))::INTEGER AS any FROM g a JOIN g b ON a.n_regionkey <= b.n_regionkey")(lambda t: ops.set_sizes(t.nation, "n_regionkey", "n_nationkey"))
-op("vector_cosine", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 4) AS sim FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id < b.vec_id WHERE a.vec_id < 100 AND b.vec_id < 100")(lambda t: ops.vector_cosine(t.embeddings.where("vec_id < 100")))
+op("array_sets", """WITH g AS (SELECT DISTINCT o_orderpriority k, o_custkey v FROM orders WHERE o_totalprice > 300000), n AS (SELECT k, count(*) n FROM g GROUP BY k)
+    SELECT a.k AS a, b.k AS b, count(*) AS both, any_value(x.n) + any_value(y.n) - count(*) AS either FROM g a JOIN g b ON a.v = b.v AND a.k <= b.k JOIN n x ON x.k = a.k JOIN n y ON y.k = b.k GROUP BY a.k, b.k""")(lambda t: ops.set_sizes(t.orders.where("o_totalprice > 300000"), "o_orderpriority", "o_custkey"))
+op("vector_cosine", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 4) AS sim FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id <> b.vec_id WHERE a.vec_id % 100 = 0")(lambda t: ops.vector_cosine(t.embeddings.where("vec_id % 100 = 0"), t.embeddings))
+op("approx", "SELECT count(DISTINCT o_custkey) AS users, true AS close FROM orders")(lambda t: t.orders.agg(F.count_distinct("o_custkey").alias("users"), F.approx_count_distinct("o_custkey", 0.05).alias("about"), F.percentile("o_totalprice", F.lit(0.5)).alias("mid"), F.percentile_approx("o_totalprice", F.lit(0.5), F.lit(10_000)).alias("near")).select("users", ((F.abs(F.col("about") / F.col("users") - 1) < 0.15) & (F.abs(F.col("near") / F.col("mid") - 1) < 0.01)).alias("close")))
 op("map_neighbours", "SELECT n_regionkey, count(*)::INTEGER AS n, min(n_name) FILTER (WHERE n_nationkey % 2 = 0) AS even FROM nation GROUP BY n_regionkey")(lambda t: t.nation.groupBy("n_regionkey").agg(F.map_from_entries(F.collect_list(F.struct("n_nationkey", "n_name"))).alias("m")).select("n_regionkey", F.size(F.map_keys("m")).alias("n"), F.array_min(F.map_values(F.map_filter("m", lambda k, v: k % 2 == 0))).alias("even")))
 op("json_props", "SELECT event_id, json_extract(props, '$.k')::BIGINT AS k FROM events")(lambda t: t.events.select("event_id", F.from_json("props", "k BIGINT")["k"].alias("k")))
 op("null_safe", "SELECT o_orderkey, coalesce(nullif(o_orderstatus, 'O'), 'open') AS s, o_totalprice / nullif(o_custkey % 3, 0) AS q, o_orderstatus IS NOT DISTINCT FROM 'F' AS f FROM orders")(lambda t: t.orders.select("o_orderkey", F.coalesce(F.nullif("o_orderstatus", F.lit("O")), F.lit("open")).alias("s"), F.try_divide("o_totalprice", key() % 3).alias("q"), F.col("o_orderstatus").eqNullSafe("F").alias("f")))

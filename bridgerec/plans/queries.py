@@ -10,9 +10,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from ..operators import evaluate, graph, paths, private, profiles, recommend
+from ..operators import evaluate, graph, ops, paths, private, profiles, recommend
 from ..sources import ratings
-from ..sources.stages import table
+from ..sources.stages import materialise, table
 from . import op_queries, workloads
 from .worlds import K_LAYERED, SEED, World, cold, layered
 
@@ -66,7 +66,7 @@ on_layered("paths_bb_bb", lambda w: templated(w, "BB", "BB").withColumn("score",
 on_layered("paths_nb_bb", lambda w: templated(w, "NB", "BB").withColumn("score", paths.score()), *PATH)
 on_layered("paths_all", lambda w: w.paths.withColumn("trail", F.concat_ws(">", F.transform("trail", lambda x: x.cast("string")))), "head", "tail", "hops", "trail")
 on_layered("path_scores", lambda w: w.paths.withColumn("score", paths.score()).withColumn("trail", F.concat_ws(">", F.transform("trail", lambda x: x.cast("string")))), "trail", "score", "cert")
-on_layered("path_sim", lambda w: paths.aggregated(w.paths))
+on_layered("path_sim", lambda w: w.path_sims)
 on_layered("path_sim_direct", lambda w: w.cross)
 on_layered("path_sim_unweighted", lambda w: paths.aggregated(w.paths, weighted=False), "src_item", "tgt_item", "path_sim", "n_paths")
 on_layered("path_sim_staged", lambda w: paths.staged(w.edges, w.tiers, w.k))
@@ -113,7 +113,7 @@ on_layered("mapped_profile", lambda w: w.profile)
 on_layered("mapped_profile_latest", lambda w: profiles.mapped(w.r, w.mapping, collision="latest"))
 on_layered("mapped_profile_appended", lambda w: profiles.with_native(w.profile, w.r))
 on_layered("mapped_profile_private", lambda w: profiles.mapped(w.r, profiles.private(w.cross, BUDGET.eps, SEED)))
-on_layered("sensitivity", lambda w: private.sensitivity(w.r, w.stats, "printed"))
+on_layered("sensitivity", lambda w: private.sensitivity(w.r, w.pairs, "printed"))
 on_layered("sensitivity_exact", lambda w: w.ss)
 
 
@@ -125,14 +125,23 @@ on_layered("truncation_width", lambda w: scored(w).groupBy("item").agg(F.max("kt
 on_layered("truncated_sim", scored, "item", "nbr", "sim", "trunc")
 on_layered("neighbour_classes", scored, "item", "nbr", "above")
 on_layered("quality_bounds", lambda w: private.quality_bounds(scored(w)))
-on_layered("private_neighbours", lambda w: private.neighbours(scored(w), BUDGET, SEED), "item", "nbr", "above", "rank")
-on_layered("neighbour_quality", lambda w: private.neighbour_quality(scored(w), private.neighbours(scored(w), BUDGET, SEED)))
+on_layered("private_neighbours", lambda w: private.neighbours(scored(w), SEED), "item", "nbr", "above", "rank")
+on_layered("neighbour_quality", lambda w: private.neighbour_quality(scored(w), private.neighbours(scored(w), SEED)))
 
 
 def private_nbrs(w: World) -> DataFrame:
-    return private.noisy_neighbours(private.neighbours(scored(w), BUDGET, SEED), BUDGET, SEED)
+    return w.private_nbrs(BUDGET)
 
 
+def private_users(w: World, f: Callable[..., DataFrame]) -> DataFrame:
+    pairs = materialise(recommend.user_pairs(w.r), "user-pairs")
+    return f(pairs, private.user_sensitivity(w.r, pairs))
+
+
+USER_BUDGET = private.PrivacyBudget(*workloads.USER_BUDGET, k=K_LAYERED)
+on_layered("user_sensitivity", lambda w: private_users(w, lambda p, ss: ss))
+on_layered("private_user_neighbours", lambda w: private_users(w, lambda p, ss: private.user_neighbours(p, ss, USER_BUDGET, SEED)), "u", "v", "sim", "rank")
+on_layered("mapping_completed", lambda w: profiles.complete(w.mapping, w.stats, "popular"))
 on_layered("private_item_pred", lambda w: recommend.item_predict(private_nbrs(w), w.target, w.stats), *PRED)
 on_layered("private_temporal_pred", lambda w: recommend.item_predict(private_nbrs(w), w.target, w.stats, alpha=0.1), *PRED)
 on_layered("hetero_gain", lambda w: workloads.edge_gain(w))
@@ -150,6 +159,19 @@ def empirical_privacy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out(j.agg(F.count("*").alias("n_items"), F.count_if("differs").alias("n_set_differs"), F.max(F.when(~F.col("differs"), F.col("ratio"))).alias("max_log_ratio")))
 
 
+METHOD_SQL = """
+    SELECT t.tier, count(DISTINCT c.src_item) AS n_items, count(*) AS n_pairs, round(avg(c.path_sim), 6) + 0.0 AS mean_sim, count(DISTINCT p.user) AS n_users, count(DISTINCT m.tgt_item) AS n_standins, max(r.stars) AS top
+    FROM cross_sim c JOIN tiers t ON t.item = c.src_item JOIN mapping m ON m.src_item = c.src_item JOIN profiles p ON p.item = m.tgt_item JOIN ratings r ON r.item = c.src_item
+    WHERE c.src_item IN (SELECT item_a FROM pair_edges UNION SELECT item_b FROM pair_edges) GROUP BY t.tier"""
+
+
+@query
+def op_sql_methods(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """SQL over the methods' views."""
+    ops.register_methods(layered(spark, sf_dir))
+    return spark.sql(METHOD_SQL)
+
+
 # Dense view, cold start: engines, baselines, measures.
 QUERIES |= {n: (lambda spark, sf_dir, f=f: out(f(spark, sf_dir))) for n, f in workloads.QUERIES.items()}
 QUERIES |= op_queries.QUERIES

@@ -5,10 +5,10 @@ from __future__ import annotations
 from pyspark.ml.recommendation import ALS
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from ..operators import evaluate, graph, paths, private, recommend
+from ..operators import evaluate, paths, private, recommend
 from ..sources import ratings
 from ..sources.stages import materialise, table
-from .worlds import K_DENSE, World, cold
+from .worlds import K_DENSE, SEED, World, cold, sparse
 
 ALPHAS = (0.0, 0.02, 0.05, 0.1, 0.15, 0.2)
 KS = (10, 25, 50, 75, 100)
@@ -26,7 +26,7 @@ def edge_gain(w: World) -> DataFrame:
 
 def stage_counts(w: World) -> DataFrame:
     items = w.tiers.agg(F.count("*").alias("n_items"))
-    each = [w.pairs.agg(F.count("*").alias("n_pairs")), w.edges.agg(F.count("*").alias("n_edges_kept")), w.paths.agg(F.count("*").alias("n_paths"))]
+    each = [w.pairs.agg(F.count("*").alias("n_pairs")), w.edges.agg(F.count("*").alias("n_edges_kept")), paths.enumerate_paths(w.edges, w.tiers, w.src, w.tgt).agg(F.count("*").alias("n_paths"))]
     for e in each:
         items = items.crossJoin(e)
     return items.withColumn("edge_limit", 2 * w.k * F.col("n_items"))
@@ -48,32 +48,33 @@ def user_average(w: World, hidden: DataFrame) -> DataFrame:
     return hidden.select("user", "item").join(w.r.groupBy("user").agg(F.avg("stars").alias("pred")), "user").withColumn("fallback", F.lit(None).cast("string"))
 
 
-def linked_knn(w: World, users: DataFrame) -> DataFrame:
-    nbrs = recommend.item_neighbours(w.pairs.where(F.col("agree") >= 0), w.k)
-    return recommend.item_predict(nbrs, w.r.join(users, "user", "left_semi"), w.stats)
+def linked_knn(w: World, users: DataFrame, wanted: DataFrame | None = None) -> DataFrame:
+    return recommend.item_predict(recommend.item_neighbours(w.pairs, w.k), w.r.join(users, "user", "left_semi"), w.stats, wanted=wanted)
 
 
-def single_knn(w: World, users: DataFrame) -> DataFrame:
-    return recommend.item_predict(w.nbrs, w.target.join(users, "user", "left_semi"), w.stats)
+def single_knn(w: World, users: DataFrame, wanted: DataFrame | None = None) -> DataFrame:
+    return recommend.item_predict(w.nbrs, w.target.join(users, "user", "left_semi"), w.stats, wanted=wanted)
 
 
-def merged_user(w: World, users: DataFrame) -> DataFrame:
+def merged_user(w: World, users: DataFrame, wanted: DataFrame | None = None) -> DataFrame:
     target = w.target
     sims = recommend.merged_similarities(w.r, users).join(target.select(F.col("user").alias("v")).distinct(), "v", "left_semi")
-    return recommend.user_predict(recommend.nearest_users(sims, w.k), target, own=w.r)
+    return recommend.user_predict(recommend.nearest_users(sims, w.k), target, own=w.r, wanted=wanted)
 
 
+#: The private engines' budgets: the settings that the published study chose.
+ITEM_BUDGET, USER_BUDGET = (0.3, 0.8), (0.6, 0.3)
 METHODS = {
-    "plain_item_pred": lambda w, u, h: w.item_pred(u),
-    "plain_user_pred": lambda w, u, h: w.user_pred(u),
-    "private_item_engine": lambda w, u, h: w.private_item_pred(u, private.PrivacyBudget(0.3, 0.8, k=w.k)),
-    "private_user_engine": lambda w, u, h: w.private_user_pred(u, private.PrivacyBudget(0.6, 0.3, k=w.k)),
+    "plain_item_pred": lambda w, u, h: w.item_pred(u, wanted=h),
+    "plain_user_pred": lambda w, u, h: w.user_pred(u, wanted=h),
+    "private_item_engine": lambda w, u, h: w.private_item_pred(u, private.PrivacyBudget(*ITEM_BUDGET, k=w.k), wanted=h),
+    "private_user_engine": lambda w, u, h: w.private_user_pred(u, private.PrivacyBudget(*USER_BUDGET, k=w.k), wanted=h),
     "base_item_avg": lambda w, u, h: item_average(w, h),
     "base_user_avg": lambda w, u, h: user_average(w, h),
-    "base_item_knn_linked": lambda w, u, h: linked_knn(w, u),
-    "base_item_knn_single": lambda w, u, h: single_knn(w, u),
-    "base_remote_user": lambda w, u, h: recommend.remote_neighbours(w.r, u, w.k, w.src, w.tgt),
-    "base_merged_user": lambda w, u, h: merged_user(w, u),
+    "base_item_knn_linked": lambda w, u, h: linked_knn(w, u, h),
+    "base_item_knn_single": lambda w, u, h: single_knn(w, u, h),
+    "base_remote_user": lambda w, u, h: recommend.remote_neighbours(w.r, u, w.k, w.src, w.tgt, h),
+    "base_merged_user": lambda w, u, h: merged_user(w, u, h),
     "base_als": lambda w, u, h: als(w.r, h),
     "als_on_mapped": lambda w, u, h: als(w.asked_profile(u).select("user", "item", "stars").unionByName(w.target.join(u, "user", "left_anti").select("user", "item", "stars")), h),
 }
@@ -89,15 +90,25 @@ def report(w: World, users: DataFrame, hidden: DataFrame, names: list[str] | tup
     return rows
 
 
-def predictions(name: str):
+def predictions(name: str, aux: int | None = None):
+    """A method's predictions of the hidden ratings: cold start, or with ``aux`` target ratings left visible."""
+
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        w, users, hidden = cold(spark, sf_dir)
+        w, users, hidden = cold(spark, sf_dir) if aux is None else sparse(ratings.dense(spark, sf_dir), aux)
         p = METHODS[name](w, users, hidden)
         return hidden.select("user", "item").join(p, ["user", "item"]).select("user", "item", "pred", "fallback")
 
     return run
 
 
+def values(spark: SparkSession, **lists: tuple) -> DataFrame:
+    """Every combination of a sweep's values, as a table made from literals."""
+    out = spark.range(1).select()
+    for name, v in lists.items():
+        out = out.select("*", F.explode(F.array(*map(F.lit, v))).alias(name))
+    return out
+
+
 def mae_report(spark: SparkSession, sf_dir: str) -> DataFrame:
     return report(*cold(spark, sf_dir), EXACT)
 
@@ -111,19 +122,39 @@ def coverage(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def mae_by_alpha(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """One join; the decay rates are a column of the profile."""
+    """The item-based engines, plain and private; one join each, as the decay rates are a column of the profile."""
     w, users, hidden = cold(spark, sf_dir)
-    rates = spark.range(1).select(F.explode(F.array(*map(F.lit, ALPHAS))).alias("alpha"))
-    prof = w.asked_profile(users).crossJoin(F.broadcast(rates))
-    return evaluate.errors(recommend.item_predict(w.nbrs, prof, w.stats, extra=["alpha"]), hidden, w.stats, ["alpha"])
+    rates, budget = values(spark, alpha=ALPHAS), private.PrivacyBudget(*ITEM_BUDGET, k=w.k)
+    rows = None
+    for name, nbrs, prof in (("plain_item_pred", w.nbrs, w.asked_profile(users)), ("private_item_engine", w.private_nbrs(budget).select("item", "nbr", "sim"), w.private_profile(users, budget.eps))):
+        p = recommend.item_predict(nbrs, prof.crossJoin(F.broadcast(rates)), w.stats, by=("alpha",), wanted=hidden)
+        x = evaluate.errors(p, hidden, w.stats, rates).select(F.lit(name).alias("method"), "alpha", "n_pred", "coverage", "mae")
+        rows = x if rows is None else rows.unionByName(x)
+    return rows
 
 
 def by_k(spark: SparkSession, sf_dir: str, src: str, tgt: str) -> DataFrame:
+    """Engines and competitors; k is data: neighbour tables are ranked once and cut by the sweep's values."""
     w, users, hidden = cold(spark, sf_dir, max(KS), src=src, tgt=tgt)
-    prof, rows = w.asked_profile(users), None
-    for k in KS:
-        x = evaluate.errors(recommend.item_predict(w.nbrs.where(F.col("rank") <= k), prof, w.stats), hidden, w.stats)
-        x = x.select(F.lit(f"{src}>{tgt}").alias("direction"), F.lit(k).alias("k"), "n_pred", "coverage", "mae")
+    ks, prof = values(spark, k=KS), w.asked_profile(users)
+    cut = lambda nbrs: nbrs.crossJoin(F.broadcast(ks)).where(F.col("rank") <= F.col("k"))
+    item = lambda nbrs, p: recommend.item_predict(nbrs, p, w.stats, by=("k",), wanted=hidden)
+    both, source = w.among(users, prof), w.r.where(F.col("domain") == src)
+    not_asked = users.withColumnRenamed("user", "v")
+    near = lambda sims: cut(recommend.nearest_users(sims, max(KS)))
+    with_target = w.target.select(F.col("user").alias("v")).distinct()
+    each = {
+        "plain_item_pred": item(cut(w.nbrs), prof),
+        "private_item_engine": item(w.private_nbrs(private.PrivacyBudget(*ITEM_BUDGET), ks), w.private_profile(users, ITEM_BUDGET[0])),
+        "plain_user_pred": recommend.user_predict(near(recommend.user_similarities(both, users).join(not_asked, "v", "left_anti")), both, own=prof, by=("k",), wanted=hidden),
+        "private_user_engine": w.private_user_pred(users, private.PrivacyBudget(*USER_BUDGET), wanted=hidden, grid=ks, by=("k",)),
+        "base_item_knn_linked": item(cut(recommend.item_neighbours(w.pairs, max(KS))), w.r.join(users, "user", "left_semi")),
+        "base_remote_user": recommend.user_predict(near(recommend.user_similarities(source, users).join(with_target, "v", "left_semi")), w.target, own=source, by=("k",), wanted=hidden),
+        "base_item_avg": item_average(w, hidden).crossJoin(F.broadcast(ks)),
+    }
+    rows = None
+    for name, p in each.items():
+        x = evaluate.errors(p, hidden, w.stats, ks).select(F.lit(f"{src}>{tgt}").alias("direction"), F.lit(name).alias("method"), "k", "n_pred", "coverage", "mae")
         rows = x if rows is None else rows.unionByName(x)
     return rows
 
@@ -133,8 +164,11 @@ def mae_by_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return by_k(spark, sf_dir, "src", "tgt").unionByName(by_k(spark, sf_dir, "tgt", "src"))
 
 
+OVERLAP_METHODS = ("plain_item_pred", "plain_user_pred", "private_item_engine", "private_user_engine", "base_item_knn_linked", "base_remote_user")
+
+
 def mae_by_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Nested shares of the training straddlers; everything is rebuilt for each."""
+    """Nested shares of the training straddlers; everything is rebuilt for each, as each has other training ratings."""
     split, rows = materialise(evaluate.cold_start(ratings.dense(spark, sf_dir)), "split"), None
     hidden = split.where("part = 'hidden'")
     users, train = hidden.select("user").distinct(), split.where("part = 'train'").drop("part")
@@ -142,41 +176,58 @@ def mae_by_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
     joint = evaluate.straddlers(train).withColumn("joint", F.lit(True))
     for share in SHARES:
         part = train.join(joint, "user", "left").where(F.col("joint").isNull() | (keep <= share)).drop("joint")
-        w = World(part, K_DENSE)
-        x = report(w, users, hidden, ("plain_item_pred", "plain_user_pred", "base_item_knn_linked")).withColumn("share", F.lit(share))
+        x = report(World(part, K_DENSE, staged=True), users, hidden, OVERLAP_METHODS).withColumn("share", F.lit(share))
         rows = x if rows is None else rows.unionByName(x)
     return rows
 
 
+SIZE_METHODS = ("plain_item_pred", "plain_user_pred", "private_item_engine", "base_item_knn_linked", "base_item_knn_single")
+
+
 def mae_by_profile_size(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Target ratings left visible, for users with at least ten in each domain."""
     r, rows = materialise(ratings.dense(spark, sf_dir), "dense"), None
     for aux in AUX:
-        split = materialise(evaluate.sparse(r, aux), "split")
-        hidden = split.where("part = 'hidden'")
-        w = World(split.where("part <> 'hidden'").drop("part"), K_DENSE)
-        x = report(w, hidden.select("user").distinct(), hidden, ("plain_item_pred", "private_item_engine", "base_item_knn_linked", "base_item_knn_single")).withColumn("aux", F.lit(aux))
+        x = report(*sparse(r, aux), SIZE_METHODS).withColumn("aux", F.lit(aux))
         rows = x if rows is None else rows.unionByName(x)
     return rows
 
 
-def by_budget(spark: SparkSession, sf_dir: str, method, grid: tuple[float, ...] = EPSILONS) -> DataFrame:
-    """A run for each cell of the grid; only its three numbers reach the driver."""
+def mae_by_budget_item(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The whole grid in one plan: eps is a column of the profiles, eps2 one of the neighbours."""
     w, users, hidden = cold(spark, sf_dir)
-    rows = []
-    for eps in grid:
-        for eps2 in grid:
-            x = evaluate.errors(method(w, users, private.PrivacyBudget(eps, eps2, k=w.k)), hidden, w.stats).first()
-            rows.append((eps, eps2, x["n_pred"], x["coverage"], x["mae"]))
-    return spark.createDataFrame(rows, "eps double, eps2 double, n_pred long, coverage double, mae double")
+    prof = w.private_profile(users, values(spark, eps=EPSILONS))
+    nbrs = w.private_nbrs(private.PrivacyBudget(k=w.k), values(spark, eps2=EPSILONS)).select("item", "nbr", "sim", "eps2")
+    grid = values(spark, eps=EPSILONS, eps2=EPSILONS)
+    return evaluate.errors(recommend.item_predict(nbrs, prof, w.stats, by=("eps", "eps2"), wanted=hidden), hidden, w.stats, grid)
 
 
-def mae_by_budget_item(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return by_budget(spark, sf_dir, lambda w, u, b: w.private_item_pred(u, b))
+def mae_by_budget_user(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """eps2 is data; each eps has a plan of its own, as users' profiles, and so all similarities, depend on it."""
+    w, users, hidden = cold(spark, sf_dir)
+    grid, rows = values(spark, eps2=EPSILONS), None
+    for eps in EPSILONS:
+        p = w.private_user_pred(users, private.PrivacyBudget(eps, 1.0, k=w.k), wanted=hidden, grid=grid, by=("eps2",))
+        x = evaluate.errors(p, hidden, w.stats, grid).select(F.lit(eps).alias("eps"), "eps2", "n_pred", "coverage", "mae")
+        rows = x if rows is None else rows.unionByName(x)
+    return rows
 
 
-def mae_by_budget_user(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return by_budget(spark, sf_dir, lambda w, u, b: w.private_user_pred(u, b))
+def pair_costs(r: DataFrame) -> DataFrame:
+    """What the two neighbourhoods cost: users, items, ratings, and co-rating rows of item pairs and of user pairs."""
+    half = F.col("n") * (F.col("n") - 1) / 2
+    users = r.groupBy("user").agg(F.count("*").alias("n")).agg(F.count("*").alias("n_users"), F.sum("n").alias("n_ratings"), F.sum(half).cast("long").alias("item_pair_rows"))
+    items = r.groupBy("item").agg(F.count("*").alias("n")).agg(F.count("*").alias("n_items"), F.sum(half).cast("long").alias("user_pair_rows"))
+    return users.crossJoin(items)
+
+
+def cost_user_vs_item(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All ratings; many users on few items; few users on many items. The smaller side's pairs are the cheaper ones to keep."""
+    r, rows = materialise(ratings.dense(spark, sf_dir), "dense"), None
+    for name, part in (("all", r), ("few items", r.where("item % 20 = 0")), ("few users", r.where("user % 20 = 0"))):
+        x = pair_costs(part).select(F.lit(name).alias("setting"), "n_users", "n_items", "n_ratings", "item_pair_rows", "user_pair_rows")
+        rows = x if rows is None else rows.unionByName(x)
+    return rows
 
 
 def mae_homogeneous(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -187,4 +238,6 @@ def mae_homogeneous(spark: SparkSession, sf_dir: str) -> DataFrame:
     return report(*cold(spark, sf_dir, r=r.where(hide)), ("plain_item_pred", "private_item_engine", "base_als"))
 
 
-QUERIES = {n: predictions(n) for n in METHODS} | {f.__name__: f for f in (mae_report, mae_report_all, coverage, mae_by_alpha, mae_by_k, mae_by_overlap, mae_by_profile_size, mae_by_budget_item, mae_by_budget_user, mae_homogeneous)}
+QUERIES = {n: predictions(n) for n in METHODS} | {f.__name__: f for f in (mae_report, mae_report_all, coverage, mae_by_alpha, mae_by_k, mae_by_overlap, mae_by_profile_size, mae_by_budget_item, mae_by_budget_user, mae_homogeneous, cost_user_vs_item)}
+#: Cold start hides all that the single-domain baseline needs; it is shown where three ratings are left.
+QUERIES["base_item_knn_single"] = predictions("base_item_knn_single", aux=3)

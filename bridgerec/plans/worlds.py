@@ -18,12 +18,17 @@ SEED = "bridgerec"
 
 @dataclass
 class World:
-    """Lazy, named intermediate frames of one rating view. ``train`` is what models see."""
+    """Lazy, named intermediate frames of one rating view. ``train`` is what models see.
+
+    ``staged``: path similarities by extending inside each domain, cutting to k and crossing, so
+    that rows stay within k per item and stage; else by all paths between pruned edges.
+    """
 
     train: DataFrame
     k: int
     src: str = "src"
     tgt: str = "tgt"
+    staged: bool = False
 
     @cached_property
     def r(self) -> DataFrame:
@@ -47,12 +52,19 @@ class World:
 
     @cached_property
     def paths(self) -> DataFrame:
-        return materialise(paths.enumerate_paths(self.edges, self.tiers, self.src, self.tgt), "paths")
+        """All paths with their items: what explains a similarity. Engines do without."""
+        return materialise(paths.enumerate_paths(self.edges, self.tiers, self.src, self.tgt, trails=True), "paths")
+
+    @cached_property
+    def path_sims(self) -> DataFrame:
+        if self.staged:
+            return paths.staged(self.edges, self.tiers, self.k, self.src, self.tgt)
+        return paths.aggregated(paths.enumerate_paths(self.edges, self.tiers, self.src, self.tgt))
 
     @cached_property
     def cross(self) -> DataFrame:
         """Path similarity with the direct edges kept."""
-        return materialise(paths.with_direct(paths.aggregated(self.paths), self.pairs, self.src), "cross")
+        return materialise(paths.with_direct(self.path_sims, self.pairs, self.src), "cross")
 
     @cached_property
     def mapping(self) -> DataFrame:
@@ -76,34 +88,51 @@ class World:
         p = self.profile.join(users, "user", "left_semi")
         return profiles.with_native(p, self.r, self.tgt)
 
-    def item_pred(self, users: DataFrame, fill: str = "skip", alpha: float | None = None) -> DataFrame:
-        return recommend.item_predict(self.nbrs, self.asked_profile(users), self.stats, fill, alpha)
+    def item_pred(self, users: DataFrame, fill: str = "skip", alpha: float | None = None, wanted: DataFrame | None = None) -> DataFrame:
+        return recommend.item_predict(self.nbrs, self.asked_profile(users), self.stats, fill, alpha, wanted=wanted)
+
+    def among(self, users: DataFrame, own: DataFrame) -> DataFrame:
+        """The target domain's ratings with the asked users' profiles in place of what they rated."""
+        rest = self.target.join(users, "user", "left_anti").select("user", "item", F.col("stars").cast("double").alias("stars"))
+        return rest.unionByName(own.select("user", "item", "stars"))
+
+    def user_pred(self, users: DataFrame, alpha: float | None = None, wanted: DataFrame | None = None) -> DataFrame:
+        """User-based: the asked users' mapped profiles stand among the target domain's users.
 
-    def user_pred(self, users: DataFrame, k: int | None = None, profile: DataFrame | None = None) -> DataFrame:
-        """User-based: the asked users' mapped profiles stand among the target domain's users."""
-        own = self.asked_profile(users) if profile is None else profile
-        both = self.target.join(users, "user", "left_anti").select("user", "item", F.col("stars").cast("double").alias("stars")).unionByName(own.select("user", "item", "stars"))
+        A decay by age needs nothing but the user's own ratings, so only the item-based form has it.
+        """
+        if alpha is not None:
+            raise ValueError("time weights need the item-based recommender")
+        own = self.asked_profile(users)
+        both = self.among(users, own)
         sims = recommend.user_similarities(both, users).join(users.withColumnRenamed("user", "v"), "v", "left_anti")
-        return recommend.user_predict(recommend.nearest_users(sims, k or self.k), both, own=own)
+        return recommend.user_predict(recommend.nearest_users(sims, self.k), both, own=own, wanted=wanted)
 
-    def private_profile(self, users: DataFrame, budget: private.PrivacyBudget, seed: str = SEED) -> DataFrame:
-        m = profiles.private(self.cross, budget.eps, seed)
-        return profiles.with_native(profiles.mapped(self.r, m, self.src, self.tgt).join(users, "user", "left_semi"), self.r, self.tgt)
+    def private_profile(self, users: DataFrame, eps: float | DataFrame, seed: str = SEED) -> DataFrame:
+        """The asked users' private profiles; with a table of eps, one for each."""
+        by = () if isinstance(eps, float) else ("eps",)
+        m = profiles.private_grid(self.cross, eps, seed) if by else profiles.private(self.cross, eps, seed)
+        return profiles.with_native(profiles.mapped(self.r, m, self.src, self.tgt, by=by).join(users, "user", "left_semi"), self.r, self.tgt, by)
 
     @cached_property
     def ss(self) -> DataFrame:
-        return materialise(private.sensitivity(self.r, self.stats), "sensitivity")
+        return materialise(private.sensitivity(self.r, self.pairs), "sensitivity")
 
-    def private_item_pred(self, users: DataFrame, budget: private.PrivacyBudget, alpha: float | None = None, seed: str = SEED) -> DataFrame:
-        s = private.scored(self.pairs, self.ss, budget, self.tgt)
-        noisy = private.noisy_neighbours(private.neighbours(s, budget, seed), budget, seed)
-        return recommend.item_predict(noisy, self.private_profile(users, budget, seed), self.stats, alpha=alpha)
+    def private_nbrs(self, budget: private.PrivacyBudget, grid: DataFrame | None = None, seed: str = SEED) -> DataFrame:
+        """Private item neighbours with noisy similarities; ``grid``: a table of eps2 or k."""
+        s = private.scored(self.pairs, self.ss, budget, self.tgt, grid)
+        return private.noisy_neighbours(private.neighbours(s, seed), seed)
 
-    def private_user_pred(self, users: DataFrame, budget: private.PrivacyBudget, seed: str = SEED) -> DataFrame:
-        own = self.private_profile(users, budget, seed)
-        both = self.target.join(users, "user", "left_anti").select("user", "item", F.col("stars").cast("double").alias("stars")).unionByName(own.select("user", "item", "stars"))
-        sims = recommend.user_similarities(both, users).join(users.withColumnRenamed("user", "v"), "v", "left_anti")
-        return recommend.user_predict(private.user_neighbours(sims, budget, seed), both, own=own)
+    def private_item_pred(self, users: DataFrame, budget: private.PrivacyBudget, alpha: float | None = None, seed: str = SEED, wanted: DataFrame | None = None) -> DataFrame:
+        return recommend.item_predict(self.private_nbrs(budget, seed=seed), self.private_profile(users, budget.eps, seed), self.stats, alpha=alpha, wanted=wanted)
+
+    def private_user_pred(self, users: DataFrame, budget: private.PrivacyBudget, seed: str = SEED, wanted: DataFrame | None = None, grid: DataFrame | None = None, by: tuple[str, ...] = ()) -> DataFrame:
+        """The asked users' private profiles among the target domain's users, and the private choice of users. ``by``: columns of ``grid``."""
+        own = materialise(self.private_profile(users, budget.eps, seed), "private-profile")
+        both = self.among(users, own)
+        pairs = materialise(recommend.user_pairs(both, users).join(users.withColumnRenamed("user", "v"), "v", "left_anti"), "user-pairs")
+        ss = private.user_sensitivity(both, pairs, users)
+        return recommend.user_predict(private.user_neighbours(pairs, ss, budget, seed, grid), both, own=own, by=by, wanted=wanted)
 
 
 def layered(spark: SparkSession, sf_dir: str) -> World:
@@ -114,4 +143,11 @@ def cold(spark: SparkSession, sf_dir: str, k: int = K_DENSE, r: DataFrame | None
     """The cold-start world of the dense view, its test users and hidden ratings."""
     split = materialise(evaluate.cold_start(ratings.dense(spark, sf_dir) if r is None else r, tgt), "split")
     hidden = split.where("part = 'hidden'")
-    return World(split.where("part = 'train'").drop("part"), k, src, tgt), hidden.select("user").distinct(), hidden
+    return World(split.where("part = 'train'").drop("part"), k, src, tgt, staged=True), hidden.select("user").distinct(), hidden
+
+
+def sparse(r: DataFrame, aux: int, k: int = K_DENSE) -> tuple[World, DataFrame, DataFrame]:
+    """As ``cold``, with ``aux`` target ratings of each test user left visible."""
+    split = materialise(evaluate.sparse(r, aux), "split")
+    hidden = split.where("part = 'hidden'")
+    return World(split.where("part <> 'hidden'").drop("part"), k, staged=True), hidden.select("user").distinct(), hidden

@@ -28,6 +28,12 @@ def write_bucketed(df: DataFrame, name: str, key: str, buckets: int) -> None:
     df.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(name)
 
 
+def serve(df: DataFrame, path: str) -> None:
+    """Lists for serving: a JSON line for each user, items by rank. ``df``: user, item, pred, rank."""
+    entry = F.struct("rank", "item", F.round("pred", 6).alias("pred"))
+    df.groupBy("user").agg(F.sort_array(F.collect_list(entry)).alias("items")).write.mode("overwrite").json(path)
+
+
 class PlantedRatings(DataSource):
     """spark.read.format("planted_ratings").options(users=…, items=…, per_user=…, parts=…): ratings that follow circles of taste."""
 

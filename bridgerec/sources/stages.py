@@ -26,4 +26,14 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     """Write and read back: what follows is planned on real sizes and survives lost executors."""
     path = f"{stage_root(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._stage_path = path
+    return out
+
+
+def release(*frames: DataFrame) -> None:
+    """Empty the folders of materialised frames that no later step reads."""
+    for df in frames:
+        path = getattr(df, "_stage_path", None)
+        if path:
+            df.sparkSession.range(0, 0, 1, 1).write.mode("overwrite").parquet(path)

@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 STARS = "CASE event_type WHEN 'purchase' THEN 5 WHEN 'signup' THEN 4 WHEN 'click' THEN 3 WHEN 'view' THEN 2 ELSE 1 END"
 
@@ -37,6 +41,44 @@ def running_means(rows: DataFrame) -> DataFrame:
     return rows.groupBy("user").agg(F.count("*").alias("n"), F.sum("stars").alias("sum_stars"))
 
 
+def follow_ups(rows: DataFrame, first: int = 3, then: int = 5, within: str = "30 minutes") -> DataFrame:
+    """Stream-stream join: a rating of ``then`` stars or more that a user gives within the time after one of ``first`` stars.
+
+    Watermarks on both sides and the bound on time let the state of old rows go.
+    """
+    a = rows.where(F.col("stars") == first).select(F.col("user").alias("u"), F.col("item").alias("first_item"), F.col("ts").alias("t0"))
+    b = rows.where(F.col("stars") >= then).select("user", "item", "ts")
+    near = (F.col("user") == F.col("u")) & (F.col("ts") >= F.col("t0")) & (F.col("ts") <= F.col("t0") + F.expr(f"interval {within}"))
+    return b.join(a, near).select("user", "first_item", "item", "t0", "ts")
+
+
+LATEST = "user long, n long, mean double, expired boolean"
+
+
+def expiring_means(rows: DataFrame, idle: str = "6 hours") -> DataFrame:
+    """Each user's count and mean of stars in a state that goes when the user has been idle, as event time has it.
+
+    A row after each batch for the users it touched; one with ``expired`` when the timer drops a state.
+    """
+    wait = int(pd.Timedelta(idle).total_seconds() * 1000)
+
+    def update(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        n, total = state.get if state.exists else (0, 0)
+        if state.hasTimedOut:
+            state.remove()
+            yield pd.DataFrame({"user": [key[0]], "n": [n], "mean": [total / n], "expired": [True]})
+            return
+        last = state.getCurrentWatermarkMs()
+        for pdf in batches:
+            n, total = n + len(pdf), total + int(pdf["stars"].sum())
+            last = max(last, int(pdf["ts"].max().timestamp() * 1000))
+        state.update((n, total))
+        state.setTimeoutTimestamp(last + wait)
+        yield pd.DataFrame({"user": [key[0]], "n": [n], "mean": [total / n], "expired": [False]})
+
+    return rows.select("user", "stars", "ts").groupBy("user").applyInPandasWithState(update, LATEST, "n long, total long", "append", GroupStateTimeout.EventTimeTimeout)
+
+
 def run(df: DataFrame, path: str, checkpoint: str, mode: str = "append") -> None:
     """All that is there, then stop. A batch writes into a folder named by its id, so a replay overwrites itself."""
 

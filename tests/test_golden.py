@@ -24,7 +24,7 @@ def world(spark):
     p = materialise(graph.pair_stats(r, stats), "pairs")
     t = materialise(graph.tiers(r, p), "tiers")
     e = graph.top_k_by_tier(p, t, None)
-    return r, stats, p, t, materialise(paths.enumerate_paths(e, t), "paths")
+    return r, stats, p, t, materialise(paths.enumerate_paths(e, t, trails=True), "paths")
 
 
 def test_pairs_and_tiers(world):
