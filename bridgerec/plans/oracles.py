@@ -7,6 +7,8 @@ unions of joined legs.
 
 from __future__ import annotations
 
+import re
+
 from . import op_queries
 from .workloads import ALPHAS, AUX, EPSILONS, EXACT, KS, OVERLAP_METHODS, SHARES, SIZE_METHODS
 from .worlds import K_DENSE, K_LAYERED, SEED
@@ -354,34 +356,47 @@ def swapped(sql: str) -> str:
     return sql.replace("'tgt'", "'?'").replace("'src'", "'tgt'").replace("'?'", "'src'")
 
 
-def bodies(split: str, k: int = K_DENSE, path_k: int = K_DENSE, turn: bool = False) -> dict[str, str]:
-    """A WITH chain for each method that ends in its predictions p(u, i, pred, fb). ``turn``: from the target domain to the source domain."""
-    x = pruned(path_k) + paths("src", "tgt", path_k) + predicting(k, "tgt")
+def common(split: str, path_k: int = K_DENSE, turn: bool = False) -> str:
+    """What the methods share. ``turn``: from the target domain to the source domain."""
+    shared = pruned(path_k) + paths("src", "tgt", path_k)
+    return "WITH " + split + GRAPH + (swapped(shared) if turn else shared)
+
+
+def tails(k: int = K_DENSE, turn: bool = False) -> dict[str, str]:
+    """For each method what follows ``common`` up to its predictions p(u, i, pred, fb)."""
+    near = predicting(k, "tgt")
     chains = {
-        "plain_item_pred": x + PLAIN + "," + sums("nb", "fp"),
-        "plain_user_pred": x + PLAIN + merged("fp", "both_r") + "," + user_sim("us", "both_r", "FROM test") + ", ut AS (SELECT * FROM us WHERE v NOT IN (FROM test))," + user_sums("ut", "both_r", "fp", k),
-        "private_item_engine": x + drawn_profile((0.3,)) + ITEM_CANDIDATES + drawing((0.8,), (k,)) + "," + sums("pn", "fq"),
-        "private_user_engine": x + drawn_profile((0.6,)) + merged("fq", "both_r") + user_candidates("both_r", "FROM test") + drawing((0.3,), (k,), "user", "ulap") + ", ut AS (SELECT i u, j v, sim FROM pn)," + user_sums("ut", "both_r", "fq", k),
+        "plain_item_pred": near + PLAIN + "," + sums("nb", "fp"),
+        "plain_user_pred": PLAIN + merged("fp", "both_r") + "," + user_sim("us", "both_r", "FROM test") + ", ut AS (SELECT * FROM us WHERE v NOT IN (FROM test))," + user_sums("ut", "both_r", "fp", k),
+        "private_item_engine": drawn_profile((0.3,)) + ITEM_CANDIDATES + drawing((0.8,), (k,)) + "," + sums("pn", "fq"),
+        "private_user_engine": drawn_profile((0.6,)) + merged("fq", "both_r") + user_candidates("both_r", "FROM test") + drawing((0.3,), (k,), "user", "ulap") + ", ut AS (SELECT i u, j v, sim FROM pn)," + user_sums("ut", "both_r", "fq", k),
         "base_item_avg": ", p AS (SELECT hidden.u, hidden.i, im.m pred, NULL::VARCHAR fb FROM hidden JOIN im USING (i))",
         "base_user_avg": ", p AS (SELECT hidden.u, hidden.i, um.m pred, NULL::VARCHAR fb FROM hidden JOIN um USING (u))",
         "base_item_knn_linked": f", ln AS (SELECT i, j, sim, row_number() OVER (PARTITION BY i ORDER BY sim DESC, j) rk FROM ed QUALIFY rk <= {k}), mine AS (SELECT * FROM r WHERE u IN (FROM test))," + sums("ln", "mine"),
-        "base_item_knn_single": predicting(k, "tgt") + ", mine AS (SELECT * FROM r WHERE u IN (FROM test) AND dom = 'tgt')," + sums("nb", "mine"),
+        "base_item_knn_single": near + ", mine AS (SELECT * FROM r WHERE u IN (FROM test) AND dom = 'tgt')," + sums("nb", "mine"),
         "base_remote_user": TGT + "," + user_sim("us", "sr", "FROM test") + ", ut AS (SELECT * FROM us WHERE v IN (SELECT u FROM tr))," + user_sums("ut", "tr", "sr", k),
         "base_merged_user": TGT + "," + user_sim("x1", "sr", "FROM test") + "," + user_sim("x2", "tr", "FROM test") + ", ut AS (SELECT u, v, round(avg(sim), 9) + 0.0 sim FROM (FROM x1 UNION ALL FROM x2) WHERE v IN (SELECT u FROM tr) GROUP BY u, v)," + user_sums("ut", "tr", "r", k),
     }
-    return {n: "WITH " + split + GRAPH + (swapped(c) if turn else c) for n, c in chains.items()}
+    return {n: swapped(c) if turn else c for n, c in chains.items()}
+
+
+def named(tail: str, suffix: str) -> str:
+    """The tail's tables under names of their own, so that several stand in one query."""
+    for n in set(re.findall(r"(\w+) AS \(", tail)):
+        tail = re.sub(rf"\b{n}\b", f"{n}_{suffix}", tail)
+    return tail
 
 
 MEASURES = f"""count(*) AS n_pred, {r6('avg((p.pred IS NOT NULL AND p.fb IS NULL)::INTEGER)')} AS coverage,
         {r6('avg(abs(greatest(1.0, least(5.0, coalesce(p.pred, im.m, 3.0))) - h.s))')} AS mae"""
 
 
-def errors(*lead: str, grids: tuple[tuple[str, str], ...] = ()) -> str:
+def errors(*lead: str, grids: tuple[tuple[str, str], ...] = (), p: str = "p") -> str:
     """A row of measures, or one for each setting of the grids (table, column)."""
     cols = ", ".join([*lead, *(f"{t}.{c}" for t, c in grids), MEASURES])
     same = "".join(f" AND p.{c} = {t}.{c}" for t, c in grids)
     group = f"GROUP BY {', '.join(f'{t}.{c}' for t, c in grids)}" if grids else ""
-    return f" SELECT {cols} FROM hidden h {''.join(f'CROSS JOIN {t} ' for t, _ in grids)} LEFT JOIN p ON p.u = h.u AND p.i = h.i{same} LEFT JOIN im ON im.i = h.i {group}"
+    return f" SELECT {cols} FROM hidden h {''.join(f'CROSS JOIN {t} ' for t, _ in grids)} LEFT JOIN {p} p ON p.u = h.u AND p.i = h.i{same} LEFT JOIN im ON im.i = h.i {group}"
 
 
 def swept(nbrs: str, prof: str, by: str, factor: str = "1.0") -> str:
@@ -396,20 +411,25 @@ def union(queries: list[str]) -> str:
     return " UNION ALL ".join(f"SELECT * FROM ({q})" for q in queries)
 
 
-def reported(split: str, names: tuple[str, ...], *more: str) -> list[str]:
-    of = bodies(split)
-    return [of[n] + errors(f"{n!r} AS method", *more) for n in names]
+def reported(start: str, each: dict[str, tuple[str, tuple[str, ...]]]) -> str:
+    """One query with a row for each: by a suffix, a method's tail and the columns that lead its row."""
+    rows = [errors(*lead, p=f"p_{x}") for x, (_, lead) in each.items()]
+    return start + "".join(named(tail, x) for x, (tail, _) in each.items()) + " UNION ALL ".join(rows)
+
+
+def methods(names: tuple[str, ...], *more: str) -> dict[str, tuple[str, tuple[str, ...]]]:
+    of = tails()
+    return {f"m{n}": (of[name], (f"{name!r} AS method", *more)) for n, name in enumerate(names)}
 
 
-BODIES = bodies(COLD)
-ORACLES |= {n: b + HIT for n, b in BODIES.items()}
-ORACLES["base_item_knn_single"] = bodies(visible(3))["base_item_knn_single"] + HIT
-ORACLES["mae_report"] = union(reported(COLD, EXACT))
+ORACLES |= {n: common(COLD) + t + HIT for n, t in tails().items()}
+ORACLES["base_item_knn_single"] = common(visible(3)) + tails()["base_item_knn_single"] + HIT
+ORACLES["mae_report"] = reported(common(COLD), methods(EXACT))
 ORACLES["coverage"] = f"SELECT method, coverage FROM ({ORACLES['mae_report']})"
-ORACLES["mae_by_overlap"] = union([q for x in SHARES for q in reported(overlapping(x), OVERLAP_METHODS, f"{x}::INTEGER AS share")])
-ORACLES["mae_by_profile_size"] = union([q for x in AUX for q in reported(visible(x), SIZE_METHODS, f"{x}::INTEGER AS aux")])
+ORACLES["mae_by_overlap"] = union([reported(common(overlapping(x)), methods(OVERLAP_METHODS, f"{x}::INTEGER AS share")) for x in SHARES])
+ORACLES["mae_by_profile_size"] = union([reported(common(visible(x)), methods(SIZE_METHODS, f"{x}::INTEGER AS aux")) for x in AUX])
 
-DX = "WITH " + COLD + GRAPH + pruned(K_DENSE) + paths("src", "tgt", K_DENSE) + predicting(K_DENSE, "tgt")
+DX = common(COLD) + predicting(K_DENSE, "tgt")
 AGED = numbers("al", "alpha", ALPHAS) + ", aged AS (SELECT *, max(step) OVER (PARTITION BY u) top FROM {0}), fa AS (SELECT * FROM aged, al)"
 DECAY = "exp(alpha * (f.step - f.top))"
 ORACLES["mae_by_alpha"] = union([
@@ -433,16 +453,13 @@ ORACLES["mae_by_budget_user"] = union([swept_users(x) for x in EPSILONS])
 K_METHODS = ("plain_item_pred", "private_item_engine", "plain_user_pred", "private_user_engine", "base_item_knn_linked", "base_remote_user", "base_item_avg")
 
 
-def by_k(tgt: str, direction: str) -> list[str]:
-    """One query for each method and k: chains of their own, unlike the engine's one table for all k."""
-    out = []
-    for k in KS:
-        of = bodies(cold(tgt), k, max(KS), tgt == "src")
-        out += [of[n] + errors(f"'{direction}' AS direction", f"{n!r} AS method", f"{k}::INTEGER AS k") for n in K_METHODS]
-    return out
+def by_k(tgt: str, direction: str) -> str:
+    """For each method and k a tail of its own, unlike the engine's one table for all k."""
+    each = {f"k{k}m{n}": (tails(k, tgt == "src")[name], (f"'{direction}' AS direction", f"{name!r} AS method", f"{k}::INTEGER AS k")) for k in KS for n, name in enumerate(K_METHODS)}
+    return reported(common(cold(tgt), max(KS), tgt == "src"), each)
 
 
-ORACLES["mae_by_k"] = union([*by_k("tgt", "src>tgt"), *by_k("src", "tgt>src")])
+ORACLES["mae_by_k"] = union([by_k("tgt", "src>tgt"), by_k("src", "tgt>src")])
 
 
 def costs(name: str, where: str) -> str:
