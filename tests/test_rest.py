@@ -80,7 +80,7 @@ def test_exact_sensitivity_is_what_deletion_does(spark):
         dot = sum(z[u, i] * z[u, j] for u in mean if u != gone and (u, i) in z and (u, j) in z)
         return dot / (n(i) * n(j)) if n(i) * n(j) > 1e-9 else 0.0
 
-    for x in private.sensitivity(r, graph.item_stats(r)).collect():
+    for x in private.sensitivity(r, graph.pair_stats(r)).collect():
         common = [u for u in mean if (u, x.item_a) in z and (u, x.item_b) in z]
         assert x.ss == pytest.approx(max(abs(sim(x.item_a, x.item_b, u) - sim(x.item_a, x.item_b)) for u in common), abs=1e-6)
 
@@ -90,8 +90,8 @@ def test_loose_budget_gives_plain_neighbours(spark):
     stats = graph.item_stats(r)
     p = materialise(graph.pair_stats(r, stats), "pairs")
     b = private.PrivacyBudget(1e6, 1e9, k=2)
-    s = private.scored(p, private.sensitivity(r, stats).withColumn("ss", F.lit(0.5)), b)
-    chosen = {(x["item"], x.nbr) for x in private.neighbours(s, b, "s").collect()}
+    s = private.scored(p, private.sensitivity(r, p).withColumn("ss", F.lit(0.5)), b)
+    chosen = {(x["item"], x.nbr) for x in private.neighbours(s, "s").collect()}
     assert chosen == {(x["item"], x.nbr) for x in recommend.item_neighbours(p, 2, "tgt").collect()}
 
 
@@ -148,6 +148,152 @@ def test_plan_shapes(spark):
         assert "CartesianProduct" not in plan(d) and "BroadcastNestedLoopJoin" not in plan(d)
 
 
+def test_user_sensitivity_is_what_deletion_does(spark):
+    r = micro(spark)
+    rows = [tuple(x) for x in r.select("user", "item", "stars").collect()]
+    mean = {i: sum(s for _, j, s in rows if j == i) / sum(j == i for _, j, _ in rows) for _, i, _ in rows}
+    y = {(u, i): s - mean[i] for u, i, s in rows}
+
+    def sim(u, v, gone=None):
+        n = lambda k: math.sqrt(sum(a * a for (w, i), a in y.items() if w == k and i != gone))
+        dot = sum(y[u, i] * y[v, i] for i in mean if i != gone and (u, i) in y and (v, i) in y)
+        return dot / (n(u) * n(v)) if n(u) * n(v) > 1e-9 else 0.0
+
+    pairs = recommend.user_pairs(r)
+    got = private.user_sensitivity(r, pairs).collect()
+    assert len(got) == pairs.count() > 0
+    for x in got:
+        both = [i for i in mean if (x.u, i) in y and (x.v, i) in y]
+        assert x.ss == pytest.approx(max(abs(sim(x.u, x.v, i) - sim(x.u, x.v)) for i in both), abs=1e-6)
+
+
+def test_popular_items_are_cut_into_blocks(spark):
+    """Blocks of raters change no similarity."""
+    r = micro(spark)
+    whole = {(x.u, x.v): (x.ya, x.yb) for x in recommend.user_co_ratings(r).groupBy("u", "v").agg(F.round(F.sum("ya"), 9).alias("ya"), F.round(F.sum("yb"), 9).alias("yb")).collect()}
+    cut = {(x.u, x.v): (x.ya, x.yb) for x in recommend.user_co_ratings(r, heavy=2).groupBy("u", "v").agg(F.round(F.sum("ya"), 9).alias("ya"), F.round(F.sum("yb"), 9).alias("yb")).collect()}
+    assert whole == cut and whole
+
+
+def test_loose_budgets_give_the_plain_engine(spark):
+    """With one sensitivity for all pairs, and budgets that grow, stand-ins and predictions are the plain engine's.
+
+    A small rho widens the floor under the k-th similarity; without, what lies below ties with the k-th.
+    """
+    from bridgerec.plans.worlds import cold
+
+    k = 5
+    w, users, hidden = cold(spark, SMALL, k)
+    best = {x.src_item: x.path_sim for x in w.mapping.collect()}
+    drawn = {x.src_item: x.path_sim for x in profiles.private(w.cross, 1e12, "seed").collect()}
+    assert drawn == best
+    w.__dict__["ss"] = w.ss.withColumn("ss", F.lit(0.5))
+    nbrs = materialise(w.private_nbrs(private.PrivacyBudget(1.0, 1e8, rho=1e-9, k=k)), "loose")
+    sims: dict = {}
+    for x in recommend.item_neighbours(w.pairs, None, "tgt").collect():
+        sims.setdefault(x["item"], []).append(x.sim)
+    chosen: dict = {}
+    for x in nbrs.collect():
+        chosen.setdefault(x["item"], []).append(x.sim)
+    # The width is at most the k-th similarity, so where that is negative all below 0 count as 0, in the method itself.
+    clear = {i for i, v in sims.items() if len(v) > k and sorted(v)[-k] > 0}
+    assert len(clear) > 50 and all(sorted(chosen[i]) == pytest.approx(sorted(sims[i])[-k:], abs=1e-5) for i in clear)
+    alone = {i for i in clear if sorted(sims[i])[-k] - sorted(sims[i])[-k - 1] > 1e-5}  # no tie decides
+    loose = recommend.item_predict(nbrs, w.asked_profile(users), w.stats, wanted=hidden)
+    want = {(x.user, x["item"]): x.pred for x in w.item_pred(users, wanted=hidden).collect() if x["item"] in alone}
+    assert {(x.user, x["item"]): x.pred for x in loose.collect() if x["item"] in alone} == pytest.approx(want, abs=1e-5) and len(want) > 5
+    with pytest.raises(ValueError):
+        w.user_pred(users, alpha=0.1)
+    with pytest.raises(ValueError):
+        profiles.complete(w.mapping, w.stats, "other")
+
+
+def test_matrix_factorisation_privacy_and_homogeneous(spark):
+    from bridgerec.plans.queries import BUDGET, QUERIES
+
+    for name in ("base_als", "als_on_mapped"):
+        got = QUERIES[name](spark, SMALL).collect()
+        known = [x.pred for x in got if x.pred is not None]
+        assert len(got) == 119 and all(-2 < p < 8 for p in known)
+        assert (len(known) > 80) == (name == "als_on_mapped") or len(known) > 80
+    x = QUERIES["empirical_privacy"](spark, SMALL).first()
+    assert x.n_items > 0 and x.max_log_ratio <= BUDGET.eps
+    rows = {r.method: r for r in QUERIES["mae_homogeneous"](spark, SMALL).collect()}
+    assert set(rows) == {"plain_item_pred", "private_item_engine", "base_als"} and all(0 < r.mae < 4 and r.n_pred > 0 for r in rows.values())
+
+
+def test_streaming_windows_state_and_outputs(spark, tmp_path):
+    ev = table(spark, SMALL, "events").orderBy("ts").limit(400).withColumn("props", F.lit('{"k": 1}'))
+    rows = materialise(ev, "events")
+    for i, (lo, hi) in enumerate(((0, 0.5), (0.5, 1.0))):
+        q = rows.agg(F.expr(f"percentile_approx(unix_micros(cast(ts as timestamp)), array({lo}, {hi}))")).first()[0]
+        part = rows.where(F.unix_micros(F.col("ts").cast("timestamp")).between(q[0] + (i > 0), q[1]))
+        part.coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+    stars = {(x.user_id, x.ts): x for x in rows.collect()}
+    assert len(stars) <= 400
+
+    def clean():
+        return streaming.clean(streaming.source(spark, f"{tmp_path}/in"), "1 hour")
+
+    batch = rows.select(F.col("user_id").alias("user"), F.col("ts").cast("timestamp").alias("ts"), F.expr(streaming.STARS).alias("stars"))
+    for kind in ("tumbling", "sliding", "session"):
+        streaming.run(streaming.windowed(clean(), kind), f"{tmp_path}/w-{kind}", f"{tmp_path}/ck-{kind}")
+        got = {tuple(x) for x in spark.read.parquet(f"{tmp_path}/w-{kind}").drop("batch").collect()}
+        want = {tuple(x) for x in streaming.windowed(batch, kind).collect()}
+        assert got and got <= want  # windows that the watermark has not passed yet are still open
+    streaming.run(streaming.running_means(clean()), f"{tmp_path}/m", f"{tmp_path}/ck-m", "update")
+    last = {}
+    for x in spark.read.parquet(f"{tmp_path}/m").orderBy("batch").collect():
+        last[x.user] = (x.n, x.sum_stars)
+    assert last == {x.user: (x.n, x.s) for x in batch.groupBy("user").agg(F.count("*").alias("n"), F.sum("stars").alias("s")).collect()}
+    q = streaming.running_means(clean()).writeStream.outputMode("complete").format("memory").queryName("totals").trigger(availableNow=True).option("checkpointLocation", f"{tmp_path}/ck-mem").start()
+    q.awaitTermination()
+    assert {x.user: (x.n, x.sum_stars) for x in spark.table("totals").collect()} == last
+
+
+def test_stream_join_and_expiring_state(spark, tmp_path):
+    rows = [(i, f"2024-01-01 {h:02}:{m:02}:00", u, t, 1.0, '{"k": 7}') for i, (h, m, u, t) in enumerate([(0, 0, 1, "click"), (0, 10, 1, "purchase"), (0, 50, 1, "purchase"), (0, 20, 2, "purchase"), (0, 30, 2, "click"), (2, 0, 3, "view"), (20, 0, 4, "view"), (23, 0, 4, "view")])]
+    df = spark.createDataFrame(rows, "event_id long, t string, user_id long, event_type string, value double, props string").select("event_id", F.col("t").cast("timestamp_ntz").alias("ts"), "user_id", "event_type", "value", "props")
+    for lo, hi in ((0, 5), (6, 6), (7, 7)):
+        df.where(F.col("event_id").between(lo, hi)).coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+
+    def clean():
+        return streaming.clean(streaming.source(spark, f"{tmp_path}/in"), "1 hour")
+
+    streaming.run(streaming.follow_ups(clean()), f"{tmp_path}/j", f"{tmp_path}/ckj")
+    assert [(x.user, str(x.ts)[11:16]) for x in spark.read.parquet(f"{tmp_path}/j").collect()] == [(1, "00:10")]
+    streaming.run(streaming.expiring_means(clean()), f"{tmp_path}/e", f"{tmp_path}/cke")
+    got = spark.read.parquet(f"{tmp_path}/e").collect()
+    assert {(x.user, x.n, x.mean) for x in got if x.expired} >= {(1, 3, 13 / 3), (2, 2, 4.0), (3, 1, 2.0)}
+    assert max(x.n for x in got if x.user == 4) == 2 and not any(x.expired for x in got if x.user == 4)
+
+
+def test_sinks(spark, tmp_path):
+    r = micro(spark)
+    files.write(r, f"{tmp_path}/p", ["domain"])
+    plan = spark.read.parquet(f"{tmp_path}/p").where("domain = 'src'")
+    assert "PartitionFilters: [isnotnull(domain" in plan._jdf.queryExecution().toString() and plan.count() == r.where("domain = 'src'").count()
+    spark.sql("DROP TABLE IF EXISTS t_bucketed")
+    files.write_bucketed(r, "t_bucketed", "item", 4)
+    t = spark.table("t_bucketed")
+    plan = t.groupBy("item").agg(F.count("*").alias("n"))._jdf.queryExecution().toString()
+    assert "Exchange hashpartitioning(item" not in plan
+    spark.sql("DROP TABLE t_bucketed")
+    lists = spark.createDataFrame([(1, 5, 4.25, 2), (1, 6, 4.5, 1), (2, 5, 3.0, 1)], "user long, item long, pred double, rank int")
+    files.serve(lists, f"{tmp_path}/lists")
+    back = {x.user: [(e["rank"], e["item"], e["pred"]) for e in x["items"]] for x in spark.read.json(f"{tmp_path}/lists").collect()}
+    assert back == {1: [(1, 6, 4.5), (2, 5, 4.25)], 2: [(1, 5, 3.0)]}
+    files.write(lists, f"{tmp_path}/j", fmt="json")
+    assert spark.read.json(f"{tmp_path}/j").count() == 3
+    lists.write.format("noop").mode("overwrite").save()
+
+
+def test_neighbours_are_cut_before_the_exchange(spark):
+    p = materialise(graph.pair_stats(micro(spark)), "pairs")
+    assert "WindowGroupLimit" in recommend.item_neighbours(p, 3)._jdf.queryExecution().toString()
+    assert "WindowGroupLimit" in recommend.nearest_users(recommend.user_similarities(micro(spark)), 3)._jdf.queryExecution().toString()
+
+
 def test_entry_without_training_data_operators():
     import subprocess
     import sys
