@@ -134,22 +134,27 @@ def binary_array(data: np.ndarray, offsets: np.ndarray) -> pa.Array:
     return pa.Array.from_buffers(pa.large_binary(), len(off) - 1, [None, pa.py_buffer(off), pa.py_buffer(np.ascontiguousarray(data))])
 
 
-#: Ids beyond these many links are hot, or so few of all links that there are at most this many hot ids.
-HOT_LINKS, HOT_IDS = 64, 10_000
+#: Keys of more rows than the first are hot, or of so many that there are at most as many hot keys as the second.
+HOT_ROWS, HOT_KEYS = 64, 10_000
 
 
-def with_least(rows: DataFrame, total: int) -> DataFrame:
-    """``rows`` (a, b) plus m, the smallest b of each a.
+def attached(rows: DataFrame, found: DataFrame, keys: list[str], total: int) -> DataFrame:
+    """``rows`` left-joined with ``found``: the keys, n (how many rows have them) and other columns, which are added. ``total``: rows, about.
 
-    Hot ids are at most HOT_IDS whatever the rows, so their minima are broadcast and
-    their rows stay where they are; the others meet their minimum in a join.
+    Hot keys are at most HOT_KEYS whatever the rows, so what was found for them is
+    broadcast and their rows stay where they are; the others meet it in a join.
     """
-    many = max(HOT_LINKS, 2 * total // HOT_IDS)
-    least = rows.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n"))
-    hot = F.broadcast(least.where(F.col("n") > many).select("a", F.col("m").alias("hot_m")))
-    marked = rows.join(hot, "a", "left")
-    cold = marked.where("hot_m is null").select("a", "b").join(least.where(F.col("n") <= many).select("a", "m"), "a")
-    return cold.select("a", "b", "m").unionByName(marked.where("hot_m is not null").select("a", "b", F.col("hot_m").alias("m")))
+    many = max(HOT_ROWS, total // HOT_KEYS)
+    more = [c for c in found.columns if c not in (*keys, "n")]
+    hot = F.broadcast(found.where(F.col("n") > many).select(*keys, F.struct(*more).alias("hot")))
+    marked = rows.join(hot, keys, "left")
+    cold = marked.where("hot is null").select(*rows.columns).join(found.where(F.col("n") <= many).select(*keys, *more), keys, "left").select(*rows.columns, *more)
+    return cold.unionByName(marked.where("hot is not null").select(*rows.columns, "hot.*"))
+
+
+def with_least(rows: DataFrame, total: int) -> DataFrame:
+    """``rows`` (a, b) plus m, the smallest b of each a."""
+    return attached(rows, rows.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n")), ["a"], total)
 
 
 def connected_components(links: DataFrame, rounds: int = 60) -> DataFrame:
@@ -163,7 +168,7 @@ def connected_components(links: DataFrame, rounds: int = 60) -> DataFrame:
     for _ in range(rounds if total else 0):
         # Large star: every larger neighbour of a node points at the smallest of the node and its neighbours.
         both = cur.select("a", "b").union(cur.select(F.col("b"), F.col("a")))
-        large = with_least(both, total).where("b > a").select(F.col("b").alias("a"), F.least("a", "m").alias("b")).distinct()
+        large = with_least(both, 2 * total).where("b > a").select(F.col("b").alias("a"), F.least("a", "m").alias("b")).distinct()
         down = materialise(large, "cc")
         # Small star: smaller neighbours and the node itself point at the smallest.
         seen = with_least(down, total)

@@ -43,7 +43,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F
 
-from .common import binary_array, bounded_batches, connected_components, materialise, release, table
+from .common import attached, binary_array, bounded_batches, connected_components, materialise, release, table
 
 log = logging.getLogger(__name__)
 
@@ -217,13 +217,13 @@ def first_entries(vecs: DataFrame, threshold: float, most: int) -> DataFrame:
     spaces = materialise(spaces, "spaces")
     deals = deals_for(spaces.agg(F.coalesce(F.max("bits"), F.lit(0)).alias("b")).first()["b"], threshold)
     each = vecs.select("vec_id", "space", F.posexplode(F.slice("codes", 1, deals)).alias("deal", "code")).join(spaces, "space")
-    each = each.withColumn("cell", cell(F.col("bits")))
+    each, total = each.withColumn("cell", cell(F.col("bits"))), deals * vecs.count()
     # A crowded cell is dealt by more signs; vectors that these leave together are dealt at random, anew in each deal.
-    crowd = each.groupBy("space", "deal", "cell").agg(F.ceil(F.log2(F.count("*") / F.lit(MOST / 2))).alias("more")).where("more > 0")
-    each = each.join(crowd, ["space", "deal", "cell"], "left").withColumn("bits", F.least(F.lit(SIGNS), F.col("bits") + F.coalesce("more", F.lit(0))).cast("int")).withColumn("cell", cell(F.col("bits")))
+    crowd = each.groupBy("space", "deal", "cell").agg(F.ceil(F.log2(F.count("*") / F.lit(MOST / 2))).alias("more"), F.count("*").alias("n")).where("more > 0")
+    each = attached(each, crowd, ["space", "deal", "cell"], total).withColumn("bits", F.least(F.lit(SIGNS), F.col("bits") + F.coalesce("more", F.lit(0))).cast("int")).withColumn("cell", cell(F.col("bits")))
     each = materialise(each.select("vec_id", "space", "deal", "bits", "cell"), "dealt")
-    size = each.groupBy("space", "deal", "bits", "cell").agg(F.ceil(F.count("*") / F.lit(MOST)).alias("parts")).where("parts > 1")
-    each = each.join(size, ["space", "deal", "bits", "cell"], "left").withColumn("part", F.pmod(F.xxhash64("vec_id", "deal"), F.coalesce("parts", F.lit(1))))
+    size = each.groupBy("space", "deal", "bits", "cell").agg(F.ceil(F.count("*") / F.lit(MOST)).alias("parts"), F.count("*").alias("n")).where("parts > 1")
+    each = attached(each, size, ["space", "deal", "bits", "cell"], total).withColumn("part", F.pmod(F.xxhash64("vec_id", "deal"), F.coalesce("parts", F.lit(1))))
     blocks = together(["space", "deal", "bits", "cell", "part"], each.join(vecs.select("vec_id", "u"), "vec_id"), "vec_id", "u").select("m").where(F.size("m") > 1)
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
