@@ -243,7 +243,7 @@ def divide_skip(sets: list[np.ndarray], first: int, percent: int, known: np.ndar
 
 
 def short_list_pairs(few: DataFrame, percent: int) -> DataFrame:
-    """(a, b), a < b, that share enough keys of short lists to link. ``few``: key, doc, n; a list has at most LIST documents.
+    """(a, b) that share enough keys of short lists to link. ``few``: key, doc, n; a list has at most LIST documents.
 
     A document gets its short lists and merges them with a heap; how often another
     stands in them is how many of these keys the two share. Two sets that link share
@@ -275,8 +275,9 @@ def short_list_pairs(few: DataFrame, percent: int) -> DataFrame:
                 for other, same in itertools.groupby(merged):
                     big = max(n, size[other])
                     if sum(1 for _ in same) >= max(1, needed(n, size[other], percent) + (-percent * big // 100) + 1) and other != doc:
-                        left.append(doc)
-                        right.append(other)
+                        # Either end may lead, so that no document leads all of its pairs.
+                        left.append(other if (doc ^ other) & 1 else doc)
+                        right.append(doc if (doc ^ other) & 1 else other)
             yield pa.RecordBatch.from_arrays([pa.array(left, pa.int64()), pa.array(right, pa.int64())], ["a", "b"])
 
     return bounded_batches(rows).mapInArrow(merge, "a long, b long")
