@@ -1,8 +1,9 @@
 """Token counts: Arrow functions that return lengths only.
 
-Work inside a task goes in slices of equal bytes, whatever the rows; long
-texts are cut at safe boundaries (see ``tokens``), so no library call gets
-more than one piece between two white spaces.
+Batches that reach a worker are bounded by bytes as well as by rows (see
+``bounded_batches``), and work on one goes in slices of equal bytes; long texts
+are cut at safe boundaries (see ``tokens``), so no library call gets more than
+one piece between two white spaces.
 
 Defined results: null or empty text has 0 bytes and 0 tokens; repeated rows
 each get a row; input columns named like outputs are replaced.

@@ -166,6 +166,26 @@ def test_table_is_fair_and_steady():
         sharding.fill(names, 1000)
 
 
+def test_table_equals_literal_turns():
+    """Every shard's whole preference list, written down; they claim in turn."""
+    names, slots = [f"node{i}" for i in range(7)], 101
+    lists = []
+    for n in names:
+        first, step = (int(hashlib.md5(f"{w}|{n}".encode()).hexdigest()[:12], 16) for w in ("first", "step"))
+        lists.append([(first + j * (step % (slots - 1) + 1)) % slots for j in range(slots)])
+        assert sorted(lists[-1]) == list(range(slots))
+    owner, turn = {}, 0
+    while len(owner) < slots:
+        shard = turn % len(names)
+        owner[next(s for s in lists[shard] if s not in owner)] = shard
+        turn += 1
+    assert sharding.fill(names, slots) == [owner[s] for s in range(slots)]
+
+
+def test_sharding_empty(docs):
+    assert sharding.assign(docs([])).count() == 0
+
+
 def test_sharding_rows(docs):
     d = docs([(1, "a", "en"), (None, "b", "en"), (1, "c", "en")]).withColumn("slot", F.lit(9))
     rows = sharding.assign(d).collect()

@@ -50,6 +50,19 @@ def test_counts(docs, library):
     got = {r.doc_id: (r.n_bytes, r.n_tokens, r.over_limit) for r in rows}
     assert got == {i: (len((t or "").encode()), len(x), len(x) > 1024) for i, (t, x) in enumerate(zip(ts, library(ts), strict=True))}
     assert token_counts.count_tokens(docs([])).count() == 0
+    assert [r.n_tokens for r in token_counts.count_tokens(docs([(1, "twice here", "en"), (1, "twice here", "en"), (None, None, None)])).collect()] == [len(library(["twice here"])[0])] * 2 + [0]
+
+
+def test_batches_are_bounded_by_bytes(spark, docs):
+    from bridgerec.llm.common import BATCH_BYTES, bounded_batches
+
+    def sizes(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([b.nbytes]), pa.array([len(b)])], ["size", "rows"])
+
+    d = docs(["x" * 500_000] * 40).coalesce(1)
+    got = bounded_batches(d).select("text").mapInArrow(sizes, "size long, rows long").collect()
+    assert sum(r.rows for r in got) == 40 and max(r["size"] for r in got) <= 1.5 * BATCH_BYTES
 
 
 def test_chunked_bpe_equals_whole(docs):
