@@ -237,7 +237,7 @@ ORACLES: dict[str, str] = {
         FROM r JOIN mp ON mp.h = r.i AND rk = 1 WHERE dom = 'src' GROUP BY u, t""",
     "mapped_profile_appended": LX + f"""SELECT u AS "user", i AS item, 'tgt' AS domain, {r6('s::DOUBLE')} AS stars, step, 'native' AS origin FROM r WHERE dom = 'tgt' AND u IN (SELECT u FROM pf)
         UNION ALL SELECT u, i, 'tgt', {r6('s')}, step, 'mapped' FROM pf WHERE NOT EXISTS (FROM r WHERE r.u = pf.u AND r.i = pf.i)""",
-    "hetero_gain": LX + "SELECT (SELECT count(*) FROM pr WHERE da <> db) AS n_direct, (SELECT count(*) FROM cd) AS n_with_paths",
+    "hetero_gain": " UNION ALL ".join(f"SELECT * FROM ({L}{pruned(k)}{paths('src', 'tgt')} SELECT {k}::INTEGER AS k, (SELECT count(*) FROM pr WHERE da <> db) AS n_direct, (SELECT count(*) FROM cd) AS n_with_paths)" for k in (K_LAYERED, K_DENSE)),
     "stage_counts": LX + f"SELECT (SELECT count(*) FROM tier) AS n_items, (SELECT count(*) FROM pr) AS n_pairs, (SELECT count(*) FROM pe) AS n_edges_kept, (SELECT count(*) FROM ps) AS n_paths, 2 * {K_LAYERED} * (SELECT count(*) FROM tier) AS edge_limit",
     "path_sim_all_pairs": LX + f"SELECT h AS src_item, t AS tgt_item, {r6('v')} AS path_sim, {r6('ct')} AS cert_total, n AS n_paths, 'src>tgt' AS direction FROM cs UNION ALL SELECT * FROM (" + LP + paths("tgt", "src") + f"SELECT h, t, {r6('v')}, {r6('ct')}, n, 'tgt>src' FROM cs)",
     "split_cold_start": "WITH " + SPLIT + """ SELECT u AS "user", i AS item, s AS stars, CASE WHEN dom = 'tgt' AND u IN (FROM test) THEN 'hidden' ELSE 'train' END AS part FROM seen""",

@@ -6,6 +6,7 @@ tiers; accuracy queries take the dense view with a cold-start split.
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
@@ -14,7 +15,7 @@ from ..operators import evaluate, graph, ops, paths, private, profiles, recommen
 from ..sources import ratings
 from ..sources.stages import materialise, table
 from . import op_queries, workloads
-from .worlds import K_LAYERED, SEED, World, cold, layered
+from .worlds import K_DENSE, K_LAYERED, SEED, World, layered
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -76,10 +77,13 @@ on_layered("path_sim_beam", lambda w: paths.beam(w.edges, w.tiers, 3))
 
 @query
 def path_sim_all_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every ordered pair of domains."""
-    w = layered(spark, sf_dir)
-    one = lambda s, t: paths.aggregated(paths.enumerate_paths(w.edges, w.tiers, s, t)).withColumn("direction", F.lit(f"{s}>{t}"))
-    return out(one("src", "tgt").unionByName(one("tgt", "src")))
+    """Every ordered pair of domains that the view has."""
+    w, out_ = layered(spark, sf_dir), None
+    domains = [x["domain"] for x in w.tiers.select("domain").distinct().orderBy("domain").collect()]
+    for src, tgt in itertools.permutations(domains, 2):
+        one = paths.aggregated(paths.enumerate_paths(w.edges, w.tiers, src, tgt)).withColumn("direction", F.lit(f"{src}>{tgt}"))
+        out_ = one if out_ is None else out_.unionByName(one)
+    return out(out_)
 
 
 on_layered("user_neighbours", lambda w: recommend.nearest_users(recommend.user_similarities(w.r), w.k), "u", "v", "sim", "rank")
@@ -144,7 +148,7 @@ on_layered("private_user_neighbours", lambda w: private_users(w, lambda p, ss: p
 on_layered("mapping_completed", lambda w: profiles.complete(w.mapping, w.stats, "popular"))
 on_layered("private_item_pred", lambda w: recommend.item_predict(private_nbrs(w), w.target, w.stats), *PRED)
 on_layered("private_temporal_pred", lambda w: recommend.item_predict(private_nbrs(w), w.target, w.stats, alpha=0.1), *PRED)
-on_layered("hetero_gain", lambda w: workloads.edge_gain(w))
+on_layered("hetero_gain", lambda w: workloads.edge_gain(w, (K_LAYERED, K_DENSE)))
 on_layered("stage_counts", lambda w: workloads.stage_counts(w))
 
 

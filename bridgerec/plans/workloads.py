@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.ml.recommendation import ALS
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from ..operators import evaluate, paths, private, recommend
+from ..operators import evaluate, graph, paths, private, recommend
 from ..sources import ratings
 from ..sources.stages import materialise, table
 from .worlds import K_DENSE, SEED, World, cold, sparse
@@ -17,11 +17,16 @@ SHARES = (20, 40, 60, 80, 100)
 AUX = (0, 1, 2, 3, 4, 5, 6)
 
 
-def edge_gain(w: World) -> DataFrame:
-    """Cross-domain similarities: by direct edges, and by paths."""
+def edge_gain(w: World, ks: tuple[int, ...]) -> DataFrame:
+    """Cross-domain similarities: by direct edges, and by paths for each k."""
     direct = w.pairs.where("dom_a <> dom_b").agg(F.count("*").alias("n_direct"))
-    reached = w.cross.agg(F.count("*").alias("n_with_paths"))
-    return direct.crossJoin(reached)
+    rows = None
+    for k in ks:
+        edges = graph.top_k_by_tier(w.pairs, w.tiers, k)
+        cross = paths.with_direct(paths.aggregated(paths.enumerate_paths(edges, w.tiers, w.src, w.tgt)), w.pairs, w.src)
+        x = direct.crossJoin(cross.agg(F.count("*").alias("n_with_paths"))).select(F.lit(k).alias("k"), "n_direct", "n_with_paths")
+        rows = x if rows is None else rows.unionByName(x)
+    return rows
 
 
 def stage_counts(w: World) -> DataFrame:
