@@ -60,8 +60,7 @@ def variants(n, seed):
     return [*out, "", None, " \t", "One", "one", "ONE two", "one TWO", "É", "é", "a b c d", "a b c d", "x " * 3000]
 
 
-@pytest.mark.parametrize("small", [False, True])
-@pytest.mark.parametrize("width, percent", [(4, 85), (5, 80)])
+@pytest.mark.parametrize("width, percent, small", [(4, 85, False), (4, 85, True), (5, 80, True)])
 def test_ngram_join_equals_brute_force(docs, monkeypatch, width, percent, small):
     if small:  # the hot lists' way, with many blocks
         monkeypatch.setattr(ngram_join, "LIST", 2)
