@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from ..operators import evaluate, graph, paths, private, recommend
 from ..sources import ratings
 from ..sources.stages import materialise, table
-from .worlds import K_DENSE, SEED, World, cold, sparse
+from .worlds import K_DENSE, World, cold, sparse
 
 ALPHAS = (0.0, 0.02, 0.05, 0.1, 0.15, 0.2)
 KS = (10, 25, 50, 75, 100)

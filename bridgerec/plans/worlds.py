@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from ..operators import evaluate, graph, paths, private, profiles, recommend
 from ..sources import ratings
-from ..sources.stages import materialise
+from ..sources.stages import materialise, release
 
 #: Neighbours kept per layer: the accuracy views take the usual 50, the layered view 10.
 K_LAYERED, K_DENSE = 10, 50
@@ -79,6 +79,10 @@ class World:
         """Item neighbours inside the target domain."""
         return materialise(recommend.item_neighbours(self.pairs, self.k, self.tgt), "neighbours")
 
+    def release(self) -> None:
+        """Empties the written frames, once results made of them have been read."""
+        release(*(x for x in self.__dict__.values() if isinstance(x, DataFrame)))
+
     @cached_property
     def target(self) -> DataFrame:
         return self.r.where(F.col("domain") == self.tgt)

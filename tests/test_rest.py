@@ -206,6 +206,9 @@ def test_loose_budgets_give_the_plain_engine(spark):
         w.user_pred(users, alpha=0.1)
     with pytest.raises(ValueError):
         profiles.complete(w.mapping, w.stats, "other")
+    pairs = w.pairs
+    w.release()
+    assert spark.read.parquet(pairs._stage_path).count() == 0
 
 
 def test_matrix_factorisation_privacy_and_homogeneous(spark):
