@@ -50,14 +50,15 @@ def co_ratings(r: DataFrame, heavy: int = HEAVY) -> DataFrame:
 def pair_stats(r: DataFrame, stats: DataFrame | None = None, min_common: int = 1) -> DataFrame:
     """Pair edges: every sum that any similarity needs, in one aggregate."""
     stats = item_stats(r) if stats is None else stats
-    sums = co_ratings(r).groupBy("item_a", "item_b", "dom_a", "dom_b").agg(
+    # Items have one domain each: the keys are two numbers, and domains come with the items' statistics.
+    sums = co_ratings(r).groupBy("item_a", "item_b").agg(
         F.sum(F.col("z_a") * F.col("z_b")).alias("dot"), F.count("*").alias("n_common"), F.count_if(F.col("likes_a") == F.col("likes_b")).alias("agree"),
         F.sum(F.col("stars_a") * F.col("stars_b")).alias("raw_dot"), F.sum("stars_a").alias("sx"), F.sum("stars_b").alias("sy"),
         F.sum(F.col("stars_a") * F.col("stars_a")).alias("sxx"), F.sum(F.col("stars_b") * F.col("stars_b")).alias("syy"),
     )
 
     def of(s: str) -> DataFrame:
-        return stats.select(F.col("item").alias(f"item_{s}"), F.col("n").alias(f"n_{s}"), F.col("norm").alias(f"norm_{s}"), F.col("raw_norm").alias(f"raw_norm_{s}"))
+        return stats.select(F.col("item").alias(f"item_{s}"), F.col("domain").alias(f"dom_{s}"), F.col("n").alias(f"n_{s}"), F.col("norm").alias(f"norm_{s}"), F.col("raw_norm").alias(f"raw_norm_{s}"))
 
     p = sums.where(F.col("n_common") >= min_common).join(of("a"), "item_a").join(of("b"), "item_b")
     return p.withColumns({"sim": adjusted_cosine(), "agree_norm": F.round(F.col("agree") / (F.col("n_a") + F.col("n_b") - F.col("n_common")), 9)})

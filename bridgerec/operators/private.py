@@ -42,23 +42,23 @@ def largest_change(co: DataFrame, pairs: DataFrame, key: list[str], mode: str, *
     """ss per pair: how far the similarity can move when one common entry leaves both vectors.
 
     ``co``: the key and the two vectors' values za, zb at each common entry; ``pairs``: the key, dot,
-    norm_a, norm_b, sim. ``printed`` takes the largest signed value of the two terms, ``exact`` the
+    norm_a, norm_b, sim, and what to ``keep``. ``printed`` takes the largest signed value of the two terms, ``exact`` the
     largest absolute change. A norm that vanishes with the entry moves the similarity by its whole
     value. One exchange brings entries to their pair's sums, and the maximum needs no other.
     """
-    x = co.join(pairs.select(*key, "dot", "norm_a", "norm_b", "sim"), key)
+    x = co.join(pairs.select(*key, *keep, "dot", "norm_a", "norm_b", "sim"), key)
     rest = [F.sqrt(F.greatest(F.lit(0.0), F.round(F.col(f"norm_{s}") ** 2 - F.col(f"z{s}") ** 2, 9))) for s in "ab"]
     x = x.withColumn("left", F.round(rest[0] * rest[1], 9))
     prod, gone = F.col("za") * F.col("zb"), F.col("left") == 0
     safe = F.when(gone, 1.0).otherwise(F.col("left"))
     term = F.greatest(prod / safe, F.col("dot") / safe - F.col("sim")) if mode == "printed" else F.abs((F.col("dot") - prod) / safe - F.col("sim"))
     change = F.when(gone, F.abs("sim")).otherwise(term)
-    return x.groupBy(*key, *keep).agg((F.round(F.max(change), 9) + F.lit(0.0)).alias("ss"))
+    return x.groupBy(*key).agg(*(F.any_value(c).alias(c) for c in keep), (F.round(F.max(change), 9) + F.lit(0.0)).alias("ss"))
 
 
 def sensitivity(r: DataFrame, pairs: DataFrame, mode: str = "exact") -> DataFrame:
     """ss per pair of items, when one common user leaves. ``pairs``: pair edges of r."""
-    co = graph.co_ratings(r).select("item_a", "item_b", "dom_a", "dom_b", F.col("z_a").alias("za"), F.col("z_b").alias("zb"))
+    co = graph.co_ratings(r).select("item_a", "item_b", F.col("z_a").alias("za"), F.col("z_b").alias("zb"))
     return largest_change(co, pairs, ["item_a", "item_b"], mode, "dom_a", "dom_b")
 
 
