@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import ctypes
 import os
 import tempfile
@@ -57,19 +58,24 @@ def stage_path(spark: SparkSession, name: str) -> str:
     return f"{stage_root(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-#: Shuffle files of a finished write go at once (a runtime option of the session, set for the write only).
-TIDY = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+@contextlib.contextmanager
+def tidy(spark: SparkSession) -> Iterator[None]:
+    """Shuffle files of a write go as it ends. (A runtime option of the session, put back after.)"""
+    name = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(name, "false")
+    spark.conf.set(name, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
 
 
 def materialise(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: the cut survives lost executors, and its shuffle files go."""
     spark = df.sparkSession
-    path, before = stage_path(spark, name), spark.conf.get(TIDY, "false")
-    spark.conf.set(TIDY, "true")
-    try:
+    path = stage_path(spark, name)
+    with tidy(spark):
         df.write.option("compression", "zstd").parquet(path)
-    finally:
-        spark.conf.set(TIDY, before)
     out = spark.read.schema(df.schema).parquet(path)
     out._stage_path = path
     return out

@@ -26,7 +26,7 @@ import xxhash
 import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
-from .common import bounded_batches, drained, materialise, stage_path, table
+from .common import bounded_batches, drained, materialise, stage_path, table, tidy
 from .tokens import json_encoder
 
 #: Fixed values of the public formats.
@@ -35,7 +35,7 @@ HAS_CHECKSUM = 0x80
 END_ID = 2
 FILE_BYTES = 8 << 20
 #: Text bytes whose documents one task sorts and writes, and the most such stretches of ids. (A longer one spills, and makes more files.)
-STRETCH_BYTES, MOST_STRETCHES = 128 << 20, 100_000
+STRETCH_BYTES, MOST_STRETCHES = 64 << 20, 100_000
 
 
 def seek_tail(index: bytes, sizes: list[tuple[int, int, int]]) -> bytes:
@@ -152,7 +152,9 @@ def write_files(df: DataFrame, path: str, parts: int | None = None, file_bytes:
     in_order = frames.repartitionById(len(cuts) + 1, F.col("stretch")).sortWithinPartitions("stretch", "doc_id", "row_id")
     # ISO-8859-1 keeps the separator's bytes as they are; maxRecordsPerFile makes each row a file.
     magic = struct.pack("<I", SEEK_MAGIC).decode("latin-1")
-    in_order.mapInArrow(run, "file binary").select(F.col("file").cast("string").alias("value")).write.options(maxRecordsPerFile=1, lineSep=magic, encoding="ISO-8859-1").text(path)
+    files = in_order.mapInArrow(run, "file binary").select(F.col("file").cast("string").alias("value"))
+    with tidy(df.sparkSession):
+        files.write.options(maxRecordsPerFile=1, lineSep=magic, encoding="ISO-8859-1").text(path)
 
 
 def read_files(spark: SparkSession, path: str) -> DataFrame:
