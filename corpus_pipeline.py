@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from bridgerec.llm import language, ngram_join, packing, pii, quality
-from bridgerec.llm.common import release, stage_path, table
+from bridgerec.llm.common import release, stage_path, table, tidy
 
 #: Near-duplicate stages take five words and a similarity of 0.8.
 WIDTH, PERCENT = 5, 80
@@ -86,7 +86,8 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, before = table(spark, sf_dir, "documents"), None
     for name, stage in STAGES:
         path = stage_path(spark, f"stage-{name.replace(' ', '-')}")
-        stage(spark, docs, sf_dir).write.parquet(path)
+        with tidy(spark):
+            stage(spark, docs, sf_dir).write.parquet(path)
         if before is not None:
             release(before)
         docs = before = spark.read.parquet(path)
