@@ -1,5 +1,7 @@
 """The micro fixtures: similarities, tiers, paths, stand-ins, predictions by hand-checked numbers."""
 
+import math
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -95,3 +97,11 @@ def test_salted_co_ratings_equal_plain(world):
     cols = ["item_a", "item_b", "user"]
     rows = lambda h: sorted(map(tuple, graph.co_ratings(r, heavy=h).select(*cols).collect()))
     assert rows(1) == rows(2) == rows(2000)
+
+
+def test_halfway_path_similarities_round_as_in_sql(spark):
+    """Means of two similarities of nine digits lie halfway at the ninth; what they round to decides ties."""
+    rows = [(f"m{i}", "b", 1, (1e-9 * (100_000_001 + 7919 * i)) + 1e-9 * (500_000_000 + 104_730 * i), 2.0, 0.3) for i in range(2000)]
+    df = spark.createDataFrame(rows, "head string, tail string, hops int, acc_ws double, acc_w double, cert double")
+    got = {x.src_item: x.path_sim for x in paths.aggregated(df).collect()}
+    assert got == {h: math.floor(c * ws / w / c * 1e9 + 0.5) / 1e9 for h, _, _, ws, w, c in rows}
