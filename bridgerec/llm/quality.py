@@ -1,7 +1,7 @@
 """Quality rules: hashed n-gram log-likelihood ratio of trusted target against raw corpus.
 
 Two multinomials over hashed n-grams are counted over all documents: the raw
-corpus, and a bounded sample of the documents labelled good and not toxic. The
+corpus, and all documents labelled good and not toxic. The
 n-grams are those of the words (1 to 2 small-letter words), and of word shapes
 (1 to 3; a shape keeps case, digits and signs of a word, not its letters).
 
@@ -31,7 +31,7 @@ import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from .common import bounded_batches, drained, extended, slices, table, text_view, without
+from .common import bounded_batches, drained, extended, materialise, release, slices, table, text_view, tidy, without
 from .words import coded, hashes, lower_ascii, mix, word_bounds
 
 #: Buckets of hashed shape n-grams, behind them those of word n-grams, and segments in which counts travel. The model's size is fixed by these.
@@ -41,8 +41,6 @@ BUCKETS = SHAPE_BUCKETS + WORD_BUCKETS
 SHAPE_GRAM, WORD_GRAM, SUPPORT = 3, 2, 3
 #: N-grams' worth of raw corpus in the target's distribution, and the bound of a log ratio.
 PRIOR, MOST_RATIO = 1000.0, 2.0
-#: Most labelled documents that the target is fitted on. (The raw corpus is counted over all documents.)
-TARGET_ROWS = 20_000
 #: Percentile of trusted scores that sets the threshold, and what is allowed below it.
 LOW_SHARE, SLACK = 0.001, 0.4
 UNIT = 1 << 16
@@ -218,19 +216,23 @@ def measure(df: DataFrame, ratio: np.ndarray, text: str = "text", drop_text: boo
 
 
 def trusted_ids(labels: DataFrame) -> DataFrame:
-    """Ids of documents labelled good and not toxic: the TARGET_ROWS ones whose hash is smallest, so that they can be broadcast."""
+    """Ids of all documents labelled good and not toxic."""
     per = labels.where("doc_id is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("quality").alias("good"), F.max("toxic").alias("bad"))
-    ids = per.where((F.col("good") == 1) & (F.coalesce("bad", F.lit(0)) == 0)).select("doc_id")
-    return ids.orderBy(F.xxhash64("doc_id"), "doc_id").limit(TARGET_ROWS)
+    return per.where((F.col("good") == 1) & (F.coalesce("bad", F.lit(0)) == 0)).select("doc_id")
 
 
 def fit(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, int]:
-    """Ratios by bucket and the score threshold."""
-    rows, good = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), trusted_ids(labels)
-    marked = rows.join(F.broadcast(good.withColumn("trusted", F.lit(True))), "doc_id", "left").select("text", "trusted")
-    ratio = log_ratio(corpus_counts(marked, "text", "trusted"))
-    target = measure(rows.join(F.broadcast(good), "doc_id", "left_semi"), ratio, drop_text=True)
+    """Ratios by bucket and the score threshold.
+
+    The ids are written once, so that Spark plans their joins on their size: broadcast while small, else by an exchange of texts.
+    """
+    rows, good = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), materialise(trusted_ids(labels), "trusted")
+    marked = rows.join(good.withColumn("trusted", F.lit(True)), "doc_id", "left").select("text", "trusted")
+    with tidy(docs.sparkSession):
+        ratio = log_ratio(corpus_counts(marked, "text", "trusted"))
+    target = measure(rows.join(good, "doc_id", "left_semi"), ratio, drop_text=True)
     low = target.where("not base_failed").agg(F.percentile("score", F.lit(LOW_SHARE))).first()[0]
+    release(good)
     return ratio, int(np.floor((low if low is not None else 0) - SLACK * UNIT))
 
 

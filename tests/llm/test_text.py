@@ -66,6 +66,11 @@ def test_words_and_toxic_labels(spark, docs):
     assert quality.rate(docs(ts), quality.fit(docs(ts), labels)).where("doc_id >= 188 and not kept").count() == 0
 
 
+def test_quality_target_is_every_trusted_document(spark):
+    labels = spark.range(20_500).select(F.col("id").alias("doc_id"), F.lit(1).alias("quality"), F.lit(0).alias("toxic"))
+    assert quality.trusted_ids(labels).count() == 20_500
+
+
 def test_language(docs):
     rng = random.Random(2)
     words = {"en": "the and that with from have this will your which".split(), "de": "der und nicht eine werden durch über auch nach".split(), "fr": "les une dans pour pas est avec plus être même".split()}
