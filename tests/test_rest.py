@@ -305,3 +305,13 @@ def test_entry_without_training_data_operators():
     root = Path(__file__).resolve().parents[1]
     code = "import sys; sys.modules['bridgerec.llm'] = None; sys.modules['corpus_pipeline'] = None; import __spark_entry__ as e; q = e.queries(); assert 'pipeline' not in q and 'path_sim' in q; e.oracle_sql()"
     subprocess.run([sys.executable, "-c", code], cwd=root, check=True)
+
+
+def test_param_grid_reads_a_table(spark):
+    """The grid's values come from a table that Spark reads."""
+    from bridgerec.plans.queries import QUERIES
+
+    got = QUERIES["op_param_grid"](spark, SMALL)
+    li = table(spark, SMALL, "lineitem")
+    want = {(x.l_discount, y.l_linenumber) for x in li.select("l_discount").distinct().collect() for y in li.select("l_linenumber").distinct().collect()}
+    assert got.inputFiles() and {tuple(x) for x in got.collect()} == want and got.count() == len(want) > 20
