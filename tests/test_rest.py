@@ -315,3 +315,22 @@ def test_param_grid_reads_a_table(spark):
     li = table(spark, SMALL, "lineitem")
     want = {(x.l_discount, y.l_linenumber) for x in li.select("l_discount").distinct().collect() for y in li.select("l_linenumber").distinct().collect()}
     assert got.inputFiles() and {tuple(x) for x in got.collect()} == want and got.count() == len(want) > 20
+
+
+def test_slices_give_the_whole_tables(spark, monkeypatch):
+    """Tables over pairs made in slices equal those made at once, and leave no shuffle files behind."""
+    from pathlib import Path
+
+    from bridgerec.plans import worlds
+
+    def rows(slices):
+        split = worlds.cold(spark, SMALL, 5)[0]
+        split.__dict__["slices"] = slices
+        return [sorted(map(tuple, df.collect())) for df in (split.pairs.select("item_a", "item_b", "sim", "agree"), split.tiers, split.edges.select("item", "nbr", "sim"), split.mapping, split.nbrs, split.all_nbrs, split.ss.select("item_a", "item_b", "ss"))]
+
+    whole = rows(1)
+    root = Path(spark.sparkContext._jsc.sc().env().blockManager().diskBlockManager().localDirs()[0].toString())
+    before = {p for p in root.rglob("shuffle_*.data")}
+    assert rows(3) == whole and all(whole)
+    # Only what collect() shuffles may be left; the slices wrote several tables through exchanges.
+    assert len({p for p in root.rglob("shuffle_*.data")} - before) == 0
