@@ -334,3 +334,27 @@ def test_slices_give_the_whole_tables(spark, monkeypatch):
     assert rows(3) == whole and all(whole)
     # Only what collect() shuffles may be left; the slices wrote several tables through exchanges.
     assert len({p for p in root.rglob("shuffle_*.data")} - before) == 0
+
+
+def test_staged_engines_write_no_pairs(spark, monkeypatch):
+    """Engines' tables from users' lists equal those from all pairs, in blocks and slices too, and pairs are never written."""
+    from bridgerec.plans import worlds
+
+    monkeypatch.setattr(graph, "HEAVY", 3)
+    r = micro(spark)
+    tiers = graph.tiers(r, graph.pair_stats(r))
+    assert sorted(map(tuple, graph.rated_tiers(r).collect())) == sorted(map(tuple, tiers.collect()))
+    w, users, hidden = worlds.cold(spark, SMALL, 5)
+    w.__dict__["slices"] = 3
+    w.__dict__["bundles"] = materialise(graph.bundles(graph.centred(w.r, 3), w.stats, w.tiers), "bundles")
+    sixth = lambda df, *cols: sorted(tuple(round(v, 6) if isinstance(v, float) else v for v in x) for x in df.select(*cols).collect())
+    budget = private.PrivacyBudget(0.3, 0.8, k=5)
+    got = [sixth(w.nbrs, "item", "nbr", "sim"), sixth(w.all_nbrs, "item", "nbr", "sim"), sixth(w.mapping, "src_item", "tgt_item", "path_sim"), sixth(w.private_nbrs(budget), "item", "nbr", "sim", "rank"), sixth(w.item_pred(users, wanted=hidden), "user", "item", "pred", "support")]
+    assert "pairs" not in w.__dict__ and "cross" not in w.__dict__ and "edges" not in w.__dict__
+    p = materialise(graph.pair_stats(w.r, w.stats), "pairs")
+    assert sorted(map(tuple, graph.rated_tiers(w.r).collect())) == sorted(map(tuple, graph.tiers(w.r, p).collect()))
+    cs = paths.with_direct(paths.staged(graph.top_k_by_tier(p, w.tiers, 5), w.tiers, 5), p)
+    drawn = private.noisy_neighbours(private.neighbours(private.scored(p, private.sensitivity(w.r, p), budget), worlds.SEED), worlds.SEED)
+    near = recommend.item_neighbours(p, 5, "tgt")
+    want = [sixth(near, "item", "nbr", "sim"), sixth(recommend.item_neighbours(p, 5), "item", "nbr", "sim"), sixth(profiles.best(cs), "src_item", "tgt_item", "path_sim"), sixth(drawn, "item", "nbr", "sim", "rank"), sixth(recommend.item_predict(near, w.asked_profile(users), w.stats, wanted=hidden), "user", "item", "pred", "support")]
+    assert got == want and all(got)
