@@ -358,3 +358,16 @@ def test_staged_engines_write_no_pairs(spark, monkeypatch):
     near = recommend.item_neighbours(p, 5, "tgt")
     want = [sixth(near, "item", "nbr", "sim"), sixth(recommend.item_neighbours(p, 5), "item", "nbr", "sim"), sixth(profiles.best(cs), "src_item", "tgt_item", "path_sim"), sixth(drawn, "item", "nbr", "sim", "rank"), sixth(recommend.item_predict(near, w.asked_profile(users), w.stats, wanted=hidden), "user", "item", "pred", "support")]
     assert got == want and all(got)
+
+
+def test_predictions_write_no_neighbours(spark):
+    """Neighbours of a slice are made as its predictions are, never written; predictions equal those from written ones."""
+    from bridgerec.plans import workloads, worlds
+
+    w, users, hidden = worlds.cold(spark, SMALL, 5)
+    w.__dict__["slices"] = 3
+    rows = lambda: [sorted((x.user, x["item"], round(x.pred, 6), x.support) for x in p.collect()) for p in (w.item_pred(users, wanted=hidden), workloads.linked_knn(w, users, hidden))]
+    got = rows()
+    assert "nbrs" not in w.__dict__ and "all_nbrs" not in w.__dict__
+    assert w.nbrs.count() and w.all_nbrs.count()
+    assert got == rows() and all(got)
