@@ -385,8 +385,11 @@ def similar_documents(df: DataFrame, text: str = "text", key: str = "doc_id", wi
     some = materialise(verified(pairs, sets, percent).unionByName(links_within_blocks(long, sets, percent)), "links")
     near = materialise(connected_components(some), "components")
     more = materialise(links_across_blocks(long, near, sets, percent), "links")
-    stars = near.select(F.col("id").alias("a"), F.col("component_id").alias("b"))
-    found = materialise(connected_components(stars.unionByName(more)), "components")
+    if more.isEmpty():
+        found = near
+    else:
+        stars = near.select(F.col("id").alias("a"), F.col("component_id").alias("b"))
+        found = materialise(connected_components(stars.unionByName(more)), "components")
     release(pairs, sets, shared, some, more)
     # A doc_id's component: the smallest over its rows' classes (more than one only if a doc_id repeats).
     member = filled.join(classes, ["class_a", "class_b"]).select("doc_id", F.col("rep").alias("id")).join(found, "id", "left").select("doc_id", F.coalesce("component_id", "id").alias("component_id"))

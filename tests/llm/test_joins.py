@@ -3,13 +3,14 @@
 import random
 import re
 from itertools import combinations
+from pathlib import Path
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from bridgerec.llm import embedding_dedup, ngram_join
-from bridgerec.llm.common import connected_components
+from bridgerec.llm.common import connected_components, stage_root, stars
 
 
 def components(ids, links):
@@ -34,6 +35,17 @@ def test_components(spark):
     assert got == {i: want[i] for p in links for i in p if any(i in q and q[0] != q[1] for q in links)}
 
 
+def test_components_take_few_steps(spark):
+    """Tasks make their links to stars first, so that a long chain is settled in two rounds: each round is several plans on the driver."""
+    root = Path(stage_root(spark).removeprefix("file://"))
+    before = set(root.glob("cc-*"))
+    got = connected_components(spark.range(0, 2000, 1, 4).select(F.col("id").alias("a"), (F.col("id") + 1).alias("b"))).collect()
+    assert {(r.id, r.component_id) for r in got} == {(i, 0) for i in range(2001)}
+    assert len(set(root.glob("cc-*")) - before) <= 5
+    a, b = (x.tolist() for x in stars(np.array([9, 7, 4, 20]), np.array([7, 3, 4, 21])))
+    assert sorted(zip(a, b, strict=True)) == [(3, 7), (3, 9), (20, 21)]
+
+
 def shingles(t, k):
     w = [x for x in re.split(r"[\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m.group().lower(), t or "")) if x]
     return {tuple(w[i : i + k]) for i in range(len(w) - k + 1)} if len(w) >= k else ({tuple(w)} if w else set())
