@@ -371,3 +371,18 @@ def test_predictions_write_no_neighbours(spark):
     assert "nbrs" not in w.__dict__ and "all_nbrs" not in w.__dict__
     assert w.nbrs.count() and w.all_nbrs.count()
     assert got == rows() and all(got)
+
+
+def test_private_users_in_slices(spark, monkeypatch):
+    """The private user-based engine in slices of asked users predicts what it does at once, and one slice's pairs are there at a time."""
+    from bridgerec.plans import worlds
+
+    w, users, hidden = worlds.cold(spark, SMALL, 5)
+    budget, made = private.PrivacyBudget(0.6, 0.3, k=5), []
+    monkeypatch.setattr(worlds, "release", lambda *frames: made.extend(frames))
+    rows = lambda: sorted((x.user, x["item"], round(x.pred, 6), x.support) for x in w.private_user_pred(users, budget, wanted=hidden).collect())
+    whole = rows()
+    assert whole and not [x for x in made if "user-pairs" in x._stage_path]
+    monkeypatch.setattr(worlds, "user_slices", lambda r, asked: 3)
+    assert rows() == whole
+    assert len([x for x in made if "user-pairs" in x._stage_path]) == 2
