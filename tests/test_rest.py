@@ -386,3 +386,19 @@ def test_private_users_in_slices(spark, monkeypatch):
     monkeypatch.setattr(worlds, "user_slices", lambda r, asked: 3)
     assert rows() == whole
     assert len([x for x in made if "user-pairs" in x._stage_path]) == 2
+
+
+def test_only_asked_users_are_mapped(spark, monkeypatch):
+    """Engines map the asked users' ratings and no others; their profiles are those of the whole mapping."""
+    from bridgerec.operators import profiles
+    from bridgerec.plans import worlds
+
+    mapped, given = profiles.mapped, []
+    monkeypatch.setattr(worlds.profiles, "mapped", lambda r, *a, **how: given.append(r) or mapped(r, *a, **how))
+    w, users, _ = worlds.cold(spark, SMALL, 5)
+    rows = lambda df: sorted(map(tuple, df.select("user", "item", "stars", "step", "origin").collect()))
+    got, drawn = rows(w.asked_profile(users)), rows(w.private_profile(users, 0.3))
+    asked = {x.user for x in users.collect()}
+    assert len(given) == 2 and drawn and all({x.user for x in r.select("user").distinct().collect()} <= asked for r in given)
+    assert got and got == rows(profiles.with_native(mapped(w.r, w.mapping).join(users, "user", "left_semi"), w.r))
+    assert w.asked_profile(users) is not None and len(given) == 2
