@@ -402,3 +402,16 @@ def test_only_asked_users_are_mapped(spark, monkeypatch):
     assert len(given) == 2 and drawn and all({x.user for x in r.select("user").distinct().collect()} <= asked for r in given)
     assert got and got == rows(profiles.with_native(mapped(w.r, w.mapping).join(users, "user", "left_semi"), w.r))
     assert w.asked_profile(users) is not None and len(given) == 2
+
+
+def test_split_reads_written_ratings(spark, monkeypatch):
+    """The cold-start split makes the ratings once: it reads them from a table that goes afterwards."""
+    from bridgerec.plans import worlds
+
+    given, gone, split = [], [], worlds.evaluate.cold_start
+    monkeypatch.setattr(worlds.evaluate, "cold_start", lambda r, *a: given.append(r) or split(r, *a))
+    monkeypatch.setattr(worlds, "release", lambda *frames: gone.extend(frames))
+    w, users, hidden = worlds.cold(spark, SMALL, 5)
+    assert getattr(given[0], "_stage_path", None) and gone == given
+    rows = lambda df: sorted(map(tuple, df.select("user", "item", "stars", "part").collect()))
+    assert rows(w.split) == rows(split(worlds.ratings.dense(spark, SMALL))) and hidden.count()
