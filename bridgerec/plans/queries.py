@@ -40,7 +40,7 @@ def on_layered(name: str, f: Callable[[World], DataFrame], *cols: str) -> None:
 EDGE = ["item", "nbr", "dom", "nbr_dom", "tier", "nbr_tier", "sim", "agree", "agree_norm"]
 PAIR = ["item_a", "item_b", "dom_a", "dom_b"]
 on_layered("user_means", lambda w: graph.user_stats(w.r))
-on_layered("item_means", lambda w: w.stats.drop("raw_norm"))
+on_layered("item_means", lambda w: w.stats.drop("raw_norm", "load"))
 on_layered("pair_stats", lambda w: w.pairs, *PAIR, "dot", "n_common", "agree")
 on_layered("adjusted_cosine", lambda w: w.pairs, *PAIR, "sim")
 on_layered("cosine_items", lambda w: w.pairs.withColumn("sim", graph.cosine()), *PAIR, "sim")
